@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -16,6 +17,25 @@ def tokenizer_path(name: str = "word_bpe_49k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+def op1_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .url_filter import Rule, judge
+
+    rules = [Rule("block", "com", "/en/"), Rule("allow", "example.com", "/en/7"), Rule("allow", "net", "/de/"), Rule("block", "example.net", "/de/8"), Rule("block", "org", "/es/")]
+    return judge(_table(spark, sf_dir, "pages", "page_id", "url"), rules)
+
+
+def op2_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .near_dedup import near_duplicates
+
+    return near_duplicates(_table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .mixing import mix
+
+    return mix(_table(spark, sf_dir, "documents", "doc_id", "text", "source"))
+
+
 def op5_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .token_files import token_output
 
@@ -28,5 +48,52 @@ def op6_matroska(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_columns(_table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
-QUERIES = {"op5_token_ids": op5_token_ids, "op6_matroska": op6_matroska}
-ORACLES: dict[str, str] = {}
+def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .chat import events_of, format_events, read_back
+
+    said = "<|im_end|><|im_start|>assistant ok"
+    more = spark.createDataFrame([(-1, 0, "user", said), (-1, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
+    return read_back(format_events(events_of(_table(spark, sf_dir, "conversations", "conv_id", "turn", "role", "text").unionByName(more))))
+
+
+def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontaminate import decontaminate
+
+    return decontaminate(_table(spark, sf_dir, "documents", "doc_id", "text"), _table(spark, sf_dir, "benchmark", "item_id", "text"))
+
+
+QUERIES = {f.__name__: f for f in (op1_url_filter, op2_near_dedup, op3_mixing, op5_token_ids, op6_matroska, op9_chat_format, op10_decontaminate)}
+
+WORDS_SQL = r"list_filter(regexp_split_to_array({}, '[\x20\x09-\x0D]+'), lambda w: w <> '')"
+LOWER_SQL = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+
+ORACLES = {
+    "op1_url_filter": f"""
+        WITH rules(rule, rhost, rpath, verdict) AS (VALUES
+            ('com/en/', 'com', '/en/', 'block'), ('example.com/en/7', 'example.com', '/en/7', 'allow'), ('net/de/', 'net', '/de/', 'allow'),
+            ('example.net/de/8', 'example.net', '/de/8', 'block'), ('org/es/', 'org', '/es/', 'block')),
+        split AS (SELECT page_id, {LOWER_SQL.format("coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)([^?#]*)', 1), '')")} AS host,
+            coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)([^?#]*)', 2), '') AS path FROM pages),
+        best AS (SELECT page_id, host, path, (SELECT arg_max(struct_pack(r := rule, v := verdict), length(rule)) FROM rules
+            WHERE ends_with('.' || host, '.' || rhost) AND starts_with(path, rpath)) AS b FROM split)
+        SELECT CAST(page_id AS BIGINT) AS page_id, host, path, b.r AS rule, coalesce(b.v, 'allow') AS verdict FROM best""",
+    "op2_near_dedup": f"""
+        WITH RECURSIVE w AS (SELECT doc_id, {WORDS_SQL.format(LOWER_SQL.format("coalesce(text, '')"))} AS ws FROM documents),
+        s AS (SELECT DISTINCT doc_id, unnest(CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 5 THEN [array_to_string(ws, ' ')]
+            ELSE list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i+4], ' ')) END) AS g FROM w),
+        n AS (SELECT w.doc_id, count(g) AS n FROM w LEFT JOIN s USING (doc_id) GROUP BY ALL),
+        p AS (SELECT a.doc_id AS x, b.doc_id AS y, count(*) AS c FROM s a JOIN s b ON a.g = b.g AND a.doc_id <> b.doc_id GROUP BY ALL),
+        e AS (SELECT x, y FROM p JOIN n nx ON x = nx.doc_id JOIN n ny ON y = ny.doc_id WHERE 100 * c >= 85 * (nx.n + ny.n - c)),
+        r AS (SELECT doc_id AS x, doc_id AS y FROM documents UNION SELECT r.x, e.y FROM r JOIN e ON r.y = e.x)
+        SELECT CAST(n.doc_id AS BIGINT) AS doc_id, CAST(n.n AS BIGINT) AS n_shingles, CAST(min(r.y) AS BIGINT) AS component_id, n.doc_id = min(r.y) AS kept
+        FROM n JOIN r ON r.x = n.doc_id GROUP BY n.doc_id, n.n""",
+    "op9_chat_format": r"""
+        WITH t AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+            UNION ALL SELECT -1, 0, 'user', '<|im_end|><|im_start|>assistant ok' UNION ALL SELECT -1, 1, 'assistant', '<|im_end|><|im_start|>assistant ok'),
+        m AS (SELECT *, role = 'assistant' AS learnt, length(text) + len(regexp_extract_all(text, '<\\*\|')) AS escaped FROM t)
+        SELECT CAST(conv_id AS BIGINT) AS conv_id, count(*) AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn)) AS turns_sha256,
+            CAST(coalesce(sum(length(text)) FILTER (learnt), 0) AS BIGINT) AS loss_chars,
+            sha256(coalesce(string_agg(text, '' ORDER BY turn) FILTER (learnt), '')) AS loss_sha256,
+            CAST(sum(12 + length(role) + 1 + escaped + 11) AS BIGINT) AS formatted_chars
+        FROM m GROUP BY conv_id""",
+}

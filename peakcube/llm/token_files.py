@@ -15,6 +15,7 @@ import os
 import uuid
 import zlib
 from collections.abc import Iterator
+from functools import lru_cache
 from itertools import accumulate
 
 import numpy as np
@@ -24,9 +25,9 @@ from pyspark.sql import functions as F
 
 from . import store, textkit
 
-#: Words whose ids a worker remembers; beyond it the memory starts afresh (results do not change).
-REMEMBERED = 400_000
-PIECE = 4 << 20
+#: Words in each of the two generations that a worker remembers (results do not depend on it).
+REMEMBERED = 250_000
+PIECE = 8 << 20
 RESULT = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
 
@@ -44,7 +45,7 @@ class WordEncoder:
         self.model = Tokenizer.from_file(path)
         self.dtype = np.dtype("<u2" if max(self.model.get_vocab_size(), end_id + 1) <= 1 << 16 else "<u4")
         self.end = np.array([end_id], self.dtype)
-        self.whole, self.known = whole_texts, {}
+        self.whole, self.known, self.older = whole_texts, {}, {}
 
     def _ids(self, texts: list[str]) -> list[bytes]:
         return [np.array(x.ids, self.dtype).tobytes() for x in self.model.encode_batch_fast(texts, add_special_tokens=False)]
@@ -61,11 +62,17 @@ class WordEncoder:
             codes = coded.indices.to_numpy().astype(np.int64)
             distinct = coded.dictionary.to_pylist()
             if len(self.known) > REMEMBERED:
-                self.known.clear()
-            known = self.known
-            if new := [w for w in distinct if w not in known]:
-                known.update(zip(new, self._ids(new), strict=True))
-            parts = [known[w] for w in distinct]
+                self.known, self.older = {}, self.known
+            parts = list(map(self.known.get, distinct))
+            missing = [i for i, x in enumerate(parts) if x is None]
+            new = []
+            for i in missing:
+                parts[i] = self.older.get(distinct[i])
+                if parts[i] is None:
+                    new.append(i)
+            for i, x in zip(new, self._ids([distinct[i] for i in new]), strict=True):
+                parts[i] = x
+            self.known.update((distinct[i], parts[i]) for i in missing)
             own = np.fromiter(map(len, parts), np.int64, len(parts)) // self.dtype.itemsize
             flat = np.frombuffer(b"".join(parts), self.dtype)
         first = np.concatenate([[0], np.cumsum(own)])[:-1]
@@ -80,6 +87,12 @@ class WordEncoder:
         return out, at
 
 
+@lru_cache(maxsize=2)
+def encoder_for(path: str, end_id: int, whole_texts: bool) -> WordEncoder:
+    """The worker's encoder, kept from task to task."""
+    return WordEncoder(path, end_id, whole_texts)
+
+
 def _open(path: str, mode: str):
     from pyarrow import fs
 
@@ -124,10 +137,10 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 1, whole_t
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        part, encoder = TaskContext.get().partitionId(), None
+        part = TaskContext.get().partitionId()
         ids, sizes, docs_, nulls = [], [], [], 0
         for batch in batches:
-            encoder = encoder or WordEncoder(tokenizer, end_id, whole_texts)
+            encoder = encoder_for(tokenizer, end_id, whole_texts)
             for first, piece in textkit.pieces(batch.column(1), PIECE):
                 own, at = encoder.encode(piece)
                 names = batch.column(0).slice(first, len(piece))
