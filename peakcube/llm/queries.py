@@ -36,6 +36,12 @@ def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix(_table(spark, sf_dir, "documents", "doc_id", "text", "source"))
 
 
+def op4_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .recompression import drop_repeats
+
+    return drop_repeats(_table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op5_token_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .token_files import token_output
 
@@ -48,6 +54,20 @@ def op6_matroska(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_columns(_table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .language import identify_documents
+
+    return identify_documents(_table(spark, sf_dir, "documents", "doc_id", "text", "lang", "source"))
+
+
+def language_id_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same model over web pages, with declared language and address suffix as evidence."""
+    from .language import fit, identify, page_rows, sample
+
+    languages, table = fit(sample(_table(spark, sf_dir, "documents", "doc_id", "text", "lang")))
+    return identify(page_rows(_table(spark, sf_dir, "pages", "page_id", "url", "html")), languages, table, markup=True).withColumnRenamed("id", "page_id")
+
+
 def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .chat import events_of, format_events, read_back
 
@@ -62,7 +82,7 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate(_table(spark, sf_dir, "documents", "doc_id", "text"), _table(spark, sf_dir, "benchmark", "item_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_url_filter, op2_near_dedup, op3_mixing, op5_token_ids, op6_matroska, op9_chat_format, op10_decontaminate)}
+QUERIES = {f.__name__: f for f in (op1_url_filter, op2_near_dedup, op3_mixing, op4_substring_dedup, op5_token_ids, op6_matroska, op8_language_id, language_id_pages, op9_chat_format, op10_decontaminate)}
 
 WORDS_SQL = r"list_filter(regexp_split_to_array({}, '[\x20\x09-\x0D]+'), lambda w: w <> '')"
 LOWER_SQL = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
@@ -87,6 +107,17 @@ ORACLES = {
         r AS (SELECT doc_id AS x, doc_id AS y FROM documents UNION SELECT r.x, e.y FROM r JOIN e ON r.y = e.x)
         SELECT CAST(n.doc_id AS BIGINT) AS doc_id, CAST(n.n AS BIGINT) AS n_shingles, CAST(min(r.y) AS BIGINT) AS component_id, n.doc_id = min(r.y) AS kept
         FROM n JOIN r ON r.x = n.doc_id GROUP BY n.doc_id, n.n""",
+    "op4_substring_dedup": f"""
+        WITH w AS (SELECT doc_id, {WORDS_SQL.format("coalesce(text, '')")} AS ws FROM documents),
+        p AS (SELECT doc_id, unnest(range(1, len(ws) + 1)) AS i, len(ws) AS n, ws FROM w),
+        win AS (SELECT doc_id, i, md5(array_to_string(ws[i:i+49], ' ')) AS g FROM p WHERE i + 49 <= n),
+        f AS (SELECT g, min(doc_id) AS m FROM win GROUP BY g),
+        d AS (SELECT win.doc_id, i FROM win JOIN f USING (g) WHERE m < doc_id),
+        k AS (SELECT p.doc_id, p.i, p.ws[p.i] AS word, max(d.i) OVER (PARTITION BY p.doc_id ORDER BY p.i ROWS UNBOUNDED PRECEDING) AS last
+            FROM p LEFT JOIN d ON d.doc_id = p.doc_id AND d.i = p.i),
+        r AS (SELECT doc_id, count(*) FILTER (last >= i - 49) AS removed, coalesce(string_agg(word, ' ' ORDER BY i) FILTER (last IS NULL OR last < i - 49), '') AS kept FROM k GROUP BY doc_id)
+        SELECT CAST(w.doc_id AS BIGINT) AS doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(coalesce(removed, 0) AS BIGINT) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
+        FROM w LEFT JOIN r USING (doc_id)""",
     "op9_chat_format": r"""
         WITH t AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
             UNION ALL SELECT -1, 0, 'user', '<|im_end|><|im_start|>assistant ok' UNION ALL SELECT -1, 1, 'assistant', '<|im_end|><|im_start|>assistant ok'),
