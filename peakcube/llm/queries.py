@@ -54,6 +54,12 @@ def op6_matroska(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media_columns(_table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op7_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .long_repeats import drop_repeats
+
+    return drop_repeats(_table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
 def op8_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .language import identify_documents
 
@@ -82,7 +88,7 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate(_table(spark, sf_dir, "documents", "doc_id", "text"), _table(spark, sf_dir, "benchmark", "item_id", "text"))
 
 
-QUERIES = {f.__name__: f for f in (op1_url_filter, op2_near_dedup, op3_mixing, op4_substring_dedup, op5_token_ids, op6_matroska, op8_language_id, language_id_pages, op9_chat_format, op10_decontaminate)}
+QUERIES = {f.__name__: f for f in (op1_url_filter, op2_near_dedup, op3_mixing, op4_substring_dedup, op5_token_ids, op6_matroska, op7_suffix_dedup, op8_language_id, language_id_pages, op9_chat_format, op10_decontaminate)}
 
 WORDS_SQL = r"list_filter(regexp_split_to_array({}, '[\x20\x09-\x0D]+'), lambda w: w <> '')"
 LOWER_SQL = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
@@ -118,6 +124,18 @@ ORACLES = {
         r AS (SELECT doc_id, count(*) FILTER (last >= i - 49) AS removed, coalesce(string_agg(word, ' ' ORDER BY i) FILTER (last IS NULL OR last < i - 49), '') AS kept FROM k GROUP BY doc_id)
         SELECT CAST(w.doc_id AS BIGINT) AS doc_id, CAST(len(ws) AS BIGINT) AS n_words, CAST(coalesce(removed, 0) AS BIGINT) AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256
         FROM w LEFT JOIN r USING (doc_id)""",
+    "op7_suffix_dedup": """
+        WITH h AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
+        p AS (SELECT doc_id, unnest(range(0, length(x) // 2)) AS i, length(x) // 2 AS n, x FROM h),
+        win AS (SELECT doc_id, i, md5(substr(x, 2 * i + 1, 800)) AS g FROM p WHERE i + 400 <= n),
+        f AS (SELECT g FROM win GROUP BY g HAVING count(*) > 1),
+        d AS (SELECT win.doc_id, win.i FROM win JOIN f USING (g)),
+        k AS (SELECT p.doc_id, p.i, substr(p.x, 2 * p.i + 1, 2) AS b, coalesce(max(d.i) OVER (PARTITION BY p.doc_id ORDER BY p.i ROWS UNBOUNDED PRECEDING) >= p.i - 399, false) AS gone
+            FROM p LEFT JOIN d ON d.doc_id = p.doc_id AND d.i = p.i),
+        l AS (SELECT *, gone AND NOT coalesce(lag(gone) OVER (PARTITION BY doc_id ORDER BY i), false) AS begins FROM k),
+        r AS (SELECT doc_id, count(*) FILTER (gone) AS removed, count(*) FILTER (begins) AS spans, coalesce(string_agg(b, '' ORDER BY i) FILTER (NOT gone), '') AS kept FROM l GROUP BY doc_id)
+        SELECT CAST(doc_id AS BIGINT) AS doc_id, CAST(length(x) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(removed, 0) AS BIGINT) AS n_removed,
+            CAST(coalesce(spans, 0) AS BIGINT) AS n_spans, sha256(unhex(coalesce(kept, ''))) AS kept_sha256 FROM h LEFT JOIN r USING (doc_id)""",
     "op9_chat_format": r"""
         WITH t AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
             UNION ALL SELECT -1, 0, 'user', '<|im_end|><|im_start|>assistant ok' UNION ALL SELECT -1, 1, 'assistant', '<|im_end|><|im_start|>assistant ok'),
