@@ -115,13 +115,16 @@ def _confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo in range(0, batch.num_rows, 512):
-                part = batch.slice(lo, 512)
-                keep = []
-                for x, y in zip(shingle_sets(part.column(2)), shingle_sets(part.column(3)), strict=True):
-                    shared = len(np.intersect1d(x, y, assume_unique=True))
-                    keep.append(100 * shared >= PERCENT * (len(x) + len(y) - shared))
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
+            sets: list[dict] = []
+            for node, text in ((0, 2), (1, 3)):  # each text of the batch once
+                first = {k: i for i, k in enumerate(batch.column(node).to_pylist())}
+                sets.append(dict(zip(first, shingle_sets(batch.column(text).take(pa.array(first.values(), pa.int64()))), strict=True)))
+            keep = []
+            for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                x, y = sets[0][a], sets[1][b]
+                shared = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(100 * shared >= PERCENT * (len(x) + len(y) - shared))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return both.select("a", "b", "ta", "tb").mapInArrow(task, "a long, b long")
 

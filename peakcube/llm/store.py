@@ -9,8 +9,14 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 
+#: Rows in an Arrow batch at most: whole texts travel in them, and a batch is held in memory.
+BATCH_ROWS = 512
+
+
 def prepare(spark: SparkSession) -> None:
-    """Let local Python workers import this package when only the driver's sys.path has it."""
+    """Before a Python stage over texts: bound its batches, and let local workers import this package."""
+    if not 0 < int(spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")) <= BATCH_ROWS:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)
     root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
     env = spark.sparkContext.environment
     if root not in env.get("PYTHONPATH", "").split(os.pathsep):
