@@ -12,9 +12,11 @@ coordinates give candidates: a link at the threshold of 0.85 shares a band but f
 (1 - 0.85**5)**28, about 7e-8. Candidates are confirmed on the sets of whole texts.
 
 Documents with equal sets form one class first, so copies are never paired. In a bucket, classes
-are paired with its first class and with their neighbours in order; only pairs of classes that
-those links leave in different groups are paired further, so a bucket of mutual near copies costs
-its size, not its square, and no link between different groups is lost.
+are paired with its most copied class, its first one and their neighbours in order. In buckets
+that those links leave in several groups, the classes outside the largest group (the query set)
+are then compared with all others, in blocks of bounded size: tasks intersect the sets of a block
+at once and give out links alone, so no pair becomes a row unless it is a link. No link between
+different groups is lost, and links inside a group are not needed.
 
 Nulls: a null doc_id is kept and ignored in minima; repeated rows each give a row. Other columns
 are ignored.
@@ -41,6 +43,8 @@ COORDINATES = BANDS * ROWS
 #: Candidates whose sketches agree on fewer coordinates are over 6 deviations below the threshold.
 AGREE = int(COORDINATES * (0.85 - 6 * (0.85 * 0.15 / COORDINATES) ** 0.5))
 PIECE = 4 << 20
+#: Shingles of one block of a bucket's query set, and of what it is compared with.
+ASKED, HELD = 300_000, 600_000
 LOW = np.uint64((1 << 48) - 1)
 SCANNED = "doc_id long, row_key long, n_shingles long, k1 long, k2 long, sketch binary"
 
@@ -129,17 +133,70 @@ def _confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return both.select("a", "b", "ta", "tb").mapInArrow(task, "a long, b long")
 
 
+def _across(open_: DataFrame, texts: DataFrame, width: int) -> DataFrame:
+    """Links (a, b) between different groups in one bucket; open_: bucket, node, root, n."""
+    by_root = open_.groupBy("bucket", "root").agg(F.sum("n").alias("n"))
+    main = by_root.groupBy("bucket").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.max("n").alias("inside"), F.sum("n").alias("all"))
+    main = main.select("bucket", "main", (1 + F.floor((F.col("all") - F.col("inside")) / ASKED)).alias("rows"), (1 + F.floor(F.col("all") / HELD)).alias("cols"))
+    placed = open_.join(main, "bucket").withColumn("h", F.xxhash64("node"))
+    every = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1))
+    asked = placed.filter("root <> main").select("bucket", F.pmod("h", F.col("rows")).alias("i"), every("cols").alias("j"), F.lit(0).alias("side"), "node", "root")
+    held = placed.select("bucket", every("rows").alias("i"), F.pmod("h", F.col("cols")).alias("j"), F.lit(1).alias("side"), "node", "root")
+    blocks = asked.unionByName(held).join(texts, "node").repartition(width, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "side")
+
+    def links(group: list[tuple]) -> tuple[list[int], list[int]]:
+        node, root, side = (np.array([g[k] for g in group], np.int64) for k in range(3))
+        sets = [g[3] for g in group]
+        size = np.fromiter(map(len, sets), np.int64, len(sets))
+        ids = np.unique(np.concatenate(sets), return_inverse=True)[1]
+        at = np.cumsum(size) - size
+        held = np.flatnonzero(side == 1)
+        if not len(held) or len(held) == len(side):
+            return [], []
+        first = at[held[0]]
+        flags, out = np.zeros(ids.max() + 1, np.int32), ([], [])
+        for x in range(held[0]):
+            own = ids[at[x] : at[x] + size[x]]
+            flags[own] = 1
+            shared = np.add.reduceat(flags[ids[first:]], at[held] - first)
+            flags[own] = 0
+            for y in held[(100 * shared >= PERCENT * (size[x] + size[held] - shared)) & (root[held] != root[x])]:
+                out[0].append(int(node[x]))
+                out[1].append(int(node[y]))
+        return out
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, group = None, []
+        for batch in batches:
+            sets = shingle_sets(batch.column(6))
+            for k, row in enumerate(zip(*(batch.column(c).to_pylist() for c in range(6)), strict=True)):
+                if group and row[:3] != now:
+                    yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in links(group)], ["a", "b"])
+                    group = []
+                now = row[:3]
+                group.append((row[4], row[5], row[3], sets[k]))
+        if group:
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in links(group)], ["a", "b"])
+
+    return blocks.select("bucket", "i", "j", "side", "node", "root", "text").mapInArrow(task, "a long, b long").distinct()
+
+
 def near_duplicates(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, component_id (smallest doc_id reachable by links) and kept, for every row."""
+    """doc_id, n_shingles, component_id (smallest doc_id reachable by links) and kept, for every row.
+
+    Beside them row_key, equal for rows of one doc_id and text, and group, a number for each
+    component (null for a row without words), which also tells apart documents without doc_id.
+    """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("row_key", F.xxhash64("doc_id", "text"))
     scanned = store.written(scan(rows), "sketches")
-    classes = scanned.filter("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("least"), F.min("row_key").alias("row_key"), F.first("n_shingles").alias("n"), F.first("sketch").alias("sketch"))
+    classes = scanned.filter("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("least"), F.min("row_key").alias("row_key"), F.first("n_shingles").alias("n"), F.count(F.lit(1)).alias("times"), F.first("sketch").alias("sketch"))
     classes = store.written(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
 
     width = 2 * ROWS
     bands = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda i: F.xxhash64(i, F.substring(F.col("sketch"), i * width + 1, F.lit(width))))
-    placed = classes.select("node", F.explode(bands).alias("bucket"))
-    shared = placed.groupBy("bucket").agg(F.min("node").alias("first"), F.max("node").alias("last")).filter("first < last").drop("last")
+    placed = classes.select("node", "n", "times", F.explode(bands).alias("bucket"))
+    most = F.max_by("node", F.struct("times", -F.col("node"))).alias("most")
+    shared = placed.groupBy("bucket").agg(F.min("node").alias("first"), F.max("node").alias("last"), most).filter("first < last").drop("last")
     members = store.written(placed.join(shared, "bucket"), "buckets")
 
     info = classes.select("node", "n", "sketch")
@@ -152,7 +209,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     part = F.shiftright(F.col("node"), 12)
     beside = Window.partitionBy("bucket", part).orderBy("node")
     near = members.withColumn("prior", F.lag("node").over(beside))
-    star = near.select(F.col("node").alias("a"), F.explode(F.array("first", "prior")).alias("b")).filter("b is not null and a <> b").distinct()
+    star = near.select(F.col("node").alias("a"), F.explode(F.array("first", "most", "prior")).alias("b")).filter("b is not null and a <> b").distinct()
     likely = store.written(_likely(told(star)), "pairs")
 
     # The texts of classes that share a bucket, one for each class.
@@ -162,22 +219,18 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     links = store.written(_confirmed(likely, texts), "links")
     roots = store.written(components(links), "roots")
 
-    # Buckets whose classes are still in several groups: every pair across groups.
-    grouped = members.select("bucket", "node").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    # Buckets whose classes are still in several groups.
+    grouped = members.select("bucket", "node", "n").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     mixed = grouped.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("bucket")
     open_ = store.written(grouped.join(mixed, "bucket"), "mixed")
-    left, right = (open_.select("bucket", F.col("node").alias(x), F.col("root").alias(f"r{x}")) for x in "ab")
-    across = left.join(right, "bucket").filter("ra < rb").select("a", "b").distinct()
-    tried = likely.select(F.least("a", "b").alias("x"), F.greatest("a", "b").alias("y"))
-    fresh = _likely(told(across)).join(tried, (F.least("a", "b") == F.col("x")) & (F.greatest("a", "b") == F.col("y")), "left_anti")
-    more = store.written(_confirmed(fresh, texts), "links")
+    more = store.written(_across(open_, texts, store.width(docs, docs.sparkSession)), "links")
     if not more.isEmpty():
         roots = store.written(components(links.unionByName(more)), "roots")
 
     ends = classes.select("k1", "k2", "node", "least").join(roots, "node")
     group = ends.groupBy("root").agg(F.min("least").alias("smallest"))
-    named = ends.join(group, "root").select("k1", "k2", "smallest")
-    single = classes.select("k1", "k2", "least")
-    label = single.join(named, ["k1", "k2"], "left").select("k1", "k2", F.coalesce("smallest", "least").alias("component"))
+    named = ends.join(group, "root").select("node", "root", "smallest")
+    single = classes.select("k1", "k2", "least", "node")
+    label = single.join(named, "node", "left").select("k1", "k2", F.coalesce("smallest", "least").alias("component"), F.coalesce("root", "node").alias("group"))
     out = scanned.join(label, ["k1", "k2"], "left").withColumn("component_id", F.when(F.col("n_shingles") > 0, F.col("component")).otherwise(F.col("doc_id")))
-    return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
+    return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"), "row_key", "group")
