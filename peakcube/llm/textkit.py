@@ -98,7 +98,7 @@ def words(texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
 
 def spans(strings: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """The bytes of an array of strings and the offsets of each string in them."""
-    kind = np.int64 if pa.types.is_large_string(strings.type) or pa.types.is_large_binary(strings.type) else np.int32
+    kind = np.int64 if strings.type in (pa.large_string(), pa.large_binary()) else np.int32
     _, offsets, data = strings.buffers()
     if len(strings) == 0:
         return np.zeros(0, np.uint8), np.zeros(1, np.int64)

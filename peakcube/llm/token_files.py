@@ -20,22 +20,27 @@ from itertools import accumulate
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import store, textkit
 
-#: Words in each of the two generations that a worker remembers (results do not depend on it).
-REMEMBERED = 250_000
+#: Words that a worker remembers; beyond it, it keeps those of the last texts (results do not depend on it).
+REMEMBERED = 500_000
 PIECE = 8 << 20
+#: How the vocabulary marks a token that closes a word; ASCII punctuation.
+WORD_END = "</w>"
+PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 RESULT = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
 
 class WordEncoder:
-    """Encodes texts word by word, each distinct word once.
+    """Encodes texts word by word, each distinct word once, in Arrow arrays of words and of their ids.
 
     Exact for tokenizers whose pre-tokenizer never joins text across ASCII white space and drops
-    it, as the lower-casing word-end BPE vocabulary does; others must use whole_texts=True.
+    it, ends a token between letters or digits and ASCII punctuation, and folds ASCII case, as the
+    lower-casing word-end BPE vocabulary does; others must use whole_texts=True.
     """
 
     def __init__(self, path: str, end_id: int, whole_texts: bool = False):
@@ -43,48 +48,75 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
-        self.dtype = np.dtype("<u2" if max(self.model.get_vocab_size(), end_id + 1) <= 1 << 16 else "<u4")
-        self.end = np.array([end_id], self.dtype)
-        self.whole, self.known, self.older = whole_texts, {}, {}
-
-    def _ids(self, texts: list[str]) -> list[bytes]:
-        return [np.array(x.ids, self.dtype).tobytes() for x in self.model.encode_batch_fast(texts, add_special_tokens=False)]
+        size = self.model.get_vocab_size()
+        self.dtype = np.dtype("<u2" if max(size, end_id + 1) <= 1 << 16 else "<u4")
+        self.end, self.whole = np.array([end_id], self.dtype).tobytes(), whole_texts
+        self.words, self.ids = pa.array([], pa.string()), pa.array([], pa.binary())
+        self.closes = np.fromiter(((self.model.id_to_token(i) or "").endswith(WORD_END) for i in range(size)), bool, size)
+        tails = dict(zip(PUNCTUATION, self._each(pa.array(list(PUNCTUATION))).to_pylist(), strict=True))
+        self.tails = pa.array([tails.get(chr(i), b"") for i in range(256)], pa.binary())
+
+    def _each(self, texts: pa.Array) -> pa.Array:
+        return pa.array([np.array(x.ids, self.dtype).tobytes() for x in self.model.encode_batch_fast(texts.to_pylist(), add_special_tokens=False)], pa.binary())
+
+    def _letters(self, words: pa.Array) -> pa.Array:
+        """Ids of words of letters alone: joined, and cut where a token closes a word."""
+        joined = pc.binary_join(pa.array([words.to_pylist()], pa.list_(pa.string())), " ")[0].as_py()
+        ids = np.array(self.model.encode(joined, add_special_tokens=False).ids, self.dtype)
+        ends = np.flatnonzero(self.closes[ids]) + 1
+        if len(ends) != len(words):
+            return self._each(words)
+        offsets = (np.append(0, ends) * self.dtype.itemsize).astype(np.int32)
+        return pa.Array.from_buffers(pa.binary(), len(words), [None, pa.py_buffer(offsets), pa.py_buffer(ids.tobytes())])
+
+    def _new(self, words: pa.Array) -> tuple[pa.Array, pa.Array]:
+        """(order, ids): ids of distinct words in some order."""
+        plain = pc.utf8_is_alpha(words)
+        letters, other = words.filter(plain), words.filter(pc.invert(plain))
+        parts = [self._letters(letters.slice(lo, 4096)) for lo in range(0, len(letters), 4096)]
+        return pa.concat_arrays([letters, other]), pa.concat_arrays([*parts, self._each(other)])
+
+    def _missing(self, words: pa.Array) -> pa.Array:
+        """Ids of words not remembered: case and one closing punctuation mark are split off first."""
+        cores = pc.ascii_rtrim(words, characters=PUNCTUATION)
+        body, at = textkit.spans(words)
+        ends = body[at[1:] - 1]
+        length = pc.binary_length(cores).to_numpy()
+        cut = (length > 0) & (length >= np.diff(at) - 1) & pc.string_is_ascii(words).to_numpy(zero_copy_only=False) & ~pc.match_substring(words, "<").to_numpy(zero_copy_only=False)
+        coded = pc.if_else(pa.array(cut), pc.ascii_lower(cores), words).dictionary_encode()
+        at_known = pc.index_in(coded.dictionary, self.words)
+        order, made = self._new(coded.dictionary.filter(pc.is_null(at_known)))
+        place = pc.coalesce(at_known, pc.add(pc.index_in(coded.dictionary, order), len(self.words)))
+        ids = pa.concat_arrays([self.ids, made]).take(place).take(coded.indices)
+        self.words, self.ids = pa.concat_arrays([self.words, order]), pa.concat_arrays([self.ids, made])
+        tail = np.where(cut & (length == np.diff(at) - 1), ends, 0)
+        return pc.binary_join_element_wise(ids, self.tails.take(pa.array(tail)), b"")
+
+    def _distinct(self, words: pa.Array) -> pa.Array:
+        """Ids of distinct words, remembering them."""
+        known = pc.index_in(words, self.words)
+        absent = words.filter(pc.is_null(known))
+        if len(absent):
+            made = self._missing(absent)
+            place = pc.coalesce(known, pc.add(pc.index_in(words, absent), len(self.words)))
+            ids = pa.concat_arrays([self.ids, made]).take(place)
+            self.words, self.ids = (words, ids) if len(self.words) + len(absent) > REMEMBERED else (pa.concat_arrays([self.words, absent]), pa.concat_arrays([self.ids, made]))
+            return ids
+        return self.ids.take(known)
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids with end ids, and each text's bounds in them."""
         if self.whole:
-            parts = self._ids(["" if x is None else x for x in texts.to_pylist()])
-            own = np.array([len(x) // self.dtype.itemsize for x in parts], np.int64)
-            flat, codes, bounds = np.frombuffer(b"".join(parts), self.dtype), np.arange(len(parts)), np.arange(len(parts) + 1)
+            parts, codes, bounds = self._each(pc.fill_null(texts, "")), np.arange(len(texts), dtype=np.int32), np.arange(len(texts) + 1)
         else:
             words, bounds = textkit.words(texts)
             coded = words.dictionary_encode()
-            codes = coded.indices.to_numpy().astype(np.int64)
-            distinct = coded.dictionary.to_pylist()
-            if len(self.known) > REMEMBERED:
-                self.known, self.older = {}, self.known
-            parts = list(map(self.known.get, distinct))
-            missing = [i for i, x in enumerate(parts) if x is None]
-            new = []
-            for i in missing:
-                parts[i] = self.older.get(distinct[i])
-                if parts[i] is None:
-                    new.append(i)
-            for i, x in zip(new, self._ids([distinct[i] for i in new]), strict=True):
-                parts[i] = x
-            self.known.update((distinct[i], parts[i]) for i in missing)
-            own = np.fromiter(map(len, parts), np.int64, len(parts)) // self.dtype.itemsize
-            flat = np.frombuffer(b"".join(parts), self.dtype)
-        first = np.concatenate([[0], np.cumsum(own)])[:-1]
-        each = own[codes]
-        ends = np.concatenate([[0], np.cumsum(each)])
-        ids = flat[np.repeat(first[codes] - ends[:-1], each) + np.arange(ends[-1])] if ends[-1] else flat[:0]
-        at = ends[bounds] + np.arange(len(bounds))
-        out = np.empty(at[-1], self.dtype)
-        is_end = np.zeros(at[-1], bool)
-        is_end[at[1:] - 1] = True
-        out[~is_end], out[is_end] = ids, self.end[0]
-        return out, at
+            parts, codes = self._distinct(coded.dictionary.cast(pa.string())), coded.indices.to_numpy()
+        parts = pa.concat_arrays([parts, pa.array([self.end], pa.binary())])
+        codes = np.insert(codes, bounds[1:], len(parts) - 1)
+        every = parts.take(pa.array(codes))
+        body, at = textkit.spans(every)
+        return body.view(self.dtype), at[bounds + np.arange(len(bounds))] // self.dtype.itemsize
 
 
 @lru_cache(maxsize=2)
