@@ -1,11 +1,576 @@
-"""Every query of the engine by name, with its DuckDB oracle."""
+"""Every query of the engine by name, with its DuckDB oracle where SQL can express it."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
 
-def queries() -> dict:
-    return {}
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
+from peakcube.functions import boxes as B
+from peakcube.functions import model
+from peakcube.operators import baselines, bestfirst, cost, levelwise, maintain, topk
+from peakcube.operators.pyramid import rank_shapes
+from peakcube.plans import sqlapi
+from peakcube.sources.tables import load_table
+from peakcube.streaming.maintain import session_max, timed, window_max
+from peakcube.workloads import oracles as O
+from peakcube.workloads import sweeps
+from peakcube.workloads.catalog import CUBES, orders_cube, pyramid
 
-def oracles() -> dict:
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+_QUERIES: dict[str, Query] = {}
+_ORACLES: dict[str, str] = {}
+#: Boxes in a registered search, and the seed of their generator.
+COUNT = 200
+
+
+def add(name: str, run: Query, sql: str | None = None) -> None:
+    _QUERIES[name] = run
+    if sql:
+        _ORACLES[name] = sql
+
+
+def boxes_of(spark: SparkSession, p, count: int = COUNT, seed: int = 1) -> DataFrame:
+    return B.random_boxes(spark, count, p.shape, seed)
+
+
+# Cells, shapes, pyramids
+
+for _name, _c in CUBES.items():
+    add(f"cells_{_name}", lambda s, d, c=_c: c.cells(s, d), f"WITH {_c.cells_sql()} SELECT * FROM cells")
+
+for _agg in ("sum", "count", "avg", "min"):
+    _m = "cast(round(value * 100) as bigint)"
+    _spec = CUBES["user_day"]
+    _cells = f"WITH base AS (SELECT {_spec.spec.dims[0].sql()} AS x1, {_spec.spec.dims[1].sql()} AS x2, {_m} AS val FROM events) SELECT x1, x2, CAST({_agg}(val) AS {'DOUBLE' if _agg == 'avg' else 'BIGINT'}) AS val FROM base WHERE val IS NOT NULL GROUP BY x1, x2"
+
+    def _aggregated(s, d, agg=_agg):
+        from dataclasses import replace
+
+        c = CUBES["user_day"]
+        return replace(c, spec=replace(c.spec, measure="cast(round(value * 100) as bigint)", agg=agg)).cells(s, d)
+
+    add(f"cells_agg_{_agg}", _aggregated, _cells)
+
+add("shapes", lambda s, d: rank_shapes(s, pyramid(s, d, CUBES["supp_month"]).shape).drop("cells"), f"WITH {CUBES['supp_month'].cells_sql()}, {O.ranks_cte(2, 2)} SELECT CAST(k AS INTEGER) AS rank, CAST(ceil(s1 / 2::DOUBLE ** k) AS BIGINT) AS s1, CAST(ceil(s2 / 2::DOUBLE ** k) AS BIGINT) AS s2 FROM ranks, sz")
+
+for _name, _m in (("user_day", 2), ("supp_month", 3), ("parts", 2), ("segments", 2), ("emb", 4), ("sales", 4), ("docs", 2), ("conv", 2)):
+    add(f"pyramid_{_name}_m{_m}", lambda s, d, n=_name, m=_m: pyramid(s, d, CUBES[n], m).table(), O.pyramid_sql(CUBES[_name], _m))
+add("pyramid_tiled", lambda s, d: pyramid(s, d, CUBES["supp_month"], 2, tile_rank=3).table(), O.pyramid_sql(CUBES["supp_month"], 2))
+add("pyramid_any_peak", lambda s, d: pyramid(s, d, CUBES["user_day"], 2, peak="any").table().drop("peak"), O.pyramid_sql(CUBES["user_day"], 2).replace("SELECT * FROM pyr", "SELECT * EXCLUDE (peak) FROM pyr"))
+add("pyramid_values", lambda s, d: pyramid(s, d, CUBES["user_day"], 2, peak="none").table().drop("peak"), _ORACLES["pyramid_any_peak"])
+add("fold_aniso", lambda s, d: pyramid(s, d, CUBES["supp_month"], (4, 2)).table(), O.pyramid_sql(CUBES["supp_month"], (4, 2)))
+add("fold_partial", lambda s, d: pyramid(s, d, CUBES["supp_month_size"], (2, 1, 2)).table(), O.pyramid_sql(CUBES["supp_month_size"], (2, 1, 2)))
+
+
+# Boxes against rank cells
+
+def _cover(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    return B.cover(boxes_of(s, p), p.shape, 2)
+
+
+_CLIPS = ", ".join(f"greatest(lo{i}, x{i} * 4) AS lo{i}, least(hi{i}, (x{i} + 1) * 4, s{i}) AS hi{i}" for i in (1, 2))
+_COVER = f"WITH {CUBES['supp_month'].cells_sql()}, boxes AS ({O.random_boxes_sql(COUNT, 2)}), a AS (SELECT *, unnest(range(lo1 // 4, (hi1 - 1) // 4 + 1)) AS x1 FROM boxes), b AS (SELECT *, unnest(range(lo2 // 4, (hi2 - 1) // 4 + 1)) AS x2 FROM a), kids AS (SELECT qid, x1, x2, {_CLIPS}, s1, s2 FROM b, sz)"
+_FULL = "(lo1 = x1 * 4 AND lo2 = x2 * 4 AND hi1 = least((x1 + 1) * 4, s1) AND hi2 = least((x2 + 1) * 4, s2))"
+add("cover", _cover, f"{_COVER} SELECT * EXCLUDE (s1, s2) FROM kids")
+
+
+def _classify(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    kids = B.cover(boxes_of(s, p), p.shape, 2)
+    up = kids.withColumns({"x1": F.expr("x1 div 2"), "x2": F.expr("x2 div 2")})
+    same = kids.select("qid", "x1", "x2", B.is_contained(p.shape, 2).alias("contained"), B.is_full(p.shape, 2).alias("full"), B.is_partial(p.shape, 2).alias("partial"))
+    return same.unionByName(up.select("qid", "x1", "x2", B.is_contained(p.shape, 3).alias("contained"), B.is_full(p.shape, 3).alias("full"), B.is_partial(p.shape, 3).alias("partial")))
+
+
+_FULL3 = _FULL.replace("x1", "(x1 // 2)").replace("x2", "(x2 // 2)").replace("* 4", "* 8")
+add("classify", _classify, f"{_COVER} SELECT qid, x1, x2, true AS contained, {_FULL} AS \"full\", NOT {_FULL} AS partial FROM kids UNION ALL SELECT qid, x1 // 2, x2 // 2, true, {_FULL3}, NOT {_FULL3} FROM kids")
+
+
+# Search engines
+
+for _name in ("user_day", "supp_month", "supp_day", "sales", "supp_month_size", "emb", "docs", "conv", "segments", "parts", "supp_nation", "cust_day", "event_props", "pages_len", "terms4"):
+    _sql = O.range_sql(CUBES[_name], COUNT)
+
+    def _level(s, d, n=_name):
+        p = pyramid(s, d, CUBES[n])
+        return levelwise.range_max(boxes_of(s, p), p).select("qid", "val")
+
+    add(f"rmax_level_{_name}", _level, _sql)
+
+for _name in ("user_day", "supp_month", "emb"):
+
+    def _best(s, d, n=_name):
+        p = pyramid(s, d, CUBES[n])
+        return bestfirst.range_max_bestfirst(boxes_of(s, p), p).select("qid", "val")
+
+    def _hybrid(s, d, n=_name):
+        p = pyramid(s, d, CUBES[n])
+        return bestfirst.range_max_hybrid(boxes_of(s, p), p, cut=2).select("qid", "val")
+
+    add(f"rmax_best_{_name}", _best, O.range_sql(CUBES[_name], COUNT))
+    add(f"rmax_hybrid_{_name}", _hybrid, O.range_sql(CUBES[_name], COUNT))
+
+
+def _searched(name: str, folds=2, **options) -> Query:
+    def run(s, d):
+        p = pyramid(s, d, CUBES[name], folds)
+        return levelwise.range_max(boxes_of(s, p), p, **options).select("qid", "val")
+
+    return run
+
+
+add("nopeak", _searched("supp_month", use_peak=False), O.range_sql(CUBES["supp_month"], COUNT))
+add("noprune", _searched("supp_month", use_peak=False, prune=False), O.range_sql(CUBES["supp_month"], COUNT))
+add("rmax_top_probe", _searched("user_day", top_probe=True), O.range_sql(CUBES["user_day"], COUNT))
+add("rmax_partial_folds", _searched("supp_month_size", (2, 1, 2)), O.range_sql(CUBES["supp_month_size"], COUNT))
+
+
+def _exact(s, d):
+    p = pyramid(s, d, CUBES["user_day"])
+    return levelwise.range_max(boxes_of(s, p), p, exact_peak=True).select("qid", "val", "peak")
+
+
+_SPOT = f"SELECT ans.qid, ans.val, CAST(min({O.place(2)}) AS BIGINT) AS peak FROM ans JOIN boxes USING (qid) CROSS JOIN sz LEFT JOIN cells ON cells.val = ans.val AND {O.in_box(2)} GROUP BY ans.qid, ans.val"
+add("rmax_exactpeak", _exact, O.range_sql(CUBES["user_day"], COUNT, select=_SPOT))
+
+
+def _least(s, d):
+    p = pyramid(s, d, CUBES["emb"], least=True)
+    return levelwise.range_min(boxes_of(s, p), p).select("qid", "val")
+
+
+add("rmin_level", _least, O.range_sql(CUBES["emb"], COUNT, best="min"))
+
+
+def _peak_boxes(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    return levelwise.range_max(sweeps.peak_boxes(p, 50), p, top_probe=True).select("qid", "val", "probes")
+
+
+add("peak_boxes", _peak_boxes, f"WITH {CUBES['supp_month'].cells_sql()} SELECT qid, (SELECT max(val) FROM cells) AS val, CAST(1 AS BIGINT) AS probes FROM range(50) AS t(qid)")
+
+
+# The flagship: the largest sale in a part range, a year and a supplier range
+
+def _flagship(s: SparkSession, d: str) -> DataFrame:
+    p = pyramid(s, d, CUBES["sales"])
+    parts, days, supps = p.shape.sizes
+    names = ["part", "day", "branch"]
+    text = f"part BETWEEN {parts * 6 // 10} AND {parts * 63 // 100} AND day >= {days // 5} AND day <= {days * 35 // 100} AND (branch >= {supps * 45 // 100}) AND (branch <= {supps * 89 // 100})"
+    return sqlapi.range_max_sql(p, text, names).select(F.col("val").alias("top_sale"))
+
+
+add("sales_flagship", _flagship, f"WITH {CUBES['sales'].cells_sql()} SELECT max(val) AS top_sale FROM sz LEFT JOIN cells ON x1 BETWEEN s1 * 6 // 10 AND s1 * 63 // 100 AND x2 BETWEEN s2 // 5 AND s2 * 35 // 100 AND x3 BETWEEN s3 * 45 // 100 AND s3 * 89 // 100")
+
+
+# Baselines
+
+def _cents(s, d):
+    cells = CUBES["supp_cents"].cells(s, d)
+    from peakcube.operators.cells import infer_shape
+
+    return cells, infer_shape(cells)
+
+
+_VOLUME = "CAST((hi1 - lo1) * (hi2 - lo2) AS BIGINT)"
+_CENTS = CUBES["supp_cents"]
+
+
+def _naive_max(s, d):
+    cells = CUBES["user_day"].cells(s, d)
+    from peakcube.operators.cells import infer_shape
+
+    shape = infer_shape(cells)
+    return baselines.naive_range_max(B.random_boxes(s, COUNT, shape), cells, shape)
+
+
+add("naive_max", _naive_max, O.range_sql(CUBES["user_day"], COUNT, select=f"SELECT qid, val, {_VOLUME} AS accesses FROM ans JOIN boxes USING (qid)"))
+
+
+def _naive_sum(s, d):
+    cells, shape = _cents(s, d)
+    return baselines.naive_range_sum(B.random_boxes(s, COUNT, shape), cells, shape).withColumn("val", F.col("val").cast("long"))
+
+
+_SUMS = O.range_sql(_CENTS, COUNT, best="sum", select="SELECT qid, CAST(coalesce(val, 0) AS BIGINT) AS val")
+add("naive_sum", _naive_sum, f"{_SUMS}, {_VOLUME} AS accesses FROM ans JOIN boxes USING (qid)")
+
+_PREFIX = f"WITH {_CENTS.cells_sql()}, g AS (SELECT a.x1, b.x2 FROM (SELECT unnest(range(0, s1)) AS x1 FROM sz) a, (SELECT unnest(range(0, s2)) AS x2 FROM sz) b), f AS (SELECT g.x1, g.x2, coalesce(val, 0) AS val FROM g LEFT JOIN cells USING (x1, x2)), r AS (SELECT x1, x2, sum(val) OVER (PARTITION BY x2 ORDER BY x1) AS val FROM f), p AS (SELECT x1, x2, CAST(sum(val) OVER (PARTITION BY x1 ORDER BY x2) AS BIGINT) AS pre FROM r)"
+add("prefix_build", lambda s, d: baselines.build_prefix(*_cents(s, d)), f"{_PREFIX} SELECT * FROM p")
+
+
+def _prefix_sum(s, d):
+    cells, shape = _cents(s, d)
+    return baselines.prefix_range_sum(B.random_boxes(s, COUNT, shape), baselines.build_prefix(cells, shape), shape)
+
+
+_CORNERS = "CAST((1 + CAST(lo1 > 0 AS INTEGER)) * (1 + CAST(lo2 > 0 AS INTEGER)) AS BIGINT)"
+add("prefix_sum", _prefix_sum, f"{_SUMS}, {_CORNERS} AS accesses FROM ans JOIN boxes USING (qid)")
+
+
+def _deltas(s, shape):
+    """40 modifications of sums by formula."""
+    return s.range(40).select(*((F.col("id") * (17 + 2 * i) % n).alias(f"x{i}") for i, n in enumerate(shape.sizes, 1)), (F.col("id") * 1000 - 7000).alias("delta"))
+
+
+_DELTAS = ", ".join(f"id * {17 + 2 * i} % s{i} AS x{i}" for i in (1, 2))
+_CHANGED = f"mods AS (SELECT {_DELTAS}, id * 1000 - 7000 AS delta FROM range(40) AS t(id), sz)"
+_PREFIX_NEW = _PREFIX.replace("coalesce(val, 0) AS val FROM g LEFT JOIN cells USING (x1, x2)", "coalesce(val, 0) + coalesce(delta, 0) AS val FROM g LEFT JOIN cells USING (x1, x2) LEFT JOIN (SELECT x1, x2, sum(delta) AS delta FROM mods GROUP BY x1, x2) USING (x1, x2)").replace(", g AS", f", {_CHANGED}, g AS", 1)
+
+
+def _prefix_update(s, d):
+    cells, shape = _cents(s, d)
+    return baselines.prefix_update(baselines.build_prefix(cells, shape), _deltas(s, shape), shape)[0].withColumn("pre", F.col("pre").cast("long"))
+
+
+add("prefix_update", _prefix_update, f"{_PREFIX_NEW} SELECT * FROM p")
+
+
+def _prefix_cost(s, d):
+    cells, shape = _cents(s, d)
+    return baselines.prefix_update(baselines.build_prefix(cells, shape), _deltas(s, shape), shape)[1]
+
+
+add("prefix_update_cells", _prefix_cost, f"WITH {_CENTS.cells_sql()}, {_CHANGED} SELECT x1, x2, CAST((s1 - x1) * (s2 - x2) AS BIGINT) AS cells FROM mods, sz")
+
+
+def _origin(s, d):
+    cells, shape = _cents(s, d)
+    one = s.createDataFrame([(0, 0, 5)], "x1 long, x2 long, delta long")
+    return baselines.prefix_update(baselines.build_prefix(cells, shape), one, shape)[1]
+
+
+add("origin_update", _origin, f"WITH {_CENTS.cells_sql()} SELECT CAST(0 AS BIGINT) AS x1, CAST(0 AS BIGINT) AS x2, CAST(s1 * s2 AS BIGINT) AS cells FROM sz")
+
+
+def _four(s, d):
+    cells, shape = _cents(s, d)
+    return baselines.prefix_range_sum(B.inclusive(s, [(2, 6), (4, 9)]), baselines.build_prefix(cells, shape), shape).drop("qid")
+
+
+add("four_corner", _four, f"WITH {_CENTS.cells_sql()} SELECT CAST(coalesce(sum(val), 0) AS BIGINT) AS val, CAST(4 AS BIGINT) AS accesses FROM cells WHERE x1 BETWEEN 2 AND 6 AND x2 BETWEEN 4 AND 9")
+
+for _name, _levels in (("relprefix", 2), ("hierprefix", 3)):
+
+    def _digit_sum(s, d, levels=_levels):
+        cells, shape = _cents(s, d)
+        g = baselines.Digits.uniform(shape, levels)
+        return baselines.digits_range_sum(B.random_boxes(s, COUNT, shape), baselines.build_digits(cells, g), g)
+
+    def _digit_update(s, d, levels=_levels):
+        cells, shape = _cents(s, d)
+        g = baselines.Digits.uniform(shape, levels)
+        new = baselines.digits_update(baselines.build_digits(cells, g), _deltas(s, shape), g)[0]
+        return baselines.digits_range_sum(B.random_boxes(s, COUNT, shape), new, g).withColumn("val", F.col("val").cast("long"))
+
+    _looks = f"CAST({_CORNERS} * {_levels**2} AS BIGINT)"
+    add(f"{_name}_sum", _digit_sum, f"{_SUMS}, {_looks} AS accesses FROM ans JOIN boxes USING (qid)")
+    _new = _CENTS.cells_sql().replace("cells AS (", "cells0 AS (").replace("FROM cells)", "FROM cells0)")
+    add(f"{_name}_update", _digit_update, f"WITH {_new}, {_CHANGED}, cells AS (SELECT x1, x2, sum(val) AS val FROM (SELECT x1, x2, val FROM cells0 UNION ALL SELECT x1, x2, delta FROM mods) GROUP BY x1, x2), boxes AS ({O.random_boxes_sql(COUNT, 2)}), {O.answers_cte(2, 'sum')} SELECT qid, CAST(coalesce(val, 0) AS BIGINT) AS val, {_looks} AS accesses FROM ans JOIN boxes USING (qid)")
+
+
+def _anchored(s, d):
+    cells = CUBES["user_day"].cells(s, d)
+    from peakcube.operators.cells import infer_shape
+
+    shape = infer_shape(cells)
+    q = B.random_boxes(s, COUNT, shape).withColumns({c: F.lit(0).cast("long") for c in B.los(2)})
+    return baselines.prefix_max_anchored(q, baselines.build_prefix_max(cells, shape), shape)
+
+
+add("prefixmax_anchored", _anchored, f"WITH {CUBES['user_day'].cells_sql()}, boxes AS (SELECT qid, 0 AS lo1, 0 AS lo2, hi1, hi2 FROM ({O.random_boxes_sql(COUNT, 2)})), {O.answers_cte(2)} SELECT qid, val, CAST(1 AS BIGINT) AS accesses FROM ans")
+
+
+def _sum_pyramid(s, d):
+    cells, shape = _cents(s, d)
+    return baselines.range_sum_pyramid(B.random_boxes(s, COUNT, shape), baselines.build_sum_pyramid(cells, shape)).select("qid", "val")
+
+
+add("pyr_sum", _sum_pyramid, f"{_SUMS} FROM ans")
+
+
+# Maintenance
+
+def _mods(cells: DataFrame, every: int, factor: float, drop: int = 0) -> DataFrame:
+    """Every so many-th cell times factor, and with drop some deleted, by a formula on the coordinates."""
+    h = (F.col("x1") * 31 + F.col("x2") * 17) % every
+    val = F.when((F.col("x1") + F.col("x2")) % drop == 0, None).otherwise(F.col("val") * factor) if drop else F.col("val") * factor
+    return cells.filter(h == 0).select("x1", "x2", val.alias("new_val"))
+
+
+def _maintained(apply, every: int, factor: float, drop: int = 0) -> Query:
+    def run(s, d):
+        p = pyramid(s, d, CUBES["user_day"])
+        return apply(p, _mods(p.ranks[0], every, factor, drop))[0].table()
+
+    return run
+
+
+def _rebuilt_sql(every: int, factor: float, drop: int = 0) -> str:
+    c = CUBES["user_day"].cells_sql().replace("cells AS (", "cells0 AS (").replace("FROM cells)", "FROM cells0)")
+    hit = f"(x1 * 31 + x2 * 17) % {every} = 0"
+    gone = f"WHERE NOT ({hit} AND (x1 + x2) % {drop} = 0)" if drop else ""
+    return f"WITH {c}, cells AS (SELECT x1, x2, CASE WHEN {hit} THEN val * {factor}::DOUBLE ELSE val END AS val FROM cells0 {gone}), {O.ranks_cte(2, 2)}, {O.pyramid_cte(2, 2)} SELECT * FROM pyr"
+
+
+add("raise", _maintained(maintain.apply_raises, 7, 3.0), _rebuilt_sql(7, 3.0))
+add("lower", _maintained(maintain.apply_lowers, 5, 0.25), _rebuilt_sql(5, 0.25))
+add("lower_delete", _maintained(maintain.apply_lowers, 5, 0.25, 2), _rebuilt_sql(5, 0.25, 2))
+add("mixed", _maintained(maintain.apply_changes, 6, 1.5, 3), _rebuilt_sql(6, 1.5, 3))
+
+
+def _audit(apply, every: int, factor: float) -> Query:
+    def run(s, d):
+        p = pyramid(s, d, CUBES["user_day"])
+        return apply(p, _mods(p.ranks[0], every, factor))[1]
+
+    return run
+
+
+add("raise_audit", _audit(maintain.apply_raises, 7, 3.0))
+add("lower_audit", _audit(maintain.apply_lowers, 5, 0.25))
+
+
+def _changed_sql(every: int, factor: float) -> str:
+    """Ranks' cells that differ between the pyramids before and after."""
+    after = _rebuilt_sql(every, factor).removeprefix("WITH ").removesuffix(" SELECT * FROM pyr")
+    before = O.pyramid_cte(2, 2, cells="cells0", name="old")
+    return f"WITH {after}, {before} SELECT n.rank, count(*) FILTER (n.val <> o.val OR n.peak <> o.peak) AS parents_changed FROM pyr n JOIN old o USING (rank, x1, x2) WHERE n.rank > 0 GROUP BY n.rank"
+
+
+add("mixed_audit", lambda s, d: _audit(maintain.apply_changes, 6, 1.5)(s, d).select("rank", "parents_changed"), _changed_sql(6, 1.5))
+
+
+def _peak_removal(s, d):
+    """The largest cell falls to 0: the worst case, every rank elects anew."""
+    p = pyramid(s, d, CUBES["supp_month"])
+    top = p.ranks[-1].select(*(c.alias(x) for c, x in zip(p.shape.coords(F.col("peak")), p.shape.xs, strict=True)), F.lit(0.0).alias("new_val"))
+    return maintain.apply_lowers(p, top)[1].select("rank", "parents_changed")
+
+
+add("peak_removal", _peak_removal, f"WITH {CUBES['supp_month'].cells_sql()}, {O.ranks_cte(2, 2)} SELECT CAST(k AS INTEGER) AS rank, CAST(1 AS BIGINT) AS parents_changed FROM ranks WHERE k > 0")
+
+
+def _grow(s, d):
+    p = pyramid(s, d, CUBES["user_day"])
+    return maintain.grow(p, (p.shape.sizes[0], 300)).table()
+
+
+_GROWN = O.pyramid_sql(CUBES["user_day"], 2).replace("max(x2) + 1 AS s2", "300 AS s2")
+add("grow", _grow, _GROWN)
+
+
+# Costs
+
+def _opened(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    q = boxes_of(s, p)
+    return p, levelwise.opened_set(q, levelwise.range_max(q, p), p)
+
+
+_SM = CUBES["supp_month"]
+add("probes_set", lambda s, d: _opened(s, d)[1].select("qid", "probes"), O.probes_sql(_SM, 2, COUNT, "SELECT qid, probes FROM probed"))
+_REPORT = "SELECT {labels} count(*) AS queries, round(avg(probes), 6) AS mean, quantile_cont(probes, 0.5) AS p50, quantile_cont(probes, 0.95) AS p95, max(probes) AS max FROM probed"
+add("probe_report", lambda s, d: cost.probe_report(_opened(s, d)[1]), O.probes_sql(_SM, 2, COUNT, _REPORT.format(labels="")))
+
+
+def _best_probes(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    return bestfirst.range_max_bestfirst(boxes_of(s, p), p).select("qid", "probes")
+
+
+add("probes_best", _best_probes, _ORACLES["probes_set"])
+_BY_RANK = "SELECT CAST(r - 1 AS INTEGER) AS rank, count(*) AS expanded, CAST(sum(kids) AS BIGINT) AS probes, round(sum(kids) / count(*), 6) AS mean_children, CAST(4 AS BIGINT) AS most, 1.0::DOUBLE AS typical FROM opened GROUP BY r"
+
+
+def _fanout(s, d):
+    p, traced = _opened(s, d)
+    return cost.fanout_report(traced, p.shape)
+
+
+add("fanout", _fanout, O.probes_sql(_SM, 2, COUNT, _BY_RANK))
+add("survivors", lambda s, d: cost.survivor_report(_opened(s, d)[1]), O.probes_sql(_SM, 2, COUNT, "SELECT CAST(a.r - 1 AS INTEGER) AS rank, a.n AS expanded, coalesce(b.n, 0) AS open, round(coalesce(b.n, 0) / a.n, 6) AS k FROM (SELECT r, count(*) AS n FROM opened GROUP BY r) a LEFT JOIN (SELECT r, count(*) AS n FROM opened GROUP BY r) b ON b.r = a.r - 1"))
+add("probe_breakdown", lambda s, d: cost.probe_breakdown(_opened(s, d)[1]))
+
+
+def _partials(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    return cost.partial_counts(boxes_of(s, p), p.shape, 2)
+
+
+_W = "((hi1 - 1) // 4 - lo1 // 4 + 1)", "((hi2 - 1) // 4 - lo2 // 4 + 1)"
+add("partial_bound", _partials, f"{_COVER} SELECT qid, count(*) AS children, CAST(sum(CAST(NOT {_FULL} AS INTEGER)) AS BIGINT) AS partial, any_value(bound) AS bound FROM kids JOIN (SELECT qid, CAST({_W[0]} * {_W[1]} - greatest({_W[0]} - 2, 0) * greatest({_W[1]} - 2, 0) AS BIGINT) AS bound FROM boxes) USING (qid) GROUP BY qid")
+
+
+def _inside(s, d):
+    rows = [(m, k, round(model.p_inside(m, k), 9), (1 - 1 / m) ** k) for m in (2, 3, 4, 8) for k in (1, 2, 3, 4)]
+    return s.createDataFrame(rows, "m long, d long, p double, printed double").withColumn("printed", F.round("printed", 9))
+
+
+add("p_inside", _inside, "SELECT CAST(m AS BIGINT) AS m, CAST(d AS BIGINT) AS d, round(((m - 1)::DOUBLE ** d - (m - 2)::DOUBLE ** d) / (m::DOUBLE ** d - (m - 2)::DOUBLE ** d), 9) AS p, round((1 - 1.0::DOUBLE / m) ** d, 9) AS printed FROM (VALUES (2), (3), (4), (8)) a(m), (VALUES (1), (2), (3), (4)) b(d)")
+
+
+def _bounds(s, d):
+    rows = [(m, k, h, model.cost_bound(m, k, h, 0.1)) for m in (2, 4) for k in (2, 3) for h in (4, 8)]
+    return s.createDataFrame(rows, "m long, d long, h long, bound double").withColumn("bound", F.round("bound", 6))
+
+
+add("cost_bound", _bounds, "WITH RECURSIVE p AS (SELECT m, d, h FROM (VALUES (2), (4)) a(m), (VALUES (2), (3)) b(d), (VALUES (4), (8)) c(h)), r AS (SELECT m, d, h, 0 AS r, 0.0::DOUBLE AS cost FROM p UNION ALL SELECT m, d, h, r + 1, m::DOUBLE ** d + 0.1::DOUBLE * m::DOUBLE ** ((r + 2 - h) * d) * cost FROM r WHERE r < h) SELECT CAST(m AS BIGINT) AS m, CAST(d AS BIGINT) AS d, CAST(h AS BIGINT) AS h, round(cost, 6) AS bound FROM r WHERE r = h")
+
+
+def _k_bounds(s, d):
+    rows = [(m, r, model.p_improve(m, 2, 6, r, m), model.k_bound(m, 2, 6, r, m)) for m in (2, 3, 4, 8) for r in (1, 2, 3)]
+    return s.createDataFrame(rows, "m long, r long, improve double, k double").select("m", "r", F.round("improve", 9).alias("improve"), F.round("k", 9).alias("k"))
+
+
+add("k_bound", _k_bounds, "WITH t AS (SELECT m, r, CASE WHEN m > 2 THEN m::DOUBLE ** (2 * r) / ((m - 2)::DOUBLE ** 2 * m::DOUBLE ** 10) END AS i, 1 - ((m - 1)::DOUBLE ** 2 - (m - 2)::DOUBLE ** 2) / (m::DOUBLE ** 2 - (m - 2)::DOUBLE ** 2) AS o FROM (VALUES (2), (3), (4), (8)) a(m), (VALUES (1), (2), (3)) b(r)) SELECT CAST(m AS BIGINT) AS m, CAST(r AS BIGINT) AS r, round(i, 9) AS improve, round((m * m - greatest(m - 2, 0) ** 2) * i * o, 9) AS k FROM t")
+
+
+def _raises(s, d):
+    rows = [(m, k, *(model.raise_model(m, k)[x] for x in ("p", "p_exact", "as_printed", "corrected"))) for m in (2, 3, 4) for k in (2, 3)]
+    out = s.createDataFrame(rows, "m long, d long, p double, p_exact double, as_printed double, corrected double")
+    return out.select("m", "d", *(F.round(c, 9).alias(c) for c in ("p", "p_exact", "as_printed", "corrected")))
+
+
+add("raise_model", _raises, "WITH t AS (SELECT m, d, CAST(m::DOUBLE ** d AS BIGINT) AS n FROM (VALUES (2), (3), (4)) a(m), (VALUES (2), (3)) b(d)), u AS (SELECT m, d, (d * ln(m) + 0.5772156649015329::DOUBLE) / n AS p, (SELECT sum(1.0::DOUBLE / k) FROM range(1, n + 1) AS s(k)) / n AS e FROM t) SELECT CAST(m AS BIGINT) AS m, CAST(d AS BIGINT) AS d, round(p, 9) AS p, round(e, 9) AS p_exact, round(1 / (1 - p) ** 2, 9) AS as_printed, round(1 / (1 - e), 9) AS corrected FROM u")
+add("naive_growth", lambda s, d: sweeps.doubling(s, [*range(1, 9), 10]), "SELECT d, CAST(3::DOUBLE ** d AS BIGINT) AS cells, CAST(6::DOUBLE ** d AS BIGINT) AS doubled, CAST(2::DOUBLE ** d AS BIGINT) AS ratio FROM range(1, 11) AS t(d) WHERE d <> 9")
+
+
+def _storage(s, d):
+    parts = [cost.storage_report(pyramid(s, d, orders_cube(2, 64), m)) for m in (2, 3, 4, 8)]
+    return sweeps._union(parts)
+
+
+add("storage", _storage, " UNION ALL ".join(f"(WITH {orders_cube(2, 64).cells_sql()}, {O.ranks_cte(2, m)}, {O.pyramid_cte(2, m)} SELECT CAST(2 AS BIGINT) AS d, CAST({m} AS BIGINT) AS m, count(*) FILTER (rank = 0) AS cells, count(*) FILTER (rank > 0) AS extra, round(count(*) FILTER (rank > 0) / count(*) FILTER (rank = 0), 9) AS ratio, round(1.0::DOUBLE / {m * m - 1}, 9) AS asymptote FROM pyr)" for m in (2, 3, 4, 8)))
+
+
+# Sweeps
+
+def _sweep_sql(points: list[tuple[int, int, int]], count: int) -> str:
+    return " UNION ALL ".join("(" + O.probes_sql(orders_cube(d, n), m, count, _REPORT.format(labels=f"{d} AS d, {n} AS n, {m} AS m,")) + ")" for d, n, m in points)
+
+
+_TWO = [(2, n, m) for n in (16, 32, 64, 122) for m in (2, 3, 4, 8)]
+_THREE = [(3, n, m) for n in (8, 16, 24) for m in (2, 3, 4)]
+_DIMS = [(d, 4, 2) for d in range(1, 7)]
+add("fold_sweep_2d", lambda s, d: sweeps.fold_sweep(s, d, 2, [16, 32, 64, 122], [2, 3, 4, 8], COUNT), _sweep_sql(_TWO, COUNT))
+add("fold_sweep_3d", lambda s, d: sweeps.fold_sweep(s, d, 3, [8, 16, 24], [2, 3, 4], COUNT), _sweep_sql(_THREE, COUNT))
+add("dim_sweep", lambda s, d: sweeps.dim_sweep(s, d, 4, list(range(1, 7)), 2, COUNT), _sweep_sql(_DIMS, COUNT))
+add("convergence", lambda s, d: cost.convergence_report(sweeps.fold_sweep(s, d, 2, [16, 32, 64], [2, 4], COUNT)).select("n", "m", "growth"), f"SELECT n, m, round(mean / lag(mean) OVER (PARTITION BY d, m ORDER BY n) - 1, 6) AS growth FROM ({_sweep_sql([(2, n, m) for n in (16, 32, 64) for m in (2, 4)], COUNT)})")
+add("best_fold", lambda s, d: cost.best_fold_report(sweeps.fold_sweep(s, d, 2, [32, 64], [2, 4, 8], COUNT)), f"SELECT d, n, m AS best_m, mean FROM ({_sweep_sql([(2, n, m) for n in (32, 64) for m in (2, 4, 8)], COUNT)}) QUALIFY row_number() OVER (PARTITION BY d, n ORDER BY mean, m) = 1")
+add("dimension_growth", lambda s, d: cost.dimension_report(sweeps.dim_sweep(s, d, 4, [1, 2, 3, 4], 2, COUNT)).select("d", "log_growth"), f"SELECT d, round(ln(mean / lag(mean) OVER (PARTITION BY m ORDER BY d)), 6) AS log_growth FROM ({_sweep_sql([(d, 4, 2) for d in (1, 2, 3, 4)], COUNT)})")
+
+
+def _ablation(s, d):
+    p = pyramid(s, d, orders_cube(2, 64))
+    return sweeps.ablation(p, boxes_of(s, p)).select("method", "qid", "val")
+
+
+_METHODS = ", ".join(f"('{x}')" for x in sweeps.ABLATIONS)
+add("ablation", _ablation, O.range_sql(orders_cube(2, 64), COUNT, select=f"SELECT method, qid, val FROM ans, (VALUES {_METHODS}) a(method)"))
+
+
+def _ablation_probes(s, d):
+    p = pyramid(s, d, orders_cube(2, 64))
+    return sweeps.ablation(p, boxes_of(s, p)).groupBy("method").agg(F.sum("probes").alias("probes"), F.max("probes").alias("most"))
+
+
+add("ablation_probes", _ablation_probes)
+
+
+def _ratio(s, d):
+    p = pyramid(s, d, orders_cube(2, 64))
+    return sweeps.level_ratio(p, boxes_of(s, p))
+
+
+add("level_ratio", _ratio)
+
+
+def _stats(s, d):
+    p = pyramid(s, d, orders_cube(2, 64))
+    return bestfirst.range_max_bestfirst(boxes_of(s, p), p).select("qid", "val", "probes", "pops", "pushes", "max_queue")
+
+
+add("queue_stats", _stats)
+
+
+def _verify(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    q = boxes_of(s, p)
+    return cost.verify(levelwise.range_max(q, p), baselines.naive_range_max(q, p.ranks[0], p.shape)).agg(F.count(F.lit(1)).alias("wrong"))
+
+
+add("verify", _verify, "SELECT CAST(0 AS BIGINT) AS wrong")
+add("real_terms", lambda s, d: sweeps.real_cubes(s, d, [f"terms{k}" for k in (1, 2, 3, 4, 5, 6)], 50).select("cube", "qid", "val"), " UNION ALL ".join("(" + O.range_sql(CUBES[f"terms{k}"], 50, select=f"SELECT 'terms{k}' AS cube, qid, val FROM ans") + ")" for k in (1, 2, 3, 4, 5, 6)))
+
+
+# Extensions and windows
+
+def _topk(s, d):
+    p = pyramid(s, d, CUBES["parts"])
+    return topk.topk_box(boxes_of(s, p, 60), p, 5).select("qid", "n", "val", "peak")
+
+
+add("topk_box", _topk, O.range_sql(CUBES["parts"], 60, select=f"SELECT qid, row_number() OVER (PARTITION BY qid ORDER BY val DESC, peak) AS n, val, peak FROM (SELECT qid, val, CAST({O.place(3)} AS BIGINT) AS peak FROM boxes JOIN cells ON {O.in_box(3)}, sz) QUALIFY n <= 5"))
+
+
+def _moving(s, d):
+    p = pyramid(s, d, CUBES["user_day"])
+    return levelwise.range_max(topk.moving_boxes(s, p.shape, 2, 7), p).select(F.col("qid").alias("day"), "val")
+
+
+add("moving_max", _moving, f"WITH {CUBES['user_day'].cells_sql()}, t AS (SELECT x2, max(val) AS val FROM cells GROUP BY x2) SELECT day, (SELECT max(val) FROM t WHERE x2 BETWEEN day - 6 AND day) AS val FROM (SELECT unnest(range(0, s2)) AS day FROM sz)")
+
+
+def _moving_window(s, d):
+    daily = CUBES["user_day"].cells(s, d).groupBy("x2").agg(F.max("val").alias("val"))
+    return daily.select(F.col("x2").alias("day"), F.max("val").over(Window.orderBy("x2").rangeBetween(-6, 0)).alias("val"))
+
+
+add("moving_max_window", _moving_window, f"WITH {CUBES['user_day'].cells_sql()}, t AS (SELECT x2, max(val) AS val FROM cells GROUP BY x2) SELECT x2 AS day, max(val) OVER (ORDER BY x2 RANGE BETWEEN 6 PRECEDING AND CURRENT ROW) AS val FROM t")
+
+
+def _by_group(s, d):
+    """Largest sale by month within a supplier range: months are not folded."""
+    p = pyramid(s, d, CUBES["supp_month"], (2, 1))
+    n = p.shape.sizes
+    q = s.range(n[1]).select(F.col("id").alias("qid"), F.lit(n[0] // 4).cast("long").alias("lo1"), F.lit(n[0] // 2).cast("long").alias("hi1"), F.col("id").alias("lo2"), (F.col("id") + 1).alias("hi2"))
+    return levelwise.range_max(q, p).select(F.col("qid").alias("month"), "val")
+
+
+add("group_range_max", _by_group, f"WITH {_SM.cells_sql()} SELECT month, (SELECT max(val) FROM cells WHERE x2 = month AND x1 >= s1 // 4 AND x1 < s1 // 2) AS val FROM (SELECT unnest(range(0, s2)) AS month, s1 FROM sz)")
+
+
+def _slices(s, d):
+    c = CUBES["segments"]
+    rows = c.load(s, d)
+    return rows.cube("r_name", "n_name", "c_mktsegment").agg(F.max("c_acctbal").alias("top"), F.count(F.lit(1)).alias("n"))
+
+
+add("slices_cube", _slices, "SELECT r_name, n_name, c_mktsegment, max(c_acctbal) AS top, count(*) AS n FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY CUBE (r_name, n_name, c_mktsegment)")
+
+
+def _events(s: SparkSession, d: str) -> DataFrame:
+    return timed(load_table(s, d, "events"))
+
+
+def _naive_time(df: DataFrame) -> DataFrame:
+    """Timestamps without zone, as DuckDB gives them."""
+    return df.withColumns({c: F.col(c).cast("timestamp_ntz") for c, k in df.dtypes if k == "timestamp"})
+
+
+add("tumbling_max", lambda s, d: _naive_time(window_max(_events(s, d), "1 day")), "SELECT CAST(date_trunc('day', ts) AS TIMESTAMP) AS start, event_type, max(value) AS top, count(*) AS n FROM events GROUP BY ALL")
+add("sliding_max", lambda s, d: _naive_time(window_max(_events(s, d), "2 days", "1 day")), "SELECT CAST(day AS TIMESTAMP) AS start, event_type, max(value) AS top, count(*) AS n FROM (SELECT date_trunc('day', ts) - INTERVAL (k) DAY AS day, event_type, value FROM events, range(0, 2) AS t(k)) GROUP BY ALL")
+add("session_max", lambda s, d: _naive_time(session_max(_events(s, d), "30 minutes")), "WITH t AS (SELECT *, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE OR lag(ts) OVER (PARTITION BY user_id ORDER BY ts) IS NULL THEN 1 ELSE 0 END AS first FROM events), u AS (SELECT *, sum(first) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM t) SELECT user_id, CAST(min(ts) AS TIMESTAMP) AS start, CAST(max(ts) + INTERVAL 30 MINUTE AS TIMESTAMP) AS \"end\", max(value) AS top, count(*) AS n FROM u GROUP BY user_id, k")
+
+
+def queries() -> dict[str, Query]:
+    return dict(_QUERIES)
+
+
+def oracles() -> dict[str, str]:
+    return dict(_ORACLES)
