@@ -29,8 +29,9 @@ from . import store, textkit
 #: Words that a worker remembers; beyond it, it keeps those of the last texts (results do not depend on it).
 REMEMBERED = 500_000
 PIECE = 8 << 20
-#: How the vocabulary marks a token that closes a word; ASCII punctuation.
+#: How the vocabulary marks a token that closes a word; ASCII punctuation, and how much of it may be split off.
 WORD_END = "</w>"
+ENDING = 4
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 RESULT = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
@@ -53,8 +54,6 @@ class WordEncoder:
         self.end, self.whole = np.array([end_id], self.dtype).tobytes(), whole_texts
         self.words, self.ids = pa.array([], pa.string()), pa.array([], pa.binary())
         self.closes = np.fromiter(((self.model.id_to_token(i) or "").endswith(WORD_END) for i in range(size)), bool, size)
-        tails = dict(zip(PUNCTUATION, self._each(pa.array(list(PUNCTUATION))).to_pylist(), strict=True))
-        self.tails = pa.array([tails.get(chr(i), b"") for i in range(256)], pa.binary())
 
     def _each(self, texts: pa.Array) -> pa.Array:
         return pa.array([np.array(x.ids, self.dtype).tobytes() for x in self.model.encode_batch_fast(texts.to_pylist(), add_special_tokens=False)], pa.binary())
@@ -77,20 +76,27 @@ class WordEncoder:
         return pa.concat_arrays([letters, other]), pa.concat_arrays([*parts, self._each(other)])
 
     def _missing(self, words: pa.Array) -> pa.Array:
-        """Ids of words not remembered: case and one closing punctuation mark are split off first."""
+        """Ids of words not remembered: case and a short ending of punctuation are split off first."""
         cores = pc.ascii_rtrim(words, characters=PUNCTUATION)
         body, at = textkit.spans(words)
-        ends = body[at[1:] - 1]
-        length = pc.binary_length(cores).to_numpy()
-        cut = (length > 0) & (length >= np.diff(at) - 1) & pc.string_is_ascii(words).to_numpy(zero_copy_only=False) & ~pc.match_substring(words, "<").to_numpy(zero_copy_only=False)
-        coded = pc.if_else(pa.array(cut), pc.ascii_lower(cores), words).dictionary_encode()
+        length = pc.binary_length(cores).to_numpy().astype(np.int64)
+        tail = np.diff(at) - length
+        plain = pc.and_(pc.string_is_ascii(words), pc.invert(pc.match_substring(words, "<")))
+        cut = (length > 0) & (tail <= ENDING) & pc.or_(plain, pc.utf8_is_alpha(cores)).to_numpy(zero_copy_only=False)
+        coded = pc.if_else(pa.array(cut), pc.if_else(plain, pc.ascii_lower(cores), cores), words).dictionary_encode()
         at_known = pc.index_in(coded.dictionary, self.words)
         order, made = self._new(coded.dictionary.filter(pc.is_null(at_known)))
         place = pc.coalesce(at_known, pc.add(pc.index_in(coded.dictionary, order), len(self.words)))
         ids = pa.concat_arrays([self.ids, made]).take(place).take(coded.indices)
         self.words, self.ids = pa.concat_arrays([self.words, order]), pa.concat_arrays([self.ids, made])
-        tail = np.where(cut & (length == np.diff(at) - 1), ends, 0)
-        return pc.binary_join_element_wise(ids, self.tails.take(pa.array(tail)), b"")
+        tail = np.where(cut, tail, 0)
+        packed = np.zeros(len(tail), np.int64)
+        for k in range(ENDING):
+            more = tail > k
+            packed[more] = packed[more] << 8 | body[at[1:][more] - tail[more] + k]
+        endings, which = np.unique(packed, return_inverse=True)
+        texts = pa.array([int(x).to_bytes((int(x).bit_length() + 7) // 8, "big").decode() for x in endings], pa.string())
+        return pc.binary_join_element_wise(ids, self._each(texts).take(pa.array(which)), b"")
 
     def _distinct(self, words: pa.Array) -> pa.Array:
         """Ids of distinct words, remembering them."""
