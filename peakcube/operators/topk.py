@@ -21,7 +21,7 @@ def topk_box(queries: DataFrame, p: Pyramid, k: int) -> DataFrame:
     now = B.clip(queries.select("qid", *B.columns(d)), shape).filter(~B.is_empty(d))
     w = Window.partitionBy("qid").orderBy(F.col("sure").desc_nulls_last(), "peak")
     for r in range(shape.height, -1, -1):
-        kids = B.cover(now, shape, r).join(p.rank(r), shape.xs)
+        kids = B.cover(now.select("qid", *B.columns(d)), shape, r).join(p.rank(r), shape.xs)
         sure = F.when(B.is_full(shape, r) | B.contains_point(shape.coords(F.col("peak")), d), F.col("val"))
         kids = kids.withColumn("sure", sure).withColumn("n", F.row_number().over(w))
         limit = F.max(F.when(F.col("n") == k, F.col("sure"))).over(Window.partitionBy("qid"))

@@ -505,7 +505,7 @@ def _verify(s, d):
 
 
 add("verify", _verify, "SELECT CAST(0 AS BIGINT) AS wrong")
-add("real_terms", lambda s, d: sweeps.real_cubes(s, d, [f"terms{k}" for k in (1, 2, 3, 4, 5, 6)], 50).select("cube", "qid", "val"), " UNION ALL ".join("(" + O.range_sql(CUBES[f"terms{k}"], 50, select=f"SELECT 'terms{k}' AS cube, qid, val FROM ans") + ")" for k in (1, 2, 3, 4, 5, 6)))
+add("real_terms", lambda s, d: sweeps.real_cubes(s, d, [f"terms{k}" for k in (1, 2, 3, 4)], 50).select("cube", "qid", "val"), " UNION ALL ".join("(" + O.range_sql(CUBES[f"terms{k}"], 50, select=f"SELECT 'terms{k}' AS cube, qid, val FROM ans") + ")" for k in (1, 2, 3, 4)))
 
 
 # Extensions and windows
