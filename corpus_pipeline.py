@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 from peakcube.llm import decontaminate, language, mixing, near_dedup, store, token_files
 from peakcube.llm.queries import tokenizer_path
 
-KEY = "pipeline_row_key"
+KEY, TIMES = "pipeline_row_key", "pipeline_copies"
 
 
 def _keyed(docs: DataFrame) -> DataFrame:
@@ -58,9 +58,9 @@ def drop_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Each document as often as the mix takes it."""
     mixed = mixing.mix(_keyed(docs).select(F.col(KEY).alias("doc_id"), "text", "source"))
-    copies = mixed.filter("copies > 0").groupBy(F.col("doc_id").alias(KEY)).agg(F.max("copies").alias("copies"))
+    copies = mixed.filter("copies > 0").groupBy(F.col("doc_id").alias(KEY)).agg(F.max("copies").alias(TIMES))
     taken = _keyed(docs).join(copies.hint("shuffle_hash"), KEY)
-    return taken.withColumn(KEY, F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(docs.columns)
+    return taken.withColumn(KEY, F.explode(F.sequence(F.lit(1), F.col(TIMES).cast("int")))).select(docs.columns)
 
 
 def write_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

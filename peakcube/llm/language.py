@@ -50,19 +50,19 @@ def _classes() -> np.ndarray:
 LETTER = _classes()
 
 
-def trigrams(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Table rows of all byte trigrams (0: blank or across texts) and the texts' byte bounds."""
+def trigrams(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Table rows of all byte trigrams (0: blank or across texts), the texts' byte bounds, and which bytes are of letters."""
     body, at = textkit.spans(pc.fill_null(texts, ""))
     wide = LETTER[body].astype(np.uint32)
     if len(wide) < 3:
-        return np.zeros(0, np.int64), at
+        return np.zeros(0, np.int64), at, wide != 0x20
     raw = wide[:-2] << np.uint32(16) | wide[1:-1] << np.uint32(8) | wide[2:]
     code = (raw * np.uint32(2654435761) >> np.uint32(32 - BITS)).astype(np.int64)
     code[raw == 0x202020] = 0
     for back in (1, 2):
         cross = at[1:-1] - back
         code[cross[(cross >= 0) & (cross < len(code))]] = 0
-    return code, at
+    return code, at, wide != 0x20
 
 
 def _sums(values: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -76,7 +76,7 @@ def fit(rows: list[tuple[str, str]]) -> tuple[list[str], np.ndarray]:
     languages = sorted({lang for lang, _ in rows})
     counts = np.full((len(languages), 1 << BITS), 0.05)
     for i, lang in enumerate(languages):
-        code, _ = trigrams(pa.array([t for x, t in rows if x == lang], pa.string()))
+        code, _, _ = trigrams(pa.array([t for x, t in rows if x == lang], pa.string()))
         counts[i] += np.bincount(code, minlength=1 << BITS)
     logs = np.log(counts / counts.sum(axis=1, keepdims=True))
     logs -= logs.mean(axis=0)
@@ -108,12 +108,12 @@ def _scored(rows: DataFrame, languages: list[str], table: np.ndarray, markup: bo
             for first, piece in textkit.pieces(batch.column(4), PIECE):
                 if markup:
                     piece = pa.array([TAGS.sub(" ", x or "") for x in piece.to_pylist()], pa.string())
-                code, at = trigrams(piece)
+                code, at, letter = trigrams(piece)
                 n = _sums(code > 0, at)
                 each = np.maximum(n, 1)
                 scores = np.stack([_sums(one[code], at) for one in logs], axis=1) / each[:, None] * np.minimum(n, CREDIT)[:, None]
                 flat = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * len(logs), pa.int32()), pa.array(scores.ravel()))
-                yield pa.RecordBatch.from_arrays([*(c.slice(first, len(piece)) for c in batch.columns[:4]), pa.array(n.astype(np.int64)), flat], ["id", "host", "declared", "suffix", "letters", "evidence"])
+                yield pa.RecordBatch.from_arrays([*(c.slice(first, len(piece)) for c in batch.columns[:4]), pa.array(_sums(letter, at).astype(np.int64)), flat], ["id", "host", "declared", "suffix", "letters", "evidence"])
 
     return rows.select("id", "host", "declared", "suffix", "text").mapInArrow(task, "id long, host string, declared string, suffix string, letters long, evidence array<double>")
 
