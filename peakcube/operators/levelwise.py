@@ -33,9 +33,11 @@ def start(queries: DataFrame, shape: Shape) -> DataFrame:
     return rows.filter(F.col("ans") | ~B.is_empty(d)).select("qid", "ans", *B.columns(d))
 
 
-def descend(frontier: DataFrame, p: Pyramid, top: int, *, prune: bool = True, use_peak: bool = True, known: bool = False, ties: bool = False, trace: bool = False) -> DataFrame:
+def descend(frontier: DataFrame, p: Pyramid, top: int, *, prune: bool = True, use_peak: bool = True, known: bool = False, ties: bool = False, trace: bool = False, waits: bool = False) -> DataFrame:
     """From a frontier with best, spot, probes (on answer rows) down from rank top to 0.
 
+    waits: a column begin tells at which rank each box is covered first; until then it is kept.
+
     known: best holds the final answers, so a part stays open just if its bound beats the answer
     (or, with ties, equals it): the set that best-first search opens.
     """
@@ -45,9 +47,11 @@ def descend(frontier: DataFrame, p: Pyramid, top: int, *, prune: bool = True, us
     best_of = F.min if p.least else F.max
     now = frontier
     for r in range(top, -1, -1):
-        kids = B.cover(now, shape, r, F.col("ans"))
+        held = F.col("ans") | (F.col("begin") < r) if waits else F.col("ans")
+        now = now.withColumn("held", held)
+        kids = B.cover(now.withColumns({f"k_{c}": F.col(c) for c in B.columns(d)}) if waits else now, shape, r, F.col("held"))
         kids = kids.join(p.rank(r).withColumnRenamed("val", "bound").withColumnRenamed("peak", "at"), xs, "left")
-        child = ~F.col("ans")
+        child = ~F.col("held")
         full = child & B.is_full(shape, r)
         if r == 0:  # a part of rank 0 is one cell
             inside = F.lit(False)
@@ -70,10 +74,12 @@ def descend(frontier: DataFrame, p: Pyramid, top: int, *, prune: bool = True, us
             step = F.struct(F.lit(r).alias("rank"), F.size(F.collect_set(F.when(child, F.col("parent"))).over(w)).cast("long").alias("expanded"), count(child).alias("probes"), count(full).alias("full"), count(F.col("inside")).alias("inside"), count(child & ~F.col("full") & ~F.col("inside") & ~F.col("open")).alias("pruned"), count(F.col("open")).alias("open"))
             kids = kids.withColumn("steps", F.when(F.col("ans"), F.concat(F.col("steps"), F.array(step).cast(TRACE))))
         keep = {"best": F.col("best") if known else F.col("top.v"), "spot": F.col("spot") if known else F.col("top.s") * sign}
-        kids = kids.filter(F.col("ans") | F.col("open")).withColumns(keep)
+        kids = kids.filter(F.col("held") | F.col("open")).withColumns(keep)
+        if waits:  # a box that waits keeps its bounds
+            kids = kids.withColumns({c: F.when(F.col("held"), F.col(f"k_{c}")).otherwise(F.col(c)) for c in B.columns(d)})
         if trace:
             kids = kids.withColumn("parent", F.monotonically_increasing_id())
-        now = kids.select("qid", "ans", *B.columns(d), "best", "spot", "probes", *(["parent", "steps"] if trace else []))
+        now = kids.select("qid", "ans", *B.columns(d), "best", "spot", "probes", *(["parent", "steps"] if trace else []), *(["begin"] if waits else []))
     return now.filter("ans")
 
 
@@ -81,9 +87,11 @@ def _value_type(p: Pyramid) -> str:
     return dict(p.ranks[0].dtypes)["val"]
 
 
-def range_max(queries: DataFrame, p: Pyramid, *, prune: bool = True, use_peak: bool = True, top_probe: bool = False, exact_peak: bool = False, trace: bool = False) -> DataFrame:
+def range_max(queries: DataFrame, p: Pyramid, *, prune: bool = True, use_peak: bool = True, top_probe: bool = False, exact_peak: bool = False, trace: bool = False, begin: str = "top") -> DataFrame:
     """qid, val, peak, probes for every query (qid, lo*, hi*); null for boxes without cells.
 
+    begin="tight" starts each box at the lowest rank that covers it with two cells a side.
+
     peak is where some maximum in the box sits; with exact_peak the smallest place of all.
     """
     shape, t = p.shape, _value_type(p)
@@ -107,7 +115,10 @@ def range_max(queries: DataFrame, p: Pyramid, *, prune: bool = True, use_peak: b
         top_rank = shape.height
     if trace:
         first = first.withColumns({"parent": F.monotonically_increasing_id(), "steps": F.when(F.col("ans"), F.array().cast(TRACE))})
-    out = descend(first, p, top_rank, prune=prune, use_peak=use_peak, trace=trace)
+    if begin == "tight":
+        fits = [B.both([F.expr(f"(hi{i} - 1) div {m} - lo{i} div {m}") <= 1 for i, m in enumerate(shape.span(r), 1)]) for r in range(top_rank)]
+        first = first.withColumn("begin", F.coalesce(*(F.when(c, r) for r, c in enumerate(fits)), F.lit(top_rank)))
+    out = descend(first, p, top_rank, prune=prune, use_peak=use_peak, trace=trace, waits=begin == "tight")
     out = out.select("qid", F.col("best").alias("val"), F.col("spot").alias("peak"), "probes", *(["steps"] if trace else []))
     return exact_peaks(queries, out, p) if exact_peak else out
 

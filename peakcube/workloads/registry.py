@@ -126,6 +126,7 @@ def _searched(name: str, folds=2, **options) -> Query:
 add("nopeak", _searched("supp_month", use_peak=False), O.range_sql(CUBES["supp_month"], COUNT))
 add("noprune", _searched("supp_month", use_peak=False, prune=False), O.range_sql(CUBES["supp_month"], COUNT))
 add("rmax_top_probe", _searched("user_day", top_probe=True), O.range_sql(CUBES["user_day"], COUNT))
+add("rmax_tight", _searched("supp_month", begin="tight"), O.range_sql(CUBES["supp_month"], COUNT))
 add("rmax_partial_folds", _searched("supp_month_size", (2, 1, 2)), O.range_sql(CUBES["supp_month_size"], COUNT))
 
 

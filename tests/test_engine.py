@@ -90,6 +90,7 @@ def test_engines_equal_brute_force(spark, sizes, folds, density, high):
     for engine in engines:
         for options in ({}, {"top_probe": True}, {"use_peak": False, "prune": False}):
             assert {r.qid: r.val for r in engine(**options).collect()} == want
+    assert {r.qid: r.val for r in levelwise.range_max(q, p, begin="tight").collect()} == want
     assert {r.qid: r.val for r in bestfirst.range_max_hybrid(q, p, cut=1).collect()} == want
     assert {r.qid: r.val for r in baselines.naive_range_max(q, df, p.shape).collect()} == want
     for r in levelwise.range_max(q, p, exact_peak=True).collect():
@@ -283,6 +284,23 @@ def test_stream_maintains(spark, sf, tmp_path):
     assert isinstance(kept.pyramid, Pyramid) and timed(events, "1 day") is not None
 
 
+def test_windows_over_a_stream(spark, sf, tmp_path):
+    """A watermark closes windows; an event later than that is dropped, one within it counts."""
+    from peakcube.streaming.maintain import deduplicated, window_max
+
+    schema = "event_id long, ts timestamp, user_id long, event_type string, value double"
+    files = [[(1, "2024-01-01 01:00:00", 5.0), (1, "2024-01-01 01:00:00", 5.0), (2, "2024-01-05 00:00:00", 1.0)], [(7, "2024-01-05 01:00:00", 1.0)], [(3, "2024-01-01 02:00:00", 99.0), (4, "2024-01-04 12:00:00", 7.0)], [(5, "2024-01-20 00:00:00", 1.0)], [(6, "2024-01-21 00:00:00", 1.0)]]
+    for i, rows in enumerate(files):
+        df = spark.createDataFrame([(e, t, 1, "a", v) for e, t, v in rows], "event_id long, ts string, user_id long, event_type string, value double")
+        df.withColumn("ts", F.to_timestamp("ts")).coalesce(1).write.parquet(str(tmp_path / f"f{i}"))
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "f*"))
+    out = window_max(deduplicated(stream, "1 day"), "1 day")
+    q = out.writeStream.outputMode("append").format("memory").queryName("windows").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    got = {str(r.start)[:10]: (r.top, r.n) for r in spark.table("windows").collect()}
+    assert got["2024-01-01"] == (5.0, 1) and got["2024-01-04"] == (7.0, 1)
+
+
 def test_other_aggregates_cannot_stream(spark, sf):
     from peakcube.streaming.maintain import Maintained
 
