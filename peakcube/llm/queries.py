@@ -126,12 +126,11 @@ ORACLES = {
         FROM w LEFT JOIN r USING (doc_id)""",
     "op7_suffix_dedup": """
         WITH h AS (SELECT doc_id, hex(encode(coalesce(text, ''))) AS x FROM documents),
-        p AS (SELECT doc_id, unnest(range(0, length(x) // 2)) AS i, length(x) // 2 AS n, x FROM h),
-        win AS (SELECT doc_id, i, md5(substr(x, 2 * i + 1, 800)) AS g FROM p WHERE i + 400 <= n),
-        f AS (SELECT g FROM win GROUP BY g HAVING count(*) > 1),
-        d AS (SELECT win.doc_id, win.i FROM win JOIN f USING (g)),
-        k AS (SELECT p.doc_id, p.i, substr(p.x, 2 * p.i + 1, 2) AS b, coalesce(max(d.i) OVER (PARTITION BY p.doc_id ORDER BY p.i ROWS UNBOUNDED PRECEDING) >= p.i - 399, false) AS gone
-            FROM p LEFT JOIN d ON d.doc_id = p.doc_id AND d.i = p.i),
+        o AS (SELECT doc_id, length(x) // 2 AS n, unnest(range(0, length(x) // 2, 256)) AS o, x FROM h),
+        y AS (SELECT doc_id, n, o, substr(x, 2 * o + 1, 1310) AS y FROM o),
+        p AS (SELECT doc_id, n, o + j AS i, substr(y, 2 * j + 1, 2) AS b, CASE WHEN o + j + 400 <= n THEN md5(substr(y, 2 * j + 1, 800)) END AS g FROM y, range(0, 256) AS t(j) WHERE o + j < n),
+        f AS (SELECT g FROM p WHERE g IS NOT NULL GROUP BY g HAVING count(*) > 1),
+        k AS (SELECT p.doc_id, p.i, p.b, coalesce(max(CASE WHEN f.g IS NOT NULL THEN p.i END) OVER (PARTITION BY p.doc_id ORDER BY p.i ROWS UNBOUNDED PRECEDING) >= p.i - 399, false) AS gone FROM p LEFT JOIN f USING (g)),
         l AS (SELECT *, gone AND NOT coalesce(lag(gone) OVER (PARTITION BY doc_id ORDER BY i), false) AS begins FROM k),
         r AS (SELECT doc_id, count(*) FILTER (gone) AS removed, count(*) FILTER (begins) AS spans, coalesce(string_agg(b, '' ORDER BY i) FILTER (NOT gone), '') AS kept FROM l GROUP BY doc_id)
         SELECT CAST(doc_id AS BIGINT) AS doc_id, CAST(length(x) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(removed, 0) AS BIGINT) AS n_removed,

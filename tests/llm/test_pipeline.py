@@ -61,7 +61,7 @@ def test_run(spark, sf):
     assert [r.doc_id for r in out] == sorted(r.doc_id for r in out)
 
 
-@pytest.mark.parametrize("name", sorted(set(queries.ORACLES) - {"op7_suffix_dedup"}))
+@pytest.mark.parametrize("name", sorted(queries.ORACLES))
 def test_oracles(spark, sf, name):
     con = duckdb.connect()
     for t in ("documents", "pages", "conversations", "benchmark"):
