@@ -120,7 +120,8 @@ def _windows(asked: DataFrame, window: int) -> DataFrame:
 def find_repeats(rows: DataFrame, window: int = WINDOW, rounds: tuple[str, ...] = ROUNDS, phrase: int = PHRASE) -> DataFrame:
     """Intervals (row_key, start, stop) of words under windows that also start in a smaller doc_id."""
     found = store.written(repeats.segment_table(rows, finder(window, rounds, phrase), PIECE), "segments")
-    shared = found.groupBy("anchor").agg(F.min("ord").alias("lo"), F.max("ord").alias("hi")).filter("lo < hi").select("anchor", "lo")
+    # Aggregates are written before they are joined: a join of two plain exchanges can split a hot key.
+    shared = store.written(found.groupBy("anchor").agg(F.min("ord").alias("lo"), F.max("ord").alias("hi")).filter("lo < hi").select("anchor", "lo"), "anchors")
     hot = store.written(found.join(shared, "anchor"), "shared")
     store.discard(found)
     place = F.min_by(F.struct("row_key", "p", "n"), "ord").alias("r")
@@ -129,10 +130,10 @@ def find_repeats(rows: DataFrame, window: int = WINDOW, rounds: tuple[str, ...]
     placed = hot.select("row_key", "ord", "anchor", "seg", "p", "n").join(kinds.select("anchor", "seg", "m"), ["anchor", "seg"])
     whole = placed.filter("ord > m").select("row_key", F.col("p").alias("start"), (F.col("p") + F.col("n") - 1 + window).alias("stop"))
     # First occurrences of a segment whose anchor occurs earlier: window by window.
-    open_ = kinds.filter("m > lo").select("anchor").distinct()
+    open_ = store.written(kinds.filter("m > lo").select("anchor").distinct(), "open")
     asked = kinds.join(open_, "anchor").groupBy("row_key").agg(*(F.collect_list(c).alias(c) for c in ("anchor", "seg", "m", "p", "n")))
     windows = store.written(_windows(repeats.with_texts(rows, asked), window), "windows")
-    first = windows.groupBy("name").agg(F.min("m").alias("first"), F.max("m").alias("last")).filter("first < last").select("name", "first")
+    first = store.written(windows.groupBy("name").agg(F.min("m").alias("first"), F.max("m").alias("last")).filter("first < last").select("name", "first"), "names")
     again = windows.join(first, "name").filter("m > first").select("anchor", "seg", "m", "at")
     part = placed.filter("ord = m").join(again, ["anchor", "seg", "m"]).select("row_key", (F.col("p") + F.col("at")).alias("start"), (F.col("p") + F.col("at") + window).alias("stop"))
     return whole.unionByName(part)
