@@ -131,7 +131,8 @@ def find_repeats(rows: DataFrame, window: int = WINDOW, gram: int = GRAM) -> Dat
     spark = rows.sparkSession
     width = store.width(rows, spark)
     found = store.written(repeats.segment_table(rows, finder(window, gram), PIECE), "segments")
-    shared = found.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("anchor")
+    # Aggregates are written before they are joined: a join of two plain exchanges can split a hot key.
+    shared = store.written(found.groupBy("anchor").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("anchor"), "anchors")
     hot = store.written(found.join(shared, "anchor").drop("ord"), "shared")
     store.discard(found)
     kinds = store.written(hot.groupBy("anchor", "seg").agg(F.count(F.lit(1)).alias("times"), F.min(F.struct("row_key", "p", "n")).alias("r")).select("anchor", "seg", "times", "r.*"), "kinds")
@@ -139,12 +140,13 @@ def find_repeats(rows: DataFrame, window: int = WINDOW, gram: int = GRAM) -> Dat
     whole = many.select("row_key", F.col("p").alias("start"), (F.col("p") + F.col("n") - 1 + window).alias("stop"))
     # Segments that occur once, beside others of their anchor.
     open_ = kinds.groupBy("anchor").agg(F.count(F.lit(1)).alias("kinds"), F.min("times").alias("least")).filter("least = 1").select("anchor", (F.col("kinds") > CROWD).cast("int").alias("crowded"))
+    open_ = store.written(open_, "open")
     asked = kinds.join(open_, "anchor").groupBy("row_key").agg(*(F.collect_list(c).alias(c) for c in LISTS))
     texts = store.written(repeats.with_texts(rows, asked).dropDuplicates(["row_key"]), "asked")
     once = kinds.filter("times = 1").select("anchor", "seg", "row_key", "p")
     arrays = _by_suffix_arrays(_extracts(texts, window, False), window, width)
     named = store.written(_extracts(texts, window, True), "windows")
-    twice = named.groupBy("name").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("name")
+    twice = store.written(named.groupBy("name").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("name"), "names")
     crowds = named.join(twice, "name").select("anchor", "seg", F.col("at").alias("start"), (F.col("at") + window).alias("stop"))
     part = once.join(arrays.unionByName(crowds), ["anchor", "seg"]).select("row_key", (F.col("p") + F.col("start")).alias("start"), (F.col("p") + F.col("stop")).alias("stop"))
     return whole.unionByName(part)
