@@ -4,18 +4,24 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from functools import lru_cache
 
 from pyspark.sql import DataFrame, SparkSession
 
 
+@lru_cache(maxsize=None)
+def _local(application: str) -> str:
+    """A folder for a local application without a shared one."""
+    return tempfile.mkdtemp(prefix=f"peakcube-{application}-")
+
+
 def folder(spark: SparkSession) -> str:
     """spark.checkpoint.dir; where it is unset, a new local folder in local mode and an error elsewhere."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
         if not spark.sparkContext.master.startswith("local"):
             raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        base = tempfile.mkdtemp(prefix="peakcube-")
-        spark.conf.set("spark.checkpoint.dir", base)
+        base = _local(spark.sparkContext.applicationId)
     return f"{base.rstrip('/')}/peakcube"
 
 
