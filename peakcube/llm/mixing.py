@@ -25,7 +25,7 @@ WORD = r"[^\x20\x09-\x0D]+"
 MOST_PATTERNS = 100_000
 #: Seeded order is cut into this many equal ranges of its hash to find where a quota ends.
 RANGES = 1 << 16
-FILLS = 2
+FILLS = 3
 
 
 def size_of(text: Column) -> Column:

@@ -197,6 +197,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     placed = classes.select("node", "n", "times", F.explode(bands).alias("bucket"))
     most = F.max_by("node", F.struct("times", -F.col("node"))).alias("most")
     shared = placed.groupBy("bucket").agg(F.min("node").alias("first"), F.max("node").alias("last"), most).filter("first < last").drop("last")
+    shared = store.written(shared, "shared")
     members = store.written(placed.join(shared, "bucket"), "buckets")
 
     info = classes.select("node", "n", "sketch")
@@ -222,6 +223,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     # Buckets whose classes are still in several groups.
     grouped = members.select("bucket", "node", "n").join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     mixed = grouped.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("bucket")
+    mixed = store.written(mixed, "mixed-buckets")
     open_ = store.written(grouped.join(mixed, "bucket"), "mixed")
     more = store.written(_across(open_, texts, store.width(docs, docs.sparkSession)), "links")
     if not more.isEmpty():
