@@ -21,6 +21,7 @@ from peakcube.functions import boxes as B
 from peakcube.functions.shape import Shape
 from peakcube.operators import levelwise
 from peakcube.operators.pyramid import Pyramid
+from peakcube.sources.scratch import prepare_workers
 
 #: Cells of packed rank tables at most, about 16 bytes each in every worker; checked before collecting.
 PACKED_CELLS = 4_000_000
@@ -141,6 +142,7 @@ def range_max_bestfirst(queries: DataFrame, p: Pyramid, *, low: int = 0, **optio
     if options.get("order", "bound") not in ORDERS:
         raise ValueError(f"order is one of {ORDERS}")
     spark, d = queries.sparkSession, p.shape.d
+    prepare_workers(spark)
     sent = spark.sparkContext.broadcast(pack(p, low))
     bounds, sign, opts = B.columns(d), -1.0 if p.least else 1.0, dict(options)
 

@@ -1,7 +1,8 @@
-"""Tables in the folder that driver and executors share: they cut lineage and outlive executors."""
+"""Tables in the folder that driver and executors share (they cut lineage and outlive executors), and worker set-up."""
 
 from __future__ import annotations
 
+import os
 import tempfile
 import uuid
 from functools import lru_cache
@@ -9,6 +10,14 @@ from functools import lru_cache
 from pyspark.sql import DataFrame, SparkSession
 
 
+def prepare_workers(spark: SparkSession) -> None:
+    """Let local Python workers import this package when only the driver's sys.path has it."""
+    root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+    env = spark.sparkContext.environment
+    if root not in env.get("PYTHONPATH", "").split(os.pathsep):
+        env["PYTHONPATH"] = os.pathsep.join(x for x in (root, env.get("PYTHONPATH", "")) if x)
+
+
 @lru_cache(maxsize=None)
 def _local(application: str) -> str:
     """A folder for a local application without a shared one."""
