@@ -140,13 +140,21 @@ def _open(path: str, mode: str):
     return system, inner
 
 
-def _put(path: str, data: np.ndarray) -> None:
-    """Write whole, then rename: a repeated task leaves the same file."""
-    system, inner = _open(path, "w")
-    part = f"{inner}.{uuid.uuid4().hex}"
-    with system.open_output_stream(part) as f:
-        f.write(memoryview(np.ascontiguousarray(data)).cast("B")) if len(data) else None
-    system.move(part, inner)
+class _Part:
+    """A file that appears whole, by a rename: a repeated task leaves the same one."""
+
+    def __init__(self, path: str):
+        self.system, self.inner = _open(path, "w")
+        self.temporary = f"{self.inner}.{uuid.uuid4().hex}"
+        self.stream = self.system.open_output_stream(self.temporary)
+
+    def add(self, data: np.ndarray) -> None:
+        if len(data):
+            self.stream.write(memoryview(np.ascontiguousarray(data)).cast("B"))
+
+    def close(self) -> None:
+        self.stream.close()
+        self.system.move(self.temporary, self.inner)
 
 
 def _get(path: str, dtype: str) -> np.ndarray:
@@ -176,9 +184,12 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 1, whole_t
         from pyspark import TaskContext
 
         part = TaskContext.get().partitionId()
-        ids, sizes, docs_, nulls = [], [], [], 0
+        files, tokens, count, nulls = [], 0, 0, 0
         for batch in batches:
             encoder = encoder_for(tokenizer, end_id, whole_texts)
+            if not files:
+                files = [_Part(f"{folder}/part-{part:06d}.{kind}") for kind in ("ids", "off", "doc")]
+                files[1].add(np.zeros(1, "<u8"))
             for first, piece in textkit.pieces(batch.column(1), PIECE):
                 own, at = encoder.encode(piece)
                 names = batch.column(0).slice(first, len(piece))
@@ -188,18 +199,14 @@ def write(docs: DataFrame, folder: str, tokenizer: str, end_id: int = 1, whole_t
                     who = np.repeat(np.arange(len(lens)), times)
                     own = np.concatenate([own[:0], *(own[at[i] : at[i + 1]] for i in who)])
                     lens, names = lens[who], names.take(pa.array(who))
-                nulls += names.null_count
-                ids.append(own)
-                sizes.append(lens)
-                docs_.append(names.fill_null(0).to_numpy(zero_copy_only=False).astype("<i8"))
-        if not docs_:
-            return
-        at = np.concatenate([[0], np.cumsum(np.concatenate(sizes))]).astype("<u8")
-        stem = f"{folder}/part-{part:06d}"
-        _put(f"{stem}.ids", np.concatenate(ids))
-        _put(f"{stem}.off", at)
-        _put(f"{stem}.doc", np.concatenate(docs_))
-        yield pa.RecordBatch.from_pydict({"part": [part], "n_docs": [len(at) - 1], "n_tokens": [int(at[-1])], "n_nulls": [nulls], "width": [ids[0].dtype.itemsize]})
+                files[0].add(own)
+                files[1].add((tokens + np.cumsum(lens)).astype("<u8"))
+                files[2].add(names.fill_null(0).to_numpy(zero_copy_only=False).astype("<i8"))
+                tokens, count, nulls = tokens + int(lens.sum()), count + len(lens), nulls + names.null_count
+        for f in files:
+            f.close()
+        if files:
+            yield pa.RecordBatch.from_pydict({"part": [part], "n_docs": [count], "n_tokens": [tokens], "n_nulls": [nulls], "width": [encoder.dtype.itemsize]})
 
     rows = sorted((r.asDict() for r in dealt.mapInArrow(task, "part long, n_docs long, n_tokens long, n_nulls long, width long").collect()), key=lambda r: r["part"])
     for r, base in zip(rows, accumulate((r["n_tokens"] for r in rows), initial=0), strict=False):
