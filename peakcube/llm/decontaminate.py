@@ -32,7 +32,7 @@ SEED = 5
 THRESHOLD = 0.6
 BLOCK_TOKENS = 4_000_000
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
-PIECE = 4 << 20
+PIECE = 2 << 20
 RESULT = "doc_id long, n_tokens long, item_id long, coverage double, n_tiles long, contaminated boolean"
 
 

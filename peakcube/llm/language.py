@@ -36,7 +36,7 @@ STRENGTH = 20.0
 DECLARED, SUFFIX = 0.9, 0.8
 #: Country suffixes and their languages; fixed values.
 SUFFIXES = {"de": "de", "at": "de", "fr": "fr", "es": "es", "mx": "es", "ar": "es", "uk": "en", "us": "en", "au": "en", "ie": "en", "it": "it", "nl": "nl", "pt": "pt", "br": "pt", "pl": "pl"}
-PIECE = 2 << 20
+PIECE = 1 << 20
 
 
 def _classes() -> np.ndarray:

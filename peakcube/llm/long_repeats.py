@@ -29,7 +29,7 @@ from .suffix_array import repeated
 
 WINDOW, GRAM = 400, 48
 CROWD = 2000
-PIECE = 2 << 20
+PIECE = 1 << 20
 #: Bytes of segments in one suffix array; an anchor's segments stay together.
 SHARD = 2 << 20
 DIGEST = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string"

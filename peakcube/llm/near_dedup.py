@@ -42,7 +42,7 @@ BANDS, ROWS = 28, 5
 COORDINATES = BANDS * ROWS
 #: Candidates whose sketches agree on fewer coordinates are over 6 deviations below the threshold.
 AGREE = int(COORDINATES * (0.85 - 6 * (0.85 * 0.15 / COORDINATES) ** 0.5))
-PIECE = 4 << 20
+PIECE = 1 << 20
 #: Shingles of one block of a bucket's query set, and of what it is compared with.
 ASKED, HELD = 300_000, 600_000
 LOW = np.uint64((1 << 48) - 1)

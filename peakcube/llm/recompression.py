@@ -32,7 +32,7 @@ from . import repeats, store, textkit
 
 WINDOW, PHRASE = 50, 8
 ROUNDS = ("run", "pair")
-PIECE = 4 << 20
+PIECE = 2 << 20
 DIGEST = "doc_id long, n_words long, n_removed long, kept_sha256 string"
 
 

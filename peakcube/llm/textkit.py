@@ -7,7 +7,6 @@ hashes of content, so equal content has equal names in every task with no exchan
 from __future__ import annotations
 
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -30,16 +29,16 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-@lru_cache(maxsize=8)
-def _powers(base: int, size: int) -> np.ndarray:
-    out = np.full(size, base, dtype=U64)
-    out[:1] = 1
-    return np.multiply.accumulate(out)
+_POWERS: dict[int, np.ndarray] = {}
 
 
 def powers(n: int, base: int = BASE) -> np.ndarray:
-    """base**0 .. base**(n-1) modulo 2**64."""
-    return _powers(base, max(1024, 1 << max(0, n - 1).bit_length()))[:n]
+    """base**0 .. base**(n-1) modulo 2**64; a worker keeps one array for each base."""
+    if base not in _POWERS or len(_POWERS[base]) < n:
+        out = np.full(max(1024, n), base, dtype=U64)
+        out[:1] = 1
+        _POWERS[base] = np.multiply.accumulate(out)
+    return _POWERS[base][:n]
 
 
 INVERSE = pow(BASE, -1, 1 << 64)
