@@ -158,7 +158,8 @@ add("peak_boxes", _peak_boxes, f"WITH {CUBES['supp_month'].cells_sql()} SELECT q
 # The flagship: the largest sale in a part range, a year and a supplier range
 
 def _flagship(s: SparkSession, d: str) -> DataFrame:
-    p = pyramid(s, d, CUBES["sales"])
+    """For one box the number of ranks, not of probes, sets the time: hence a fold factor of 8."""
+    p = pyramid(s, d, CUBES["sales"], 8)
     parts, days, supps = p.shape.sizes
     names = ["part", "day", "branch"]
     text = f"part BETWEEN {parts * 6 // 10} AND {parts * 63 // 100} AND day >= {days // 5} AND day <= {days * 35 // 100} AND (branch >= {supps * 45 // 100}) AND (branch <= {supps * 89 // 100})"
