@@ -15,6 +15,8 @@ from pyspark.sql import functions as F
 from peakcube.llm import decontaminate, language, mixing, near_dedup, store, token_files
 from peakcube.llm.queries import tokenizer_path
 
+#: Similarity in per cent from which the near-duplicate stage links documents; op2's own is 85.
+NEAR = 80
 KEY, TIMES = "pipeline_row_key", "pipeline_copies"
 
 
@@ -40,7 +42,7 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group: the one with the smallest doc_id. Documents without words stay."""
-    found = near_dedup.near_duplicates(docs.select("doc_id", "text"))
+    found = near_dedup.near_duplicates(docs.select("doc_id", "text"), NEAR)
     own = F.when(F.col("group").isNull(), F.col("row_key"))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "row_key")).alias("first")
     kept = found.groupBy("group", own.alias("own")).agg(first).select(F.col("first.row_key").alias(KEY)).distinct()

@@ -2,14 +2,15 @@
 
 A document's set is its distinct shingles of WORDS lower-cased words (A-Z); with fewer words, the
 whole sequence is the one shingle; without words the set is empty and linked with nothing. Two
-documents are linked if 100 * intersection >= PERCENT * union.
+documents are linked if 100 * intersection >= percent * union; percent is PERCENT unless given.
 
-The sketch follows the fast similarity sketching scheme: in round i < COORDINATES every shingle
-hashes to a coordinate, in round COORDINATES + j all go to coordinate j, and a coordinate keeps
+The sketch follows the fast similarity sketching scheme: in round i < t every shingle
+hashes to one of t coordinates, in round t + j all go to coordinate j, and a coordinate keeps
 the smallest (round, hash). Rounds go on until every coordinate is filled, so none is ever empty,
-and agreement between sketches concentrates about the similarity. BANDS groups of ROWS
-coordinates give candidates: a link at the threshold of 0.85 shares a band but for a chance of
-(1 - 0.85**5)**28, about 7e-8. Candidates are confirmed on the sets of whole texts.
+and agreement between sketches concentrates about the similarity. Groups of ROWS coordinates give
+candidates, as many as keep a link at the threshold from sharing none with a chance of at most
+MISSED: 28 at 0.85, where it is (1 - 0.85**5)**28, about 7e-8, and 41 at 0.80. Candidates are
+confirmed on the sets of whole texts.
 
 Documents with equal sets form one class first, so copies are never paired. In a bucket, classes
 are paired with its most copied class, its first one and their neighbours in order. In buckets
@@ -24,6 +25,7 @@ are ignored.
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -38,14 +40,28 @@ from . import store, textkit
 from .components import components
 
 WORDS, PERCENT = 5, 85
-BANDS, ROWS = 28, 5
-COORDINATES = BANDS * ROWS
-#: Candidates whose sketches agree on fewer coordinates are over 6 deviations below the threshold.
-AGREE = int(COORDINATES * (0.85 - 6 * (0.85 * 0.15 / COORDINATES) ** 0.5))
+#: Coordinates of a band, and the largest chance that a link at the threshold shares no band.
+ROWS, MISSED = 5, 1e-7
 PIECE = 1 << 20
 #: Shingles of one block of a bucket's query set, and of what it is compared with.
 ASKED, HELD = 300_000, 600_000
 LOW = np.uint64((1 << 48) - 1)
+
+
+def bands_of(percent: int) -> int:
+    """The fewest bands of ROWS coordinates that keep the chance of a miss at the threshold to MISSED."""
+    if not 0 < percent <= 100:
+        raise ValueError("percent must be over 0 and at most 100")
+    return 1 if percent == 100 else math.ceil(math.log(MISSED) / math.log1p(-((percent / 100) ** ROWS)))
+
+
+def agree_of(percent: int) -> int:
+    """Candidates whose sketches agree on fewer coordinates are over 6 deviations below the threshold."""
+    t, s = bands_of(percent) * ROWS, percent / 100
+    return int(t * (s - 6 * (s * (1 - s) / t) ** 0.5))
+
+
+COORDINATES = bands_of(PERCENT) * ROWS
 SCANNED = "doc_id long, row_key long, n_shingles long, k1 long, k2 long, sketch binary"
 
 
@@ -63,9 +79,8 @@ def shingle_sets(texts: pa.Array) -> list[np.ndarray]:
     return out
 
 
-def sketches(sets: list[np.ndarray]) -> np.ndarray:
-    """Sketch of each set (rows; all ones for an empty set), its coordinates cut to 16 bits."""
-    t = COORDINATES
+def sketches(sets: list[np.ndarray], t: int = COORDINATES) -> np.ndarray:
+    """Sketch of each set (rows; all ones for an empty set), its t coordinates cut to 16 bits."""
     sizes = np.fromiter(map(len, sets), np.int64, len(sets))
     best = np.full(len(sets) * t, np.iinfo(np.uint64).max, np.uint64)
     items = np.concatenate([*sets, np.zeros(0, np.uint64)])
@@ -83,7 +98,7 @@ def sketches(sets: list[np.ndarray]) -> np.ndarray:
     return (textkit.mix(best) >> np.uint64(48)).astype("<u2").reshape(-1, t)
 
 
-def scan(docs: DataFrame) -> DataFrame:
+def scan(docs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
     """doc_id, row_key, set size, 128-bit set name and sketch of every row."""
     store.prepare(docs.sparkSession)
 
@@ -91,7 +106,7 @@ def scan(docs: DataFrame) -> DataFrame:
         for batch in batches:
             for first, piece in textkit.pieces(batch.column(2), PIECE):
                 sets = shingle_sets(piece)
-                drawn = sketches(sets)
+                drawn = sketches(sets, coordinates)
                 names = [xxhash.xxh3_128_intdigest(s.data) for s in sets]
                 halves = [pa.array(np.array([x >> s & (2**64 - 1) for x in names], np.uint64).view(np.int64)) for s in (64, 0)]
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(piece)), batch.column(1).slice(first, len(piece)), pa.array(map(len, sets), pa.int64(), size=len(sets)), *halves, pa.array([x.tobytes() for x in drawn], pa.binary())], ["doc_id", "row_key", "n_shingles", "k1", "k2", "sketch"])
@@ -99,21 +114,22 @@ def scan(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "row_key", "text").mapInArrow(task, SCANNED)
 
 
-def _likely(pairs: DataFrame) -> DataFrame:
+def _likely(pairs: DataFrame, percent: int) -> DataFrame:
     """Of pairs (a, b, na, nb, sa, sb): those whose sizes and sketches allow a link."""
     store.prepare(pairs.sparkSession)
+    coordinates, least = bands_of(percent) * ROWS, agree_of(percent)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            left, right = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(-1, COORDINATES) for c in (2, 3))
-            keep = pa.array((left == right).sum(axis=1) >= AGREE) if batch.num_rows else pa.array([], pa.bool_())
+            left, right = (np.frombuffer(b"".join(batch.column(c).to_pylist()), "<u2").reshape(-1, coordinates) for c in (2, 3))
+            keep = pa.array((left == right).sum(axis=1) >= least) if batch.num_rows else pa.array([], pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(keep)
 
-    sized = pairs.filter((F.col("na") * PERCENT <= F.col("nb") * 100) & (F.col("nb") * PERCENT <= F.col("na") * 100))
+    sized = pairs.filter((F.col("na") * percent <= F.col("nb") * 100) & (F.col("nb") * percent <= F.col("na") * 100))
     return sized.select("a", "b", "sa", "sb").mapInArrow(task, "a long, b long").distinct()
 
 
-def _confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+def _confirmed(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
     """Of pairs (a, b): the links, by the whole texts of (node, text)."""
     both = pairs.join(texts.select(F.col("node").alias("a"), F.col("text").alias("ta")), "a").join(texts.select(F.col("node").alias("b"), F.col("text").alias("tb")), "b")
 
@@ -127,13 +143,13 @@ def _confirmed(pairs: DataFrame, texts: DataFrame) -> DataFrame:
             for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 x, y = sets[0][a], sets[1][b]
                 shared = len(np.intersect1d(x, y, assume_unique=True))
-                keep.append(100 * shared >= PERCENT * (len(x) + len(y) - shared))
+                keep.append(100 * shared >= percent * (len(x) + len(y) - shared))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return both.select("a", "b", "ta", "tb").mapInArrow(task, "a long, b long")
 
 
-def _across(open_: DataFrame, texts: DataFrame, width: int) -> DataFrame:
+def _across(open_: DataFrame, texts: DataFrame, width: int, percent: int) -> DataFrame:
     """Links (a, b) between different groups in one bucket; open_: bucket, node, root, n."""
     by_root = open_.groupBy("bucket", "root").agg(F.sum("n").alias("n"))
     main = by_root.groupBy("bucket").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.max("n").alias("inside"), F.sum("n").alias("all"))
@@ -160,7 +176,7 @@ def _across(open_: DataFrame, texts: DataFrame, width: int) -> DataFrame:
             flags[own] = 1
             shared = np.add.reduceat(flags[ids[first:]], at[held] - first)
             flags[own] = 0
-            for y in held[(100 * shared >= PERCENT * (size[x] + size[held] - shared)) & (root[held] != root[x])]:
+            for y in held[(100 * shared >= percent * (size[x] + size[held] - shared)) & (root[held] != root[x])]:
                 out[0].append(int(node[x]))
                 out[1].append(int(node[y]))
         return out
@@ -181,19 +197,19 @@ def _across(open_: DataFrame, texts: DataFrame, width: int) -> DataFrame:
     return blocks.select("bucket", "i", "j", "side", "node", "root", "text").mapInArrow(task, "a long, b long").distinct()
 
 
-def near_duplicates(docs: DataFrame) -> DataFrame:
+def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest doc_id reachable by links) and kept, for every row.
 
     Beside them row_key, equal for rows of one doc_id and text, and group, a number for each
     component (null for a row without words), which also tells apart documents without doc_id.
     """
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("row_key", F.xxhash64("doc_id", "text"))
-    scanned = store.written(scan(rows), "sketches")
+    scanned = store.written(scan(rows, bands_of(percent) * ROWS), "sketches")
     classes = scanned.filter("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("least"), F.min("row_key").alias("row_key"), F.first("n_shingles").alias("n"), F.count(F.lit(1)).alias("times"), F.first("sketch").alias("sketch"))
     classes = store.written(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
 
     width = 2 * ROWS
-    bands = F.transform(F.sequence(F.lit(0), F.lit(BANDS - 1)), lambda i: F.xxhash64(i, F.substring(F.col("sketch"), i * width + 1, F.lit(width))))
+    bands = F.transform(F.sequence(F.lit(0), F.lit(bands_of(percent) - 1)), lambda i: F.xxhash64(i, F.substring(F.col("sketch"), i * width + 1, F.lit(width))))
     placed = classes.select("node", "n", "times", F.explode(bands).alias("bucket"))
     most = F.max_by("node", F.struct("times", -F.col("node"))).alias("most")
     shared = placed.groupBy("bucket").agg(F.min("node").alias("first"), F.max("node").alias("last"), most).filter("first < last").drop("last")
@@ -211,13 +227,13 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     beside = Window.partitionBy("bucket", part).orderBy("node")
     near = members.withColumn("prior", F.lag("node").over(beside))
     star = near.select(F.col("node").alias("a"), F.explode(F.array("first", "most", "prior")).alias("b")).filter("b is not null and a <> b").distinct()
-    likely = store.written(_likely(told(star)), "pairs")
+    likely = store.written(_likely(told(star), percent), "pairs")
 
     # The texts of classes that share a bucket, one for each class.
     wanted = members.select("node").distinct().join(classes.select("node", "row_key"), "node")
     texts = rows.select("row_key", "text").join(wanted, "row_key")
     texts = store.written(texts.dropDuplicates(["node"]).select("node", "text"), "texts")
-    links = store.written(_confirmed(likely, texts), "links")
+    links = store.written(_confirmed(likely, texts, percent), "links")
     roots = store.written(components(links), "roots")
 
     # Buckets whose classes are still in several groups.
@@ -225,7 +241,7 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     mixed = grouped.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("bucket")
     mixed = store.written(mixed, "mixed-buckets")
     open_ = store.written(grouped.join(mixed, "bucket"), "mixed")
-    more = store.written(_across(open_, texts, store.width(docs, docs.sparkSession)), "links")
+    more = store.written(_across(open_, texts, store.width(docs, docs.sparkSession), percent), "links")
     if not more.isEmpty():
         roots = store.written(components(links.unionByName(more)), "roots")
 

@@ -4,7 +4,7 @@ import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from peakcube.llm import mixing, queries
+from peakcube.llm import mixing, near_dedup, queries
 from test_operators import corpus, groups
 
 import corpus_pipeline
@@ -41,6 +41,18 @@ def test_near_duplicate_stage(spark, docs, sf):
     assert STAGES["near duplicates"](spark, docs.filter("doc_id is null"), sf).count() == 1
 
 
+def test_near_duplicate_stage_links_from_80_per_cent(spark, sf):
+    """One changed word of n distinct ones takes 5 of n - 4 shingles: 47/57 = 0.82 is linked here, 39/49 = 0.796 is not, and op2 links neither."""
+    rows = []
+    for k, n in enumerate((56, 48)):
+        base = [f"p{k}w{i}" for i in range(n)]
+        rows += [(2 * k, " ".join(base)), (2 * k + 1, " ".join([*base[: n // 2], "other", *base[n // 2 + 1 :]]))]
+    pairs = spark.createDataFrame(rows, "doc_id long, text string")
+    assert sorted(r.doc_id for r in STAGES["near duplicates"](spark, pairs, sf).collect()) == [0, 2, 3]
+    assert near_dedup.near_duplicates(pairs).filter("kept").count() == 4
+    assert near_dedup.bands_of(85) == 28 and all((1 - (p / 100) ** near_dedup.ROWS) ** near_dedup.bands_of(p) <= near_dedup.MISSED for p in (50, 80, 85, 99))
+
+
 def test_leak_stage(spark, docs, sf):
     item = spark.read.parquet(f"{sf}/benchmark.parquet").orderBy("item_id").first().text
     more = spark.createDataFrame([(900, f"before it {item} after it", "en", "s0", 1, 1, "x"), (901, "clean words", "en", "s0", 1, 1, "x")], docs.schema)
