@@ -10,7 +10,13 @@ A declared markup language and a country suffix are each right with a given reli
 names none of the languages says nothing. Host priors are smoothed from host to registered domain
 to all rows, with counts of text-only decisions from grouped aggregations over all rows.
 
-A row is rejected (accepted = false) only if it has no letters or no language has a posterior of
+One more hypothesis, none of these, takes part in the normalisation, with prior NONE: its trigrams
+are drawn half from the letters' frequencies pooled over the languages (three letters apart from
+each other) and half evenly over the table. Text of a language that was not fitted and random
+letters are nearer to it than to any fitted language, whose own words are far above it. A declared
+or country language speaks against it as against the other languages. It has no part in host priors.
+
+A row is rejected (accepted = false) if it has no letters or no language has a posterior of
 FLOOR. Nulls: a null text has no letters; null url, html, host or language give no evidence.
 Repeated rows each give a row. An empty table gives no rows.
 """
@@ -31,6 +37,7 @@ from . import store, textkit
 SAMPLE = 4000
 CREDIT = 60
 FLOOR = 0.5
+NONE = 0.01
 BITS = 16
 STRENGTH = 20.0
 DECLARED, SUFFIX = 0.9, 0.8
@@ -71,15 +78,31 @@ def _sums(values: np.ndarray, at: np.ndarray) -> np.ndarray:
     return total[ends[1:]] - total[ends[:-1]]
 
 
+def background(letters: np.ndarray) -> np.ndarray:
+    """Chances of the table's rows when no language is known, from the frequencies of the 256 bytes."""
+    classes = np.unique(LETTER)
+    share = letters[classes] / max(1.0, letters.sum()) * 0.999 + 0.001 / len(classes)
+    x = classes.astype(np.uint32)
+    raw = (x[:, None, None] << np.uint32(16) | x[None, :, None] << np.uint32(8) | x).ravel()
+    chance = (share[:, None, None] * share[None, :, None] * share).ravel()
+    chance[raw == 0x202020] = 0
+    pooled = np.bincount((raw * np.uint32(2654435761) >> np.uint32(32 - BITS)).astype(np.int64), chance, 1 << BITS)
+    return (pooled / pooled.sum() + 1 / (1 << BITS)) / 2
+
+
 def fit(rows: list[tuple[str, str]]) -> tuple[list[str], np.ndarray]:
-    """Languages and their table of log-likelihoods by trigram, relative to all languages' mean."""
+    """Languages and a table of log-likelihoods by trigram, relative to all languages' mean: a row for each and a last one for none of them."""
     languages = sorted({lang for lang, _ in rows})
-    counts = np.full((len(languages), 1 << BITS), 0.05)
+    counts, letters = np.full((len(languages), 1 << BITS), 0.05), np.zeros(256)
     for i, lang in enumerate(languages):
-        code, _, _ = trigrams(pa.array([t for x, t in rows if x == lang], pa.string()))
+        texts = pa.array([t for x, t in rows if x == lang], pa.string())
+        code, _, _ = trigrams(texts)
         counts[i] += np.bincount(code, minlength=1 << BITS)
-    logs = np.log(counts / counts.sum(axis=1, keepdims=True))
-    logs -= logs.mean(axis=0)
+        own = np.bincount(LETTER[textkit.spans(texts)[0]], minlength=256)
+        letters += own / max(1, own.sum())
+    counts[:, 0] = 0.05  # blanks carry no evidence, so they take no share from a language
+    logs = np.log(np.vstack([counts / counts.sum(axis=1, keepdims=True), background(letters)]))
+    logs -= logs[:-1].mean(axis=0)
     logs[:, 0] = 0
     return languages, logs.astype(np.float32)
 
@@ -98,7 +121,7 @@ HOST = r"^[^:]*://([^/?#:]*)"
 
 
 def _scored(rows: DataFrame, languages: list[str], table: np.ndarray, markup: bool) -> DataFrame:
-    """rows (id, host, declared, suffix, text) with letters and each language's text evidence."""
+    """rows (id, host, declared, suffix, text) with letters and the text evidence of each language, and last of none of them."""
     store.prepare(rows.sparkSession)
     sent = rows.sparkSession.sparkContext.broadcast(table)  # 2**BITS numbers a language
 
@@ -128,7 +151,7 @@ def identify(rows: DataFrame, languages: list[str], table: np.ndarray, markup: b
     scored = store.written(_scored(rows, languages, table, markup), "evidence")
     domain = F.coalesce(F.regexp_extract("host", r"([^.]+\.[^.]+)$", 1), F.lit(""))
     own = scored.withColumn("host", F.coalesce("host", F.lit(""))).withColumn("domain", F.when(domain == "", F.col("host")).otherwise(domain))
-    best = F.array_position("evidence", F.array_max("evidence")) - 1
+    best = F.array_position("evidence", F.array_max("evidence")) - 1  # k: none of the languages, which is no vote
     votes = own.filter("letters > 0").select("host", "domain", best.alias("best"))
     tally = [F.sum((F.col("best") == i).cast("double")).alias(f"c{i}") for i in range(k)]
     by_host = store.written(votes.groupBy("host", "domain").agg(*tally), "hosts")
@@ -146,14 +169,14 @@ def identify(rows: DataFrame, languages: list[str], table: np.ndarray, markup: b
 
     def said(column: str, reliability: float) -> Column:
         right, wrong = np.log(reliability), np.log((1 - reliability) / max(1, k - 1))
-        return F.when(F.col(column).isin(languages), F.array(*(F.when(F.col(column) == x, float(right)).otherwise(float(wrong)) for x in languages))).otherwise(_numbers([0.0] * k))
+        return F.when(F.col(column).isin(languages), F.array(*(F.when(F.col(column) == x, float(right)).otherwise(float(wrong)) for x in languages), F.lit(float(wrong)))).otherwise(_numbers([0.0] * (k + 1)))
 
     fused = own.join(priors, "host", "left").withColumn("prior", F.coalesce("prior", base))
     add = lambda a, b: F.zip_with(a, b, lambda x, y: x + y)
-    logs = add(add(F.col("evidence"), F.transform("prior", lambda p: F.log(p))), add(said("declared", DECLARED), said("suffix", SUFFIX)))
-    fused = fused.withColumn("logs", logs).withColumn("top", F.array_max("logs"))
-    mass = F.aggregate(F.transform("logs", lambda x: F.exp(x - F.col("top"))), F.lit(0.0), lambda a, x: a + x)
-    fused = fused.withColumn("posterior", F.round(1 / mass, 6))
+    logs = add(add(F.col("evidence"), F.concat(F.transform("prior", lambda p: F.log(p * (1 - NONE))), _numbers([np.log(NONE)]))), add(said("declared", DECLARED), said("suffix", SUFFIX)))
+    fused = fused.withColumn("logs", logs).withColumn("top", F.array_max(F.slice("logs", 1, k))).withColumn("high", F.array_max("logs"))
+    mass = F.aggregate(F.transform("logs", lambda x: F.exp(x - F.col("high"))), F.lit(0.0), lambda a, x: a + x)
+    fused = fused.withColumn("posterior", F.round(F.exp(F.col("top") - F.col("high")) / mass, 6))
     named = F.element_at(F.array(*(F.lit(x) for x in languages)), F.array_position("logs", F.col("top")).cast("int"))
     sure = (F.col("letters") > 0) & (F.col("posterior") >= FLOOR)
     return fused.select("id", F.when(F.col("letters") > 0, named).alias("language"), F.when(F.col("letters") > 0, F.col("posterior")).alias("posterior"), F.coalesce(sure, F.lit(False)).alias("accepted"))

@@ -349,6 +349,19 @@ def test_language(spark, sf):
     assert held.filter("not accepted").count() == 0
 
 
+def test_language_rejects_what_was_not_fitted(spark, sf):
+    """Languages without labels and random letters are rejected, labelled texts with some words stay."""
+    rng = random.Random(8)
+    foreign = ["Съешь же ещё этих мягких французских булок да выпей чаю", "日本語の文章はここにありますから読んでください", "Wszyscy ludzie rodzą się wolni i równi pod względem swej godności i swych praw", "Kaikki ihmiset syntyvät vapaina ja tasavertaisina arvoltaan ja oikeuksiltaan"]
+    noise = ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz   ", k=rng.randint(60, 400))) for _ in range(100)]
+    docs = spark.read.parquet(f"{sf}/documents.parquet").filter("lang is not null")
+    fitted = language.fit([(r.lang, r.text) for r in docs.filter("doc_id % 2 = 0").collect()])
+    odd = spark.createDataFrame([(i, "odd", None, None, t) for i, t in enumerate(foreign + noise)], "id long, host string, declared string, suffix string, text string")
+    assert language.identify(odd, *fitted).filter("accepted").count() == 0
+    clean = language.identify(language.document_rows(docs.filter("doc_id % 2 = 1")).unionByName(odd), *fitted)
+    assert clean.filter("not accepted").count() == len(foreign + noise)
+
+
 def test_language_evidence(spark):
     fitted = language.fit([("aa", "bub bab bob " * 50), ("bb", "tit tat tot " * 50)])
     rows = [(1, "h", None, None, "bab bob"), (2, "h", "bb", "bb", "x"), (3, None, None, None, None), (4, "h", None, None, "12 !?"), (5, "k", "zz", None, "tot tit"), (1, "h", None, None, "bab bob")]
