@@ -3,7 +3,11 @@
 Documents are aggregated by the set of sources that they belong to (their pattern). Each pattern
 offers its tokens once, twice and so on at rising cost a copy; each source takes up to its target
 quota from the patterns that contain it. The cheapest flow says how many tokens every pattern
-gives; whole copies go to all its documents and the rest to documents in seeded order.
+gives; whole copies go to all its documents and the rest to documents in seeded order: a pass takes
+the longest run of documents that fit the gap, in that order and without those longer than the gap,
+and passes go on until no untaken document fits what is left. The document that ends a pass is
+longer than the gap it leaves, so every pass shrinks the choice; in an order that knows nothing of
+sizes the number of passes grows like the logarithm of the documents.
 
 Nulls: a null text has size 0, a null doc_id is kept, a null source is a source, last in order.
 An empty table gives no rows. Patterns are the only thing that reaches the driver; more than
@@ -25,7 +29,8 @@ WORD = r"[^\x20\x09-\x0D]+"
 MOST_PATTERNS = 100_000
 #: Seeded order is cut into this many equal ranges of its hash to find where a quota ends.
 RANGES = 1 << 16
-FILLS = 3
+#: A pass over a pattern: its gap, the range that its run ends in (null: all fitted), and its last document in that range.
+PASS = "array<struct<gap:long,last:int,order:long,row:long>>"
 
 
 def size_of(text: Column) -> Column:
@@ -110,6 +115,38 @@ def route(patterns: dict[str, tuple[list, int]], targets: dict, copies: int = 3)
     return out
 
 
+def _taken() -> Column:
+    """Whether one of the passes took the row."""
+
+    def by(p: Column) -> Column:
+        within = (F.col("piece") == p["last"]) & ((F.col("order") < p["order"]) | ((F.col("order") == p["order"]) & (F.col("row") <= p["row"])))
+        return (F.col("size") <= p["gap"]) & (p["last"].isNull() | (F.col("piece") < p["last"]) | F.coalesce(within, F.lit(False)))
+
+    return F.coalesce((F.col("size") > 0) & F.exists("passes", by), F.lit(False))
+
+
+def _passes(rows: DataFrame, rest: dict[str, int]) -> DataFrame:
+    """pattern and its passes; rest: tokens of each pattern to take. A pass sends one row a pattern to the driver."""
+    spark, gap, passes = rows.sparkSession, dict(rest), {p: [] for p in rest}
+    told = lambda names: F.broadcast(spark.createDataFrame([(p, gap[p], passes[p]) for p in names], f"pattern string, gap long, passes {PASS}"))
+    by_range = Window.partitionBy("pattern").orderBy("piece")
+    at_end = Window.partitionBy("pattern").orderBy("order", "row").rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    going = [p for p in rest if gap[p] > 0]
+    while going:
+        fits = rows.join(told(going), "pattern").filter((F.col("size") > 0) & (F.col("size") <= F.col("gap")) & ~_taken())
+        ranges = fits.groupBy("pattern", "piece").agg(F.sum("size").alias("held"), F.first("gap").alias("most"))
+        upto = ranges.withColumn("upto", F.sum("held").over(by_range))
+        ends = upto.groupBy("pattern").agg(F.min(F.when(F.col("upto") > F.col("most"), F.col("piece"))).alias("last"), F.coalesce(F.max(F.when(F.col("upto") <= F.col("most"), F.col("upto"))), F.lit(0)).alias("before"))
+        inside = fits.join(F.broadcast(ends), "pattern").filter(F.col("piece") == F.col("last")).withColumn("upto", F.col("before") + F.sum("size").over(at_end)).filter(F.col("upto") <= F.col("gap"))
+        cut = inside.groupBy("pattern").agg(F.max("upto").alias("upto"), F.max(F.struct("order", "row")).alias("cut"))
+        found = ends.join(cut, "pattern", "left").select("pattern", "last", F.coalesce("upto", "before").alias("took"), "cut.order", "cut.row").collect()
+        for r in found:
+            passes[r["pattern"]].append((gap[r["pattern"]], r["last"], r["order"], r["row"]))
+            gap[r["pattern"]] -= r["took"]
+        going = [r["pattern"] for r in found if r["last"] is not None and gap[r["pattern"]] > 0]
+    return told(rest).drop("gap")
+
+
 def mix(docs: DataFrame, members: Column | None = None, weights: tuple[float, ...] = (5, 2, 1), share: float = 1.0, most: int = 3, seed: int = 42) -> DataFrame:
     """Every document with size, source_size, target (both of its first source) and taken tokens.
 
@@ -118,7 +155,7 @@ def mix(docs: DataFrame, members: Column | None = None, weights: tuple[float, ..
     spark = docs.sparkSession
     own = F.array_sort(F.array_distinct(members)) if members is not None else F.array("source")
     key = F.xxhash64(F.lit(seed), F.col("doc_id"), F.xxhash64("text"))
-    rows = store.written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), own.alias("members"), size_of(F.col("text")).alias("size"), key.alias("order")).withColumn("pattern", F.coalesce(F.to_json("members"), F.lit("[]"))), "sizes")
+    rows = store.written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), own.alias("members"), size_of(F.col("text")).alias("size"), key.alias("order")).withColumn("pattern", F.coalesce(F.to_json("members"), F.lit("[]"))).withColumns({"piece": F.shiftrightunsigned(F.col("order"), 65 - RANGES.bit_length()).cast("int"), "row": F.monotonically_increasing_id()}), "sizes")
     summed = rows.groupBy("pattern").agg(F.first("members").alias("members"), F.sum("size").alias("size")).limit(MOST_PATTERNS + 1).collect()
     if len(summed) > MOST_PATTERNS:
         raise ValueError(f"more than {MOST_PATTERNS} membership patterns")
@@ -131,21 +168,7 @@ def mix(docs: DataFrame, members: Column | None = None, weights: tuple[float, ..
     given = {p: sum(x.values()) for p, x in route(patterns, targets, most).items()}
     plan = [(p, sizes[m[0]] if m else 0, float(targets[m[0]]) if m else 0.0, given[p] // n if n else 0, given[p] % n if n else 0) for p, (m, n) in patterns.items()]
     told = F.broadcast(spark.createDataFrame(plan, "pattern string, source_size long, target double, whole long, rest long"))  # at most MOST_PATTERNS rows
-
-    piece = F.shiftrightunsigned(F.col("order"), 65 - RANGES.bit_length()).cast("int")
-    by_range = Window.partitionBy("pattern").orderBy("piece")
-    ranges = rows.groupBy("pattern", piece.alias("piece")).agg(F.sum("size").alias("held")).join(told, "pattern")
-    ends = ranges.withColumn("upto", F.sum("held").over(by_range)).filter((F.col("upto") > F.col("rest")) & (F.col("upto") - F.col("held") <= F.col("rest"))).select("pattern", F.col("piece").alias("last"), (F.col("upto") - F.col("held")).alias("before"))
-    placed = rows.join(told, "pattern").join(F.broadcast(ends), "pattern", "left").withColumn("piece", piece)  # ends: a row a pattern
-    at_end = Window.partitionBy("pattern").orderBy("order", "doc_id", "size").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    inside = placed.filter(F.col("piece") == F.col("last")).withColumn("extra", (F.col("before") + F.sum("size").over(at_end) <= F.col("rest")).cast("long"))
-    outside = placed.filter(F.col("last").isNull() | (F.col("piece") != F.col("last"))).withColumn("extra", F.coalesce((F.col("piece") < F.col("last")).cast("long"), F.lit(0)))
-    chosen = outside.unionByName(inside)
-    for _ in range(FILLS):  # the largest document that still fits, so that one long text does not miss the target
-        chosen = store.written(chosen, "chosen")
-        gap = F.broadcast(chosen.groupBy("pattern").agg((F.first("rest") - F.sum(F.col("size") * F.col("extra"))).alias("gap")))  # a row a pattern
-        fits = chosen.filter("extra = 0 and size > 0").join(gap, "pattern").filter("size <= gap")
-        fill = fits.groupBy("pattern").agg(F.max_by(F.struct("order", "doc_id"), F.struct("size", "order")).alias("fill"))
-        chosen = chosen.join(F.broadcast(fill), "pattern", "left").withColumn("extra", F.when((F.col("extra") == 0) & F.col("fill").eqNullSafe(F.struct("order", "doc_id")), 1).otherwise(F.col("extra"))).drop("fill")
+    chosen = rows.join(told, "pattern").join(_passes(rows, {p: x[4] for p, x in zip(patterns, plan, strict=True)}), "pattern")
+    chosen = chosen.withColumn("extra", _taken().cast("long"))
     copies = F.least(F.col("whole") + F.col("extra"), F.lit(most))
     return chosen.select("doc_id", "size", "source_size", "target", (F.col("size") * copies).alias("taken"), copies.alias("copies"))

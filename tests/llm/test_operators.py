@@ -193,6 +193,20 @@ def test_mixing(spark, rows, docs):
     assert sum(r.taken for r in mixing.mix(docs, members).collect()) > 0
 
 
+@pytest.mark.parametrize("seed", [1, 2])
+def test_mixing_goes_on_past_long_documents(spark, seed):
+    """s: half of 7,600 words is wanted and one text of 4,600 never fits, so all short ones go in. t: no untaken document fits the gap."""
+    rows = [(0, "w " * 4600, "s")] + [(i, "w " * 50, "s") for i in range(1, 61)]
+    rng = random.Random(seed)
+    rows += [(100 + i, "w " * rng.choice([1, 3, 40, 900]), "t") for i in range(60)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = mixing.mix(df.filter("source = 's'"), share=0.5, seed=seed).collect()
+    assert sum(r.taken for r in got) == 3000 and {r.taken for r in got if r.doc_id} == {50}
+    got = mixing.mix(df.filter("source = 't'"), share=0.5, seed=seed).collect()
+    gap = int(got[0].target) - sum(r.taken for r in got)
+    assert 0 <= gap and all(r.size > gap for r in got if not r.taken)
+
+
 # 4 and 7
 
 def without_windows(items, window, dup):
