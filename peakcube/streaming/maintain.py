@@ -10,7 +10,7 @@ from pyspark.sql.streaming import StreamingQuery
 
 from peakcube.functions.shape import encode
 from peakcube.operators.cells import AGGREGATES, CubeSpec
-from peakcube.operators.maintain import apply_changes
+from peakcube.operators.maintain import apply_changes, grow
 from peakcube.operators.pyramid import Pyramid
 
 
@@ -44,17 +44,22 @@ class Maintained:
 
     def apply(self, batch: DataFrame, epoch: int) -> None:
         """One micro-batch: its cells' new values, then one upward sweep. Values only rise, so a
-        late event is a raise of an old cell, and a batch that runs twice changes nothing more."""
+        late event is a raise of an old cell, and a batch that runs twice changes nothing more.
+        Coordinates past the sizes (new days, new users) grow the pyramid first; as in build_cells,
+        events without a measure or with a coordinate missing or below 0 have no cell."""
         if self.spec.agg != "max":
             raise ValueError("a stream keeps maxima; other aggregates need their inputs")
         spark, xs = batch.sparkSession, self.pyramid.shape.xs
         new = encode(batch, list(self.spec.dims)).select(*xs, F.expr(self.spec.measure).alias("v")).groupBy(*xs).agg(AGGREGATES["max"]("v").alias("v"))
         new = new.filter(F.col("v").isNotNull())
-        for x, s in zip(xs, self.pyramid.shape.sizes, strict=True):
-            new = new.filter((F.col(x) >= 0) & (F.col(x) < s))
-        old = self.pyramid.ranks[0].select(*xs, "val")
+        for x in xs:
+            new = new.filter(F.col(x) >= 0)
+        most = new.agg(*(F.max(x) for x in xs)).first()
+        sizes = tuple(s if m is None else max(s, m + 1) for s, m in zip(self.pyramid.shape.sizes, most, strict=True))
+        base = self.pyramid if sizes == self.pyramid.shape.sizes else grow(self.pyramid, sizes)
+        old = base.ranks[0].select(*xs, "val")
         mods = new.join(old, xs, "left").filter(F.col("val").isNull() | (F.col("v") > F.col("val"))).select(*xs, F.col("v").alias("new_val"))
-        after, _ = apply_changes(self.pyramid, mods)
+        after, _ = apply_changes(base, mods)
         ranks = []
         for k, r in enumerate(after.ranks):
             path = f"{self.folder}/v{epoch:06d}/rank={k}"

@@ -284,6 +284,29 @@ def test_stream_maintains(spark, sf, tmp_path):
     assert isinstance(kept.pyramid, Pyramid) and timed(events, "1 day") is not None
 
 
+def test_stream_grows(spark, sf, tmp_path):
+    """The first file has the shape's users and days; the later ones hold new days, then new users."""
+    from peakcube.operators.cells import build_cells
+    from peakcube.streaming.maintain import Maintained, maintain_stream
+
+    cube = catalog.CUBES["user_day"]
+    events = cube.load(spark, sf)
+    half = events.agg(F.max("user_id")).first()[0] // 2
+    early, low = F.col("ts") < "2024-01-08", F.col("user_id") <= half
+    cells = build_cells(events.filter(early & low), cube.spec)
+    kept = Maintained(build_pyramid(cells, infer_shape(cells)), cube.spec, str(tmp_path / "versions"))
+    first = kept.pyramid.shape.sizes
+    for part in (early & low, ~early & low, ~low):
+        events.filter(part).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
+        maintain_stream(stream, kept, str(tmp_path / "check")).awaitTermination()
+    whole = cube.cells(spark, sf)
+    want = build_pyramid(whole, infer_shape(whole))
+    assert kept.pyramid.shape == want.shape and all(a < b for a, b in zip(first, want.shape.sizes))
+    for a, b in zip(kept.pyramid.ranks, want.ranks, strict=True):
+        assert sorted(a.collect()) == sorted(b.collect())
+
+
 def test_windows_over_a_stream(spark, sf, tmp_path):
     """A watermark closes windows; an event later than that is dropped, one within it counts."""
     from peakcube.streaming.maintain import deduplicated, window_max
