@@ -24,6 +24,8 @@ _QUERIES: dict[str, Query] = {}
 _ORACLES: dict[str, str] = {}
 #: Boxes in a registered search, and the seed of their generator.
 COUNT = 200
+#: Boxes of a point in the experiments over the whole table.
+WHOLE = 100_000
 
 
 def add(name: str, run: Query, sql: str | None = None) -> None:
@@ -500,6 +502,47 @@ def _stats(s, d):
 add("queue_stats", _stats)
 
 
+# The experiments over all order keys: sides and dimensions grow with the table. SQL would compare every box with every cell, so
+# the queries above keep it as the check at fixed small sides, and tests compare these with brute force.
+
+def _keys(s, d) -> int:
+    return load_table(s, d, "orders").select("o_orderkey").distinct().count()
+
+
+def _whole_folds(s, d, k: int, least: int, folds: list[int]) -> DataFrame:
+    return sweeps.fold_sweep(s, d, k, sweeps.whole_sides(_keys(s, d), k, least), folds, WHOLE)
+
+
+def _whole_dims(s, d) -> DataFrame:
+    return sweeps.dim_sweep(s, d, 4, sweeps.whole_dims(_keys(s, d), 4), 2, WHOLE)
+
+
+def _whole_pyramid(s, d, m: int = 2):
+    return pyramid(s, d, orders_cube(2, sweeps.whole_side(_keys(s, d), 2)), m)
+
+
+def _whole(run: Callable) -> Query:
+    def query(s, d):
+        p = _whole_pyramid(s, d)
+        return run(p, boxes_of(s, p, WHOLE))
+
+    return query
+
+
+add("fold_sweep_2d_whole", lambda s, d: _whole_folds(s, d, 2, 16, [2, 3, 4, 8]))
+add("fold_sweep_3d_whole", lambda s, d: _whole_folds(s, d, 3, 8, [2, 3, 4]))
+add("dim_sweep_whole", _whole_dims)
+add("convergence_whole", lambda s, d: cost.convergence_report(_whole_folds(s, d, 2, 16, [2, 4])).select("n", "m", "growth"))
+add("best_fold_whole", lambda s, d: cost.best_fold_report(_whole_folds(s, d, 2, 16, [2, 4, 8])))
+add("dimension_growth_whole", lambda s, d: cost.dimension_report(_whole_dims(s, d)).select("d", "log_growth"))
+add("storage_whole", lambda s, d: sweeps._union([cost.storage_report(_whole_pyramid(s, d, m)) for m in (2, 3, 4, 8)]))
+add("ablation_whole", _whole(lambda p, q: sweeps.ablation(p, q).select("method", "qid", "val")))
+add("ablation_probes_whole", _whole(lambda p, q: sweeps.ablation(p, q).groupBy("method").agg(F.sum("probes").alias("probes"), F.max("probes").alias("most"))))
+add("level_ratio_whole", _whole(lambda p, q: sweeps.level_ratio(p, q)))
+add("queue_stats_whole", _whole(lambda p, q: bestfirst.range_max_bestfirst(q, p).select("qid", "val", "probes", "pops", "pushes", "max_queue")))
+add("real_terms_whole", lambda s, d: sweeps.real_cubes(s, d, [f"terms{k}" for k in range(1, 7)], WHOLE).select("cube", "qid", "val"))
+
+
 def _verify(s, d):
     p = pyramid(s, d, CUBES["supp_month"])
     q = boxes_of(s, p)

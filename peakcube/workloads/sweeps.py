@@ -30,10 +30,38 @@ def _union(parts: list[DataFrame]) -> DataFrame:
     return reduce(lambda a, b: a.unionByName(b), parts)
 
 
+def whole_side(keys: int, d: int) -> int:
+    """The largest side whose d-dimensional cube the keys fill."""
+    side = round(max(keys, 1) ** (1 / d))
+    while side**d > max(keys, 1):
+        side -= 1
+    while (side + 1) ** d <= keys:
+        side += 1
+    return side
+
+
+def whole_sides(keys: int, d: int, least: int) -> list[int]:
+    """Sides doubling from least, and last the largest one that the keys fill."""
+    last, sides = whole_side(keys, d), []
+    while least < last:
+        sides.append(least)
+        least *= 2
+    return [*sides, last]
+
+
+def whole_dims(keys: int, side: int) -> list[int]:
+    """Dimensions from 1 to the largest number whose cube of this side the keys fill."""
+    dims = [1]
+    while side ** (dims[-1] + 1) <= keys:
+        dims.append(dims[-1] + 1)
+    return dims
+
+
 def sweep_point(spark: SparkSession, sf_dir: str, d: int, n: int, m: int, count: int) -> DataFrame:
     """d, n, m and the distribution of best-first probes over random boxes of one dense cube."""
     p = pyramid(spark, sf_dir, orders_cube(d, n), m)
-    found = bestfirst.range_max_bestfirst(B.random_boxes(spark, count, p.shape), p)
+    q = B.random_boxes(spark, count, p.shape)
+    found = bestfirst.range_max_hybrid(q, p)  # best-first as far as the ranks can be packed
     return cost.probe_report(found, d=d, n=n, m=m)
 
 

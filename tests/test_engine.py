@@ -284,6 +284,25 @@ def test_stream_maintains(spark, sf, tmp_path):
     assert isinstance(kept.pyramid, Pyramid) and timed(events, "1 day") is not None
 
 
+def test_whole_table_sweeps(spark, sf, monkeypatch):
+    """Sides and dimensions follow the keys, and answers at the largest side are brute force's."""
+    from peakcube.workloads import registry
+
+    assert sweeps.whole_sides(150_000, 2, 16) == [16, 32, 64, 128, 256, 387] and sweeps.whole_sides(150_000, 3, 8) == [8, 16, 32, 53]
+    assert sweeps.whole_dims(150_000, 4) == list(range(1, 9)) and sweeps.whole_side(64, 3) == 4 and sweeps.whole_sides(4, 2, 16) == [2]
+    assert registry.WHOLE == 100_000
+    monkeypatch.setattr(registry, "WHOLE", 60)
+    n = spark.read.parquet(f"{sf}/orders.parquet").count()
+    side = sweeps.whole_side(n, 2)
+    assert side**2 <= n < (side + 1) ** 2
+    got = registry.queries()["queue_stats_whole"](spark, sf)
+    p = catalog.pyramid(spark, sf, catalog.orders_cube(2, side))
+    assert p.shape.sizes == (side, side)
+    want = baselines.naive_range_max(registry.boxes_of(spark, p, 60), p.ranks[0], p.shape)
+    assert sorted(map(tuple, got.select("qid", "val").collect())) == sorted(map(tuple, want.select("qid", "val").collect()))
+    assert [r.n for r in registry.queries()["fold_sweep_3d_whole"](spark, sf).select("n").distinct().orderBy("n").collect()] == sweeps.whole_sides(n, 3, 8)
+
+
 def test_stream_grows(spark, sf, tmp_path):
     """The first file has the shape's users and days; the later ones hold new days, then new users."""
     from peakcube.operators.cells import build_cells
