@@ -3,7 +3,10 @@
 Every window of a text is assigned to one anchor inside it, chosen by the window's content alone,
 so equal windows have equal anchors at equal offsets. Consecutive windows with one anchor form a
 segment. Equal windows thus meet under their anchor's name: most of them in segments that are
-equal as a whole, the rest (at the ends of repeats) in different segments of one anchor.
+equal as a whole, the rest (at the ends of repeats) in different segments of one anchor. A
+segment's name is a 128-bit cryptographic digest of its bytes; anchors' names only route.
+
+Rows are told apart by ord (the doc_id) and row_key (a hash of the text) together.
 """
 
 from __future__ import annotations
@@ -12,82 +15,83 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import store, textkit
 
-#: Low bits of a rank that hold the position, so that ties go to the leftmost.
-PLACE = 28
-SEGMENTS = "row_key long, ord long, anchor long, seg long, p long, n long"
+#: Low bits of a rank that hold the position, so that ties go to the leftmost: Spark's strings are shorter.
+PLACE = 32
+ROW = ["ord", "row_key"]
+SEGMENT = ["anchor", "seg", "seg2"]
+SEGMENTS = "ord long, row_key long, anchor long, seg long, seg2 long, p long, n long, off long"
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    """doc_id, text, row_key (equal for repeated rows alone) and ord (doc_id, null first)."""
+    """doc_id, text, ord (doc_id, null first) and row_key: equal for repeated rows alone."""
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    return rows.select("doc_id", F.xxhash64("doc_id", "text").alias("row_key"), F.coalesce("doc_id", F.lit(-(2**63))).alias("ord"), "text")
-
+    return rows.select("doc_id", F.coalesce("doc_id", F.lit(-(2**63))).alias("ord"), F.xxhash64("text").alias("row_key"), "text")
 
-def ranks(names: np.ndarray) -> np.ndarray:
-    """Order of candidate anchors: by a hash of the name, then by position."""
-    high = textkit.mix(names ^ np.uint64(textkit.MIX_A)) >> np.uint64(PLACE) << np.uint64(PLACE)
-    return high | np.arange(len(names), dtype=np.uint64)
 
+def ranks(high: np.ndarray) -> np.ndarray:
+    """Order of candidate anchors: by high (32 bits), then by position."""
+    return high.astype(np.uint64) << np.uint64(PLACE) | np.arange(len(high), dtype=np.uint64)
 
-def segments(rank: np.ndarray, names: np.ndarray, rolling: textkit.Rolling, bounds: np.ndarray, window: int, first: int, last: int) -> tuple[np.ndarray, ...]:
-    """(text, anchor, segment hash, first window, windows) of all segments of a piece.
 
-    rank, names: of each position as an anchor. The anchor of a window at p is the position of
-    least rank in [p + first, p + last]. Window positions are relative to their text.
-    """
-    least = textkit.sliding_min(rank, last - first + 1)
+def window_starts(bounds: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray]:
+    """(text, position) of all windows of a piece."""
     count = np.maximum(np.diff(bounds) - window + 1, 0)
-    text = np.repeat(np.arange(len(count)), count)
-    start = np.repeat(bounds[:-1] - (np.cumsum(count) - count), count) + np.arange(count.sum())
-    if not len(start):
-        none = np.zeros(0, np.int64)
-        return none, none, none, none, none
-    anchor = (least[start + first] & np.uint64((1 << PLACE) - 1)).astype(np.int64)
-    new = np.ones(len(start), bool)
-    new[1:] = (anchor[1:] != anchor[:-1]) | (text[1:] != text[:-1])
-    heads = np.flatnonzero(new)
-    n = np.diff(np.append(heads, len(start)))
-    p, who = start[heads], text[heads]
-    seg = rolling.slices(p, p + n - 1 + window)
-    return who, names[anchor[heads]].view(np.int64), seg.view(np.int64), p - bounds[who], n
+    return np.repeat(np.arange(len(count)), count), ragged(bounds[:-1], count)
+
+
+def heads(text: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """First window and number of windows of each run of windows of one text with one anchor."""
+    new = np.ones(len(text), bool)
+    new[1:] = (place[1:] != place[:-1]) | (text[1:] != text[:-1])
+    first = np.flatnonzero(new)
+    return first, np.diff(np.append(first, len(text)))
+
+
+def ragged(starts: np.ndarray, lens: np.ndarray) -> np.ndarray:
+    """All indices of the ranges starts[i] .. starts[i] + lens[i] - 1, one after the other."""
+    ends = np.cumsum(lens)
+    return np.repeat(starts - (ends - lens), lens) + np.arange(ends[-1] if len(ends) else 0)
 
 
 def segment_table(rows: DataFrame, find, piece_bytes: int) -> DataFrame:
-    """All segments of keyed rows; find maps an Arrow array of texts to segments()'s result."""
+    """All segments of keyed rows; find maps an Arrow array of texts to (text, anchor, digests, p, n, off)."""
     store.prepare(rows.sparkSession)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for first, piece in textkit.pieces(batch.column(2), piece_bytes):
-                who, *rest = find(piece)
+                who, anchor, seg, *rest = find(piece)
                 take = pa.array(who + first)
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), *map(pa.array, rest)], ["row_key", "ord", "anchor", "seg", "p", "n"])
+                cols = (anchor, seg[:, 0], seg[:, 1], *rest)
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), *(pa.array(x) for x in cols)], [c.split()[0] for c in SEGMENTS.split(", ")])
 
-    return rows.select("row_key", "ord", "text").mapInArrow(task, SEGMENTS)
+    return rows.select("ord", "row_key", "text").mapInArrow(task, SEGMENTS)
 
 
 def with_texts(rows: DataFrame, lists: DataFrame, how: str = "inner") -> DataFrame:
-    """Keyed rows with each one's list (row_key, ...) beside it; the lists are the small side."""
-    lean = rows.select("doc_id", "row_key", "text")
-    return lean.join(lists.hint("shuffle_hash"), "row_key", how)
+    """Keyed rows with each one's lists beside it; the lists are the small side."""
+    return rows.select("doc_id", *ROW, "text").join(lists.hint("shuffle_hash"), ROW, how)
+
+
+def listed(places: DataFrame, *columns: str) -> DataFrame:
+    """ord, row_key and lists of the columns of all its places."""
+    return places.groupBy(*ROW).agg(*(F.collect_list(c).alias(c) for c in columns))
 
 
-def interval_lists(intervals: DataFrame) -> DataFrame:
-    """row_key with all its intervals (start, stop); no longer than its text."""
-    return intervals.groupBy("row_key").agg(F.collect_list("start").alias("start"), F.collect_list("stop").alias("stop"))
+def asked(batch: pa.RecordBatch, first: int, columns: int, lo: int, rows: int) -> tuple[list[np.ndarray], np.ndarray]:
+    """The flat values of the batch's list columns from first on, for rows from lo on, and each value's row."""
+    lists = [batch.column(i).slice(lo, rows) for i in range(first, first + columns)]
+    lens = pc.fill_null(pc.list_value_length(lists[0]), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    return [x.flatten().to_numpy(zero_copy_only=False).astype(np.int64) for x in lists], np.repeat(np.arange(rows), lens)
 
 
-def masks(batch: pa.RecordBatch, lo: int, bounds: np.ndarray, start: str, stop: str) -> np.ndarray:
-    """Mask over a piece's positions of what the rows' interval lists cover."""
-    rows = len(bounds) - 1
-    edges = []
-    for name in (start, stop):
-        lists = batch.column(name).slice(lo, rows)
-        lens = lists.value_lengths().fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
-        edges.append(lists.flatten().to_numpy(zero_copy_only=False).astype(np.int64) + np.repeat(bounds[:-1], lens))
-    return textkit.cover(int(bounds[-1]), *edges)
+def masks(batch: pa.RecordBatch, lo: int, bounds: np.ndarray, first: int) -> np.ndarray:
+    """Mask over a piece's positions of what the rows' interval lists (columns first and first + 1) cover."""
+    (start, stop), row = asked(batch, first, 2, lo, len(bounds) - 1)
+    return textkit.cover(int(bounds[-1]), start + bounds[row], stop + bounds[row])

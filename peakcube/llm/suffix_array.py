@@ -1,150 +1,224 @@
-"""Suffix arrays by induced sorting, and permuted common prefixes, in whole-array steps.
+"""Suffix arrays by induced sorting, and permuted common prefixes.
 
 Suffixes are classified as larger (L) or smaller (S) than the next; an S after an L is leftmost-
-smaller (LMS). LMS substrings are sorted and named; unless all names differ, the string of names
-is sorted by the same method. Every other suffix is then induced: its order follows from its
-symbols up to the next LMS suffix and that suffix's known rank. Sorting substrings takes them in
-chunks of packed symbols, and only those still tied go on, so text needs one or two chunks; where
-a long run makes substrings long, the same order is found by doubling instead.
+smaller (LMS). LMS suffixes are put at the ends of their symbols' buckets; a scan from left to
+right induces the L suffixes at the heads of their buckets, one from right to left the S suffixes
+at the tails. Done with LMS suffixes in any order this sorts the LMS substrings, which get names;
+unless all names differ, the string of names is sorted by the same method, and a second induction
+from the LMS suffixes in their order gives the array. Every suffix is moved a constant number of
+times a level, and a level is at most half as long as the one before.
+
+Both scans go bucket by bucket where symbols are few (all that one bucket induces moves at once),
+and suffix by suffix where they are many, as in the strings of names.
+
+Common prefixes are computed in text order: where the symbol before a suffix equals the one before
+its predecessor in the array, the prefix is one less than that of the suffix before; only the other
+suffixes are compared, symbol by symbol in packed words.
 """
 
 from __future__ import annotations
 
 import numpy as np
 
-from .textkit import Rolling
-
-#: Substrings longer than this many chunks are left to doubling.
-CHUNKS = 24
-
-
-def _dense(*keys: np.ndarray) -> tuple[np.ndarray, int]:
-    """Rank of each element by the keys (first is most significant), and the number of ranks."""
-    order = np.lexsort(keys[::-1]) if len(keys) > 1 else np.argsort(keys[0], kind="stable")
-    new = np.zeros(len(order), bool)
-    for k in keys:
-        s = k[order]
-        new[1:] |= s[1:] != s[:-1]
-    rank = np.empty(len(order), np.int64)
-    rank[order] = np.cumsum(new)
-    return rank, int(new.sum()) + 1
-
-
-def _doubling(s: np.ndarray) -> np.ndarray:
-    rank, kinds = _dense(s)
-    step = 1
-    while kinds < len(s):
-        after = np.zeros(len(s), np.int64)
-        after[:-step] = rank[step:] + 1
-        rank, kinds = _dense(rank, after)
-        step *= 2
-    return rank
-
-
-def _substring_ranks(symbols: np.ndarray, start: np.ndarray, stop: np.ndarray, last: np.ndarray | None = None) -> tuple[np.ndarray, int] | None:
-    """Ranks of symbols[start:stop), shorter before longer, then of last; None if too long."""
-    bits = int(symbols.max()).bit_length() + 1
-    each = max(1, 63 // bits)
-    if (stop - start).max() > CHUNKS * each:
-        return None
-    padded = np.concatenate([symbols.astype(np.int64) + 1, np.zeros(each + 1, np.int64)])
-    packed = np.zeros(len(symbols) + 1, np.int64)
-    for k in range(each):
-        packed = packed << bits | padded[k : k + len(packed)]
-    masks = np.array([-1 << bits * (each - k) for k in range(each + 1)], np.int64)
-
-    def chunk(which: np.ndarray, depth: int) -> np.ndarray:
-        at = np.minimum(start[which] + depth, len(symbols))
-        return packed[at] & masks[np.clip(stop[which] - at, 0, each)]
-
-    rank, kinds = _dense(chunk(np.arange(len(start)), 0))
-    depth = each
-    while True:
-        tied = np.flatnonzero((np.bincount(rank, minlength=kinds)[rank] > 1) & (stop - start > depth))
-        if not len(tied):
-            break
-        # Members of a tied group that end here have only zeros ahead and stay in front.
-        group = np.isin(rank, np.unique(rank[tied]))
-        sub = np.flatnonzero(group)
-        own, _ = _dense(rank[sub], chunk(sub, depth))
-        second = np.zeros(len(rank), np.int64)
-        second[sub] = own
-        rank, kinds = _dense(rank, second)
-        depth += each
-    return _dense(rank, last) if last is not None else (rank, kinds)
-
-
-def suffix_ranks(s: np.ndarray, wanted: np.ndarray | None = None) -> np.ndarray:
-    """Rank of each suffix of s, whole numbers of at least 0; the end is less than any symbol.
-
-    wanted: positions to induce; the ranks of those alone, among each other. Default: all.
-    """
-    n = len(s)
-    every = np.arange(n) if wanted is None else wanted
-    if not len(every):
-        return np.zeros(0, np.int64)
+#: Suffixes a symbol from which scans go by buckets.
+DENSE = 256
 
-    def doubled() -> np.ndarray:
-        rank = _doubling(s)[every]
-        return rank if wanted is None else _dense(rank)[0]
 
-    if n < 3:
-        return doubled()
-    s = s.astype(np.int64)
+def classify(s: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(which suffixes are smaller than the next, LMS positions); the end is less than any symbol."""
+    n = len(s)
     differs = np.append(s[1:] != s[:-1], True)
-    next_change = np.minimum.accumulate(np.where(differs, np.arange(n), n)[::-1])[::-1]
+    change = np.minimum.accumulate(np.where(differs, np.arange(n), n)[::-1])[::-1]
     ahead = np.append(s, -1)
-    smaller = ahead[next_change] < ahead[next_change + 1]
-    lms = np.flatnonzero(smaller[1:] & ~smaller[:-1]) + 1
-    if len(lms) < 2:
-        return doubled()
-    typed = 2 * s + smaller
-    found = _substring_ranks(typed, lms, np.append(lms[1:] + 1, n))
-    if found is None:
-        return doubled()
-    named, kinds = found
-    order = named if kinds == len(lms) else suffix_ranks(named)
-    upcoming = np.searchsorted(lms, every, side="right")
-    stop = np.append(lms + 1, n)[upcoming]
-    induced = _substring_ranks(typed, every, stop, np.append(order + 1, 0)[upcoming])
-    return doubled() if induced is None else induced[0]
-
-
-def suffix_array(s: np.ndarray, wanted: np.ndarray | None = None) -> np.ndarray:
-    """Start positions of all suffixes (or those wanted) in their order."""
-    ranks = suffix_ranks(s, wanted)
-    out = np.empty(len(ranks), np.int64)
-    out[ranks] = np.arange(len(s)) if wanted is None else wanted
-    return out
-
-
-def permuted_prefixes(s: np.ndarray, sa: np.ndarray, most: int | None = None) -> np.ndarray:
-    """Common prefix of each suffix (in text order) with the suffix before it in the array.
-
-    most: lengths from there on may be cut to it. By binary search over hashes of doubling size.
-    """
+    smaller = ahead[change] < ahead[change + 1]
+    return smaller, np.flatnonzero(smaller[1:] & ~smaller[:-1]) + 1
+
+
+def _by_buckets(s: np.ndarray, kinds: int, smaller: np.ndarray, lms: np.ndarray) -> np.ndarray:
+    size = np.bincount(s, minlength=kinds)
+    end = np.cumsum(size)
+    start = end - size
+    sa = np.full(len(s), -1, np.int64)
+    small = s.astype(np.uint8 if kinds <= 1 << 8 else np.uint16 if kinds <= 1 << 16 else np.int64)
+
+    def dealt(which: np.ndarray) -> tuple[np.ndarray, ...]:
+        """which by symbol, each one's symbol and place among its kind, and how many there are of which symbol."""
+        order = np.argsort(small[which], kind="stable")
+        which = which[order]
+        symbols = s[which]
+        new = np.ones(len(which) + 1, bool)
+        np.not_equal(symbols[1:], symbols[:-1], out=new[1:-1])
+        edges = new.nonzero()[0]
+        first, counts = edges[:-1], edges[1:] - edges[:-1]
+        return which, symbols, np.arange(len(which)) - np.repeat(first, counts), symbols[first], counts
+
+    seeds = np.bincount(s[lms], minlength=kinds)
+    placed, symbols, within, *_ = dealt(lms)
+    sa[(end - seeds)[symbols] + within] = placed
+
+    head, tail = start.copy(), end.copy()
+
+    def to_heads(block: np.ndarray) -> None:
+        before = block[block > 0] - 1
+        before = before[~smaller[before]]
+        if len(before):
+            before, symbols, within, kind, counts = dealt(before)
+            sa[head[symbols] + within] = before
+            head[kind] += counts
+
+    def to_tails(block: np.ndarray) -> None:
+        before = block[block > 0] - 1
+        before = before[smaller[before]]
+        if len(before):
+            before, symbols, within, kind, counts = dealt(before)
+            sa[tail[symbols] - 1 - within] = before
+            tail[kind] -= counts
+
+    sa[head[s[-1]]] = len(s) - 1  # induced by the end
+    head[s[-1]] += 1
+    for c in np.flatnonzero(size).tolist():
+        done = start[c]
+        while done < head[c]:
+            block, done = sa[done : head[c]], head[c]
+            to_heads(block)
+        if seeds[c]:
+            to_heads(sa[end[c] - seeds[c] : end[c]])
+    for c in np.flatnonzero(size)[::-1].tolist():
+        done = end[c]
+        while tail[c] < done:
+            block, done = sa[tail[c] : done][::-1], tail[c]
+            to_tails(block)
+        if head[c] > start[c]:
+            to_tails(sa[start[c] : head[c]][::-1])
+    return sa
+
+
+def _by_suffixes(s: np.ndarray, kinds: int, smaller: np.ndarray, lms: np.ndarray) -> np.ndarray:
+    ends = np.cumsum(np.bincount(s, minlength=kinds))
+    symbols, less, n = s.tolist(), smaller.tolist(), len(s)
+    sa, tail = [-1] * n, ends.tolist()
+    for j in lms[::-1].tolist():
+        c = symbols[j]
+        tail[c] -= 1
+        sa[tail[c]] = j
+    head = [0, *ends[:-1].tolist()]
+    c = symbols[n - 1]
+    sa[head[c]] = n - 1
+    head[c] += 1
+    for j in sa:  # filled ahead of the scan
+        if j > 0 and not less[j - 1]:
+            c = symbols[j - 1]
+            sa[head[c]] = j - 1
+            head[c] += 1
+    tail = ends.tolist()
+    for i in range(n - 1, -1, -1):
+        j = sa[i]
+        if j > 0 and less[j - 1]:
+            c = symbols[j - 1]
+            tail[c] -= 1
+            sa[tail[c]] = j - 1
+    return np.array(sa, np.int64)
+
+
+class Packed:
+    """Several symbols of a string in one number, to compare many at once; beyond the end are zeros."""
+
+    def __init__(self, s: np.ndarray):
+        bits = (int(s.max()) + 1).bit_length()
+        self.each = max(1, 63 // bits)
+        padded = np.concatenate([s.astype(np.int64) + 1, np.zeros(2 * self.each, np.int64)])
+        self.at = np.zeros(len(s) + self.each, np.int64)
+        for k in range(self.each):
+            self.at = self.at << bits | padded[k : k + len(self.at)]
+        self.bits = bits
+
+    def same(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """How many symbols from a and from b on are equal; pairs a, b are different places."""
+        out, left, step = np.zeros(len(a), np.int64), np.arange(len(a)), 0
+        while len(left):
+            x = self.at[a[left] + step] ^ self.at[b[left] + step]
+            differ = np.flatnonzero(x)
+            if len(differ):
+                high = np.frexp(x[differ].astype(np.float64))[1] - 1  # the highest bit that differs, or one too high by rounding
+                high -= (x[differ] >> high.astype(np.int64)) == 0
+                out[left[differ]] = step + self.each - 1 - high // self.bits
+                left = left[x == 0]
+            step += self.each
+        return out
+
+
+def _names(s: np.ndarray, lms: np.ndarray, order: np.ndarray) -> tuple[np.ndarray, int]:
+    """Names of the LMS substrings in text order, from their sorted order, and how many there are."""
+    length = np.diff(np.append(lms, len(s))) + 1
+    number = np.full(len(s), -1, np.int64)
+    number[lms] = np.arange(len(lms))
+    which = number[order]
+    a, b = which[:-1], which[1:]
+    new = np.ones(len(which), bool)
+    # The last substring holds the end, so it equals no other.
+    alike = np.flatnonzero((length[a] == length[b]) & (a != len(lms) - 1) & (b != len(lms) - 1))
+    if len(alike):
+        packed, step = Packed(s), 0
+        size = length[a[alike]]
+        while len(alike):
+            x = packed.at[lms[a[alike]] + step] ^ packed.at[lms[b[alike]] + step]
+            short = np.clip(packed.each - (size - step), 0, packed.each)
+            fits = (x >> (short * packed.bits)) == 0
+            new[alike[fits & (size <= step + packed.each)] + 1] = False
+            go = fits & (size > step + packed.each)
+            alike, size, step = alike[go], size[go], step + packed.each
+    named = np.cumsum(new) - 1
+    out = np.empty(len(lms), np.int64)
+    out[which] = named
+    return out, int(named[-1]) + 1
+
+
+def suffix_array(s: np.ndarray) -> np.ndarray:
+    """Start positions of all suffixes of s, whole numbers of at least 0, in their order."""
     n = len(s)
-    out = np.zeros(n, np.int64)
     if n < 2:
-        return out
-    before = np.full(n, -1)  # one entry a suffix: of those not in sa none
+        return np.arange(n)
+    s = s.astype(np.int64, copy=False)
+    kinds = int(s.max()) + 1
+    smaller, lms = classify(s)
+    induce = _by_buckets if n >= DENSE * kinds else _by_suffixes
+    if len(lms) > 1:
+        among = np.zeros(n, bool)
+        among[lms] = True
+        rough = induce(s, kinds, smaller, lms)
+        order = rough[among[rough]]
+        named, count = _names(s, lms, order)
+        if count < len(lms):
+            order = lms[suffix_array(named)]
+        lms = order
+    return induce(s, kinds, smaller, lms)
+
+
+def predecessors(sa: np.ndarray) -> np.ndarray:
+    """The suffix before each suffix in the array, by text position (-1: none)."""
+    before = np.full(len(sa), -1, np.int64)
     before[sa[1:]] = sa[:-1]
-    i = np.flatnonzero(before >= 0)
-    j, done = before[i], np.zeros(len(i), np.int64)
-    rolling, limit = Rolling(s.astype(np.uint64) + np.uint64(1)), min(most or n, n)
-    step = 1 << limit.bit_length() - 1
-    while step:
-        can = (np.maximum(i, j) + done + step <= n) & (done + step <= limit)
-        a, b = i[can] + done[can], j[can] + done[can]
-        same = rolling.slices(a, a + step) == rolling.slices(b, b + step)
-        done[np.flatnonzero(can)[same]] += step
-        step >>= 1
-    out[i] = done
-    return out
-
-
-def repeated(s: np.ndarray, window: int, wanted: np.ndarray) -> np.ndarray:
-    """Of the wanted positions, those whose window also starts at another wanted position."""
-    sa = suffix_array(s, wanted)
-    long = permuted_prefixes(s, sa, window)[sa] >= window
-    return np.sort(sa[long | np.append(long[1:], False)])
+    return before
+
+
+def permuted_prefixes(s: np.ndarray, sa: np.ndarray) -> np.ndarray:
+    """Common prefix of each suffix, in text order, with the suffix before it in the array."""
+    n = len(s)
+    if n < 2:
+        return np.zeros(n, np.int64)
+    before = predecessors(sa)
+    follows = np.zeros(n, bool)
+    i = np.flatnonzero(before[1:] > 0) + 1
+    follows[i] = s[i - 1] == s[before[i] - 1]
+    out = np.zeros(n, np.int64)
+    alone = np.flatnonzero(~follows & (before >= 0))
+    out[alone] = Packed(s).same(alone, before[alone])
+    last = np.maximum.accumulate(np.where(follows, 0, np.arange(n)))
+    return out[last] - (np.arange(n) - last)
+
+
+def repeated(s: np.ndarray, window: int) -> np.ndarray:
+    """Positions whose next window symbols also stand at another position."""
+    sa = suffix_array(s)
+    i = np.flatnonzero(permuted_prefixes(s, sa) >= window)
+    return np.unique(np.concatenate([i, predecessors(sa)[i]]))

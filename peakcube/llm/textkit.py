@@ -1,16 +1,20 @@
-"""Arrow/numpy text primitives: words, 64-bit names and window hashes, without per-word Python.
+"""Arrow/numpy text primitives: words, names, window hashes and digests.
 
 A word is a maximal run of characters other than space and U+0009..U+000D. Names are 64-bit
-hashes of content, so equal content has equal names in every task with no exchange.
+hashes of content, so equal content has equal names in every task with no exchange. Names and
+rolling hashes only bring candidates together; what is claimed to be equal is compared by its
+content or by a 128-bit cryptographic digest of it.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
+import xxhash
 
 U64 = np.uint64
 #: Odd multipliers of the rolling hashes and of the finaliser; fixed values.
@@ -107,9 +111,29 @@ def spans(strings: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 def names(strings: pa.Array) -> np.ndarray:
-    """A 64-bit name of each string's bytes."""
-    body, at = spans(strings)
-    return Rolling(body + np.uint8(0)).slices(at[:-1], at[1:])
+    """A 64-bit name of each string's bytes; each distinct string is hashed once."""
+    coded = strings.dictionary_encode()
+    distinct = coded.dictionary.cast(pa.large_binary() if pa.types.is_large_string(strings.type) else pa.binary()).to_pylist()
+    each = np.fromiter(map(xxhash.xxh3_64_intdigest, distinct), U64, len(distinct))
+    return each[coded.indices.to_numpy()]
+
+
+def joined(words: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """The words' bytes with one space after each, and where each word starts in them (one more at the end)."""
+    body, at = spans(words)
+    first = at + np.arange(len(at))
+    out = np.full(first[-1], 0x20, np.uint8)
+    spaces = np.zeros(len(out), bool)
+    spaces[first[1:] - 1] = True
+    out[~spaces] = body
+    return out, first
+
+
+def digests(body: np.ndarray, start: np.ndarray, stop: np.ndarray) -> np.ndarray:
+    """128-bit digests, as two numbers each, of body[start:stop)."""
+    data = memoryview(np.ascontiguousarray(body))
+    made = b"".join([blake2b(data[a:b], digest_size=16).digest() for a, b in zip(start.tolist(), stop.tolist(), strict=True)])
+    return np.frombuffer(made, np.int64).reshape(-1, 2)
 
 
 def owner(bounds: np.ndarray) -> np.ndarray:

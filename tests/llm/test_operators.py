@@ -217,7 +217,7 @@ def without_windows(items, window, dup):
     return keep
 
 
-@pytest.mark.parametrize("rounds", [("run", "pair"), ("run", "pair", "pair"), ("pair", "pair"), ()])
+@pytest.mark.parametrize("rounds", [recompression.ROUNDS, ("run", "pair", "pair"), ("pair", "pair"), ("run",)])
 def test_recompression(spark, rows, docs, rounds):
     first = {}
     for i, t, *_ in rows:
@@ -235,20 +235,97 @@ def test_recompression(spark, rows, docs, rounds):
     assert recompression.drop_repeats(docs.limit(0)).count() == 0
 
 
-def test_recompression_is_consistent():
+def test_equal_windows_decide_equal_symbols():
+    """Whatever stands around a string, the symbols that it decides are the same, and runs are whole."""
     rng = np.random.default_rng(3)
-    shared = rng.integers(0, 9, 60).astype(np.uint64)
-    a, b = (np.concatenate([rng.integers(0, 9, k).astype(np.uint64), shared, rng.integers(0, 9, 30).astype(np.uint64)]) for k in (17, 40))
-    for rounds in (("run", "pair"), ("run", "pair", "pair"), ("pair",)):
-        first, _, longest = recompression.plan(50, rounds)
-        inner = []
-        for x, at in ((a, 17), (b, 40)):
-            names, start = recompression.compress(x, rounds)
-            assert np.diff(np.append(start, len(x))).max() <= longest
-            inner.append([(s - at, n) for s, n in zip(start.tolist(), names.tolist()) if at + first <= s and s + longest <= at + 60 - first])
-        assert inner[0] == inner[1] and inner[0]
-    with pytest.raises(ValueError):
-        recompression.plan(10, ("run", "pair", "pair"))
+    for trial in range(60):
+        letters = int(rng.integers(1, 9))
+        shared = rng.integers(0, letters, 60).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+        seen = []
+        for before, after in ((0, 13), (17, 30), (40, 0)):
+            x = np.concatenate([rng.integers(0, letters, before).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15), shared, rng.integers(0, letters, after).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)])
+            levels = recompression.compress(x, np.array([0, len(x)]))
+            for level in levels:
+                assert level.start[0] == 0 and level.stop[-1] == len(x) and (level.start[1:] == level.stop[:-1]).all()
+                assert (np.diff(level.lo) >= 0).all() and (np.diff(level.hi) >= 0).all()
+            assert (levels[1].name[1:] != levels[1].name[:-1]).all()  # no run is left after a run round
+            inner = [[(a - before, b - before, n) for a, b, n, lo, hi in zip(*(c.tolist() for c in (v.start, v.stop, v.name, v.lo, v.hi)), strict=True) if before <= lo and hi <= before + 60] for v in levels]
+            name, _ = recompression.anchors(levels, np.arange(before, before + 11), 50)
+            seen.append((inner, name.tolist()))
+        assert seen[0] == seen[1] == seen[2]
+
+
+def test_rounds_make_long_anchors():
+    """Rounds are what makes anchors selective: without them an anchor is one window's word, with them a long string."""
+    rng = np.random.default_rng(5)
+    x = rng.integers(0, 30, 20_000).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    start, shared = np.arange(len(x) - 49), []
+    for rounds in (("run",), ("run", "pair") * 2, recompression.ROUNDS):
+        levels = recompression.compress(x, np.array([0, len(x)]), rounds)
+        name, place = recompression.anchors(levels, start, 50)
+        anchors, first = np.unique(place, return_index=True)
+        _, times = np.unique(name[first], return_counts=True)
+        shared.append((times[times > 1].sum()) / len(anchors))
+    assert shared[0] > 0.9 and shared[2] < 0.05 and shared[0] > shared[1] > shared[2]
+
+
+def balanced(n):
+    """Two words whose polynomial hashes modulo a power of two are equal, whatever the base."""
+    x = "a"
+    while len(x) < n:
+        x += x.translate(str.maketrans("ab", "ba"))
+    return x, x.translate(str.maketrans("ab", "ba"))
+
+
+def test_words_that_fool_polynomials(spark):
+    """Equality is decided on contents, so words of equal polynomial hash do not merge documents."""
+    x, y = balanced(2048)
+    side = [f"w{i}" for i in range(30)]
+    rows = [(1, " ".join([*side, x, *side[::-1]])), (2, " ".join([*side, y, *side[::-1]]))]
+    rows += [(3, " ".join(["k1", "k2", "k3", "k4", x, "m1", "m2", "m3", "m4"])), (4, " ".join(["k1", "k2", "k3", "k4", y, "m1", "m2", "m3", "m4"]))]
+    sequence = lambda w: " ".join({"a": "one", "b": "two"}[c] for c in w)
+    rows += [(5, sequence(x)), (6, "lead " + sequence(y))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r.doc_id: r.n_removed for r in recompression.drop_repeats(df).collect()}
+    first = {}
+    for i, t in rows:
+        w = t.split()
+        for k in range(len(w) - 49):
+            first.setdefault(tuple(w[k : k + 50]), i)
+    for i, t in rows:
+        keep = without_windows(t.split(), 50, lambda z, i=i: first[z] < i)
+        assert got[i] == len(keep) - sum(keep), i
+    assert got[2] == 0 and sorted(tuple(r)[:4] for r in near_dedup.near_duplicates(df).collect()) == groups(rows)
+    counts, removed = {}, {r.doc_id: r.n_removed for r in long_repeats.drop_repeats(df).collect()}
+    for _, t in rows:
+        for k in range(len(t) - 399):
+            counts[t[k : k + 400]] = counts.get(t[k : k + 400], 0) + 1
+    for i, t in rows:
+        keep = without_windows(t, 400, lambda z: counts["".join(z)] > 1)
+        assert removed[i] == len(keep) - sum(keep), i
+
+
+def test_long_repeats_of_near_copies(spark, monkeypatch):
+    """Many copies with one changed byte each, and one phrase amid unrelated text, crowd an anchor; blocks part them."""
+    monkeypatch.setattr(long_repeats, "CROWD", 3)
+    rng = random.Random(12)
+    letters = lambda n: "".join(rng.choices("abcdefgh", k=n))
+    base, phrase = letters(260), "!" * 20
+    rows = []
+    for i in range(40):
+        at = rng.randrange(260)
+        rows.append((i, letters(rng.randint(0, 30)) + base[:at] + "Z" + base[at + 1 :] + letters(rng.randint(0, 30))))
+        rows.append((100 + i, letters(80) + phrase + letters(80)))
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    window, counts = 100, {}
+    for _, t in rows:
+        for k in range(len(t) - window + 1):
+            counts[t[k : k + window]] = counts.get(t[k : k + window], 0) + 1
+    got = {r.doc_id: r.n_removed for r in long_repeats.drop_repeats(df, window, 16).collect()}
+    for i, t in rows:
+        keep = without_windows(t, window, lambda x: counts["".join(x)] > 1)
+        assert got[i] == len(keep) - sum(keep), i
+    assert sum(map(bool, got.values())) >= 40
 
 
 @pytest.mark.parametrize("crowd", [2000, 1])
@@ -278,15 +355,16 @@ def test_long_run_of_one_letter(spark):
     assert got == {1: (3000, 1), 2: (0, 0), 3: (600, 1), 4: (0, 0)}
 
 
-def test_suffix_arrays():
+@pytest.mark.parametrize("dense", [0, 5, 10**9])
+def test_suffix_arrays(dense, monkeypatch):
+    """Both kinds of scan, and both in turn, against sorting all suffixes."""
+    monkeypatch.setattr(suffix_array, "DENSE", dense)
     rng = np.random.default_rng(0)
     for _ in range(400):
         s = rng.integers(0, rng.integers(1, 5) + 1, rng.integers(1, 70))
         want = sorted(range(len(s)), key=lambda i: s[i:].tolist())
         sa = suffix_array.suffix_array(s)
         assert sa.tolist() == want
-        some = np.flatnonzero(rng.random(len(s)) < 0.4)
-        assert suffix_array.suffix_array(s, some).tolist() == [i for i in want if i in set(some.tolist())]
         plcp = suffix_array.permuted_prefixes(s, sa)
         for a, b in zip(want[:-1], want[1:]):
             k = 0
