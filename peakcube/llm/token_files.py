@@ -12,6 +12,7 @@ An empty table gives no files and no rows. Other columns of the input are ignore
 from __future__ import annotations
 
 import os
+import unicodedata
 import uuid
 import zlib
 from collections.abc import Iterator
@@ -36,12 +37,23 @@ PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 RESULT = "doc_id long, start long, n_tokens long, ids_crc32 long"
 
 
+@lru_cache(maxsize=1 << 16)
+def stays(c: str) -> bool:
+    """Whether a character is a letter or a digit, and ends in one when composed and lower-cased.
+
+    Judged by the oldest character table at hand, so that any tokenizer's own table agrees.
+    """
+    last = unicodedata.normalize("NFC", c).lower()[-1:]
+    return all(x != "" and unicodedata.ucd_3_2_0.category(x)[0] in "LN" for x in (c, last))
+
+
 class WordEncoder:
     """Encodes texts word by word, each distinct word once, in Arrow arrays of words and of their ids.
 
     Exact for tokenizers whose pre-tokenizer never joins text across ASCII white space and drops
     it, ends a token between letters or digits and ASCII punctuation, and folds ASCII case, as the
-    lower-casing word-end BPE vocabulary does; others must use whole_texts=True.
+    lower-casing word-end BPE vocabulary does; others must use whole_texts=True. Punctuation is
+    split off only behind a character that is still a letter or a digit when normalised.
     """
 
     def __init__(self, path: str, end_id: int, whole_texts: bool = False):
@@ -82,7 +94,10 @@ class WordEncoder:
         length = pc.binary_length(cores).to_numpy().astype(np.int64)
         tail = np.diff(at) - length
         plain = pc.and_(pc.string_is_ascii(words), pc.invert(pc.match_substring(words, "<")))
-        cut = (length > 0) & (tail <= ENDING) & pc.or_(plain, pc.utf8_is_alpha(cores)).to_numpy(zero_copy_only=False)
+        ends = pc.utf8_slice_codeunits(cores, -1).dictionary_encode()
+        stay = pa.array([stays(c) for c in ends.dictionary.to_pylist()], pa.bool_()).take(ends.indices)
+        simple = pc.and_(stay, pc.or_(plain, pc.utf8_is_alpha(cores)))
+        cut = (length > 0) & (tail <= ENDING) & simple.to_numpy(zero_copy_only=False)
         coded = pc.if_else(pa.array(cut), pc.if_else(plain, pc.ascii_lower(cores), cores), words).dictionary_encode()
         at_known = pc.index_in(coded.dictionary, self.words)
         order, made = self._new(coded.dictionary.filter(pc.is_null(at_known)))
