@@ -3,7 +3,12 @@
 A file here is an EBML header and a Segment of Info, Tracks, Clusters of (laced) SimpleBlocks and
 Cues. The parser accepts any order of elements, unknown-size segments and clusters, block groups,
 and all four lacing forms; it yields packets (track, timestamp, byte range, keyframe) and cues.
+Times are nanoseconds: ticks times the file's scale. Frames after the first of a laced block follow
+each other by the track's default duration, in plain PCM else by their lengths; where neither is
+known, they share the block's time. A block in a group is a keyframe unless the group refers to
+another block.
 
+Repeated rows each give a row; only the named columns are read, so clashing names do no harm.
 Nulls: a null text or medium counts as empty. Equal texts give equal bytes (no clock, no ids).
 """
 
@@ -25,6 +30,9 @@ from . import store
 EBML, SEGMENT, INFO, TRACKS, TRACK, CLUSTER, CUES = 0x1A45DFA3, 0x18538067, 0x1549A966, 0x1654AE6B, 0xAE, 0x1F43B675, 0x1C53BB6B
 DOC_TYPE, DOC_VERSION, SCALE, APP, NUMBER, UID, KIND, CODEC, AUDIO, RATE, CHANNELS, DEPTH = 0x4282, 0x4287, 0x2AD7B1, 0x4D80, 0xD7, 0x73C5, 0x83, 0x86, 0xE1, 0xB5, 0x9F, 0x6264
 STAMP, SIMPLE, GROUP, BLOCK, CUE, CUE_TIME, CUE_PLACE, CUE_TRACK, CUE_AT = 0xE7, 0xA3, 0xA0, 0xA1, 0xBB, 0xB3, 0xB7, 0xF7, 0xF1
+DEFAULT_DURATION, REFERENCE = 0x23E383, 0xFB
+#: Nanoseconds of a tick where a file names none; fixed value.
+TICK = 1_000_000
 MASTERS = {SEGMENT, TRACKS, TRACK, AUDIO, CLUSTER, GROUP, CUES, CUE, CUE_PLACE, INFO}
 TOP_LEVEL = {INFO, TRACKS, CLUSTER, CUES, 0x114D9B74, 0x1254C367, 0x1941A469, 0x1043A770}
 NO_LACE, XIPH, FIXED, EBML_LACE = 0, 1, 2, 3
@@ -75,8 +83,8 @@ def block(track: int, at: int, frames: list[bytes], how: int, key: bool = True)
 
 #: What stands before the clusters of a stored payload: a mono 8-bit track of 8,000 samples a second.
 HEAD = element(EBML, element(DOC_TYPE, b"matroska") + number(DOC_VERSION, 4))
-TRACK_ENTRY = element(TRACK, number(NUMBER, 1) + number(UID, 1) + number(KIND, 2) + element(CODEC, b"A_PCM/INT/LIT") + element(AUDIO, element(RATE, struct.pack(">d", 8000.0)) + number(CHANNELS, 1) + number(DEPTH, 8)))
-FIRST = element(INFO, number(SCALE, 1_000_000) + element(APP, b"packet tables")) + element(TRACKS, TRACK_ENTRY)
+TRACK_ENTRY = element(TRACK, number(NUMBER, 1) + number(UID, 1) + number(KIND, 2) + number(DEFAULT_DURATION, FRAME * 125_000) + element(CODEC, b"A_PCM/INT/LIT") + element(AUDIO, element(RATE, struct.pack(">d", 8000.0)) + number(CHANNELS, 1) + number(DEPTH, 8)))
+FIRST = element(INFO, number(SCALE, TICK) + element(APP, b"packet tables")) + element(TRACKS, TRACK_ENTRY)
 
 
 def mux(payload: bytes) -> bytes:
@@ -116,7 +124,9 @@ def _frames(data: bytes, at: int, end: int, how: int) -> list[tuple[int, int]]:
         return [(at, end - at)]
     count, at = data[at] + 1, at + 1
     if how == FIXED:
-        each = (end - at) // count
+        each, over = divmod(end - at, count)
+        if over:
+            raise ValueError("a block of fixed lacing is no multiple of its frames")
         return [(at + i * each, each) for i in range(count)]
     sizes = []
     for i in range(count - 1):
@@ -138,14 +148,24 @@ def _frames(data: bytes, at: int, end: int, how: int) -> list[tuple[int, int]]:
     return list(zip(starts, sizes, strict=True))
 
 
+def _length_of(track: dict, n: int) -> int:
+    """Nanoseconds of a frame of n bytes, 0 if unknown."""
+    if track.get(DEFAULT_DURATION):
+        return track[DEFAULT_DURATION]
+    frame = track.get(CHANNELS, 1) * track.get(DEPTH, 0)
+    plain = track.get(CODEC, "").startswith("A_PCM") and frame and track.get(RATE, 0) > 0
+    return round(n * 8 * 1_000_000_000 / (frame * track[RATE])) if plain else 0
+
+
 def demux(data: bytes) -> dict:
-    """Tracks, packets (track, time, start, length, key, cluster), cues (time, track, byte) of a file.
+    """Tracks, packets (track, time, start, length, key, cluster), cues (time, track, byte) and the end of a file.
 
-    Raises ValueError on data that is not well-formed EBML.
+    Times are in nanoseconds. Raises ValueError on data that is not well-formed EBML.
     """
-    tracks, packets, cues, clusters = [], [], [], 0
-    stack, at, stamp, segment = [(0, len(data))], 0, 0, 0
+    tracks, blocks, cues, clusters = [], [], [], 0
+    stack, at, stamp, segment, scale = [(0, len(data))], 0, 0, 0, TICK
     now: dict = {}
+    group: dict = {}
     while at < len(data):
         while stack and at >= stack[-1][1]:
             stack.pop()
@@ -163,6 +183,8 @@ def demux(data: bytes) -> dict:
                 segment = at
             elif kind == CLUSTER:
                 clusters += 1
+            elif kind == GROUP:
+                group = {"key": True}
             elif kind == TRACK:
                 tracks.append(now := {})
             elif kind == CUE:
@@ -171,16 +193,29 @@ def demux(data: bytes) -> dict:
         if kind in (SIMPLE, BLOCK):
             track, p = _vint(data, at, False)
             offset, flags = struct.unpack_from(">hB", data, p)
-            for start, n in _frames(data, p + 3, end, flags >> 1 & 3):
-                packets.append((track, stamp + offset, start, n, bool(flags & 0x80), clusters - 1))
+            own = {"key": bool(flags & 0x80)} if kind == SIMPLE else group
+            blocks.append((track, stamp + offset, _frames(data, p + 3, end, flags >> 1 & 3), own, clusters - 1))
+        elif kind == REFERENCE:
+            group["key"] = False
         elif kind == STAMP:
             stamp = int.from_bytes(data[at:end], "big")
-        elif kind in (NUMBER, KIND, CHANNELS, DEPTH, CUE_TIME, CUE_TRACK, CUE_AT):
+        elif kind == SCALE:
+            scale = int.from_bytes(data[at:end], "big")
+        elif kind in (NUMBER, KIND, CHANNELS, DEPTH, DEFAULT_DURATION, CUE_TIME, CUE_TRACK, CUE_AT):
             now[kind] = int.from_bytes(data[at:end], "big")
+        elif kind == RATE:
+            now[kind] = struct.unpack(">d" if end - at == 8 else ">f", data[at:end])[0] if end - at in (4, 8) else 0.0
         elif kind == CODEC:
             now[kind] = data[at:end].decode("ascii", "replace")
         at = end
-    return {"tracks": tracks, "packets": packets, "clusters": clusters, "cues": [(c.get(CUE_TIME), c.get(CUE_TRACK), segment + c.get(CUE_AT, 0)) for c in cues]}
+    known, packets, last = {t.get(NUMBER): t for t in tracks}, [], 0
+    for track, tick, frames, own, cluster in blocks:
+        time = tick * scale
+        for start, n in frames:
+            packets.append((track, time, start, n, own["key"], cluster))
+            time += _length_of(known.get(track, {}), n)
+        last = max(last, time)
+    return {"tracks": tracks, "packets": packets, "clusters": clusters, "end": last, "cues": [(c.get(CUE_TIME, 0) * scale, c.get(CUE_TRACK), segment + c.get(CUE_AT, 0)) for c in cues]}
 
 
 def payload_of(text: bytes) -> bytes:
@@ -202,7 +237,7 @@ def store_texts(docs: DataFrame) -> DataFrame:
 
 
 def packet_table(media: DataFrame, key: str = "doc_id", column: str = "media") -> DataFrame:
-    """One row a packet: key, packet, track, time_ms, start, length, keyframe, cluster."""
+    """One row a packet: key, packet, track, time_ns, start, length, keyframe, cluster."""
     store.prepare(media.sparkSession)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -210,9 +245,9 @@ def packet_table(media: DataFrame, key: str = "doc_id", column: str = "media") -
             for k, data in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 if data and (found := demux(data)["packets"]):
                     cols = list(zip(*found, strict=True))
-                    yield pa.RecordBatch.from_arrays([pa.array([k] * len(found), pa.int64()), pa.array(range(len(found)), pa.int64()), *(pa.array(c, pa.int64()) for c in cols[:4]), pa.array(cols[4]), pa.array(cols[5], pa.int64())], ["key", "packet", "track", "time_ms", "start", "length", "keyframe", "cluster"])
+                    yield pa.RecordBatch.from_arrays([pa.array([k] * len(found), pa.int64()), pa.array(range(len(found)), pa.int64()), *(pa.array(c, pa.int64()) for c in cols[:4]), pa.array(cols[4]), pa.array(cols[5], pa.int64())], ["key", "packet", "track", "time_ns", "start", "length", "keyframe", "cluster"])
 
-    return media.select(F.col(key).cast("long"), column).mapInArrow(task, "key long, packet long, track long, time_ms long, start long, length long, keyframe boolean, cluster long")
+    return media.select(F.col(key).cast("long"), column).mapInArrow(task, "key long, packet long, track long, time_ns long, start long, length long, keyframe boolean, cluster long")
 
 
 DIGEST = "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
@@ -226,8 +261,7 @@ def digests(media: DataFrame) -> DataFrame:
         found = demux(data)
         payload = b"".join(data[s : s + k] for _, _, s, k, _, _ in found["packets"])
         samples = np.frombuffer(payload, np.uint8)
-        last = found["packets"][-1]
-        feature = f"{found['tracks'][0][CODEC]};packets={len(found['packets'])};clusters={found['clusters']};cues={len(found['cues'])};end_ms={last[1] + last[3] // 8};sum={int(samples.sum(dtype=np.int64))};peak={int(samples.max())}"
+        feature = f"{found['tracks'][0][CODEC]};packets={len(found['packets'])};clusters={found['clusters']};cues={len(found['cues'])};end_ms={found['end'] // 1_000_000};sum={int(samples.sum(dtype=np.int64))};peak={int(samples.max())}"
         return n, len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(data), hashlib.sha256(data).hexdigest(), feature
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
