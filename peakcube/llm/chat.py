@@ -1,17 +1,19 @@
 """Chat formatting: conversations as event logs, folded into final messages, then rendered.
 
-An event is (conv_id, seq, kind, message, role, text). Kinds: message (a whole message), delta
+An event is (conv_id, seq, kind, message, role, text). Kinds: message (a whole message; one without
+a number is a message of its own, which no later event can reach), delta
 (append text to a streamed message, opening it if new), edit (replace its text), regenerate
 (drop it and everything after it, then open it anew with text), delete (drop it). Events of a
 conversation are folded in order of seq, message, kind, role and text, so equal logs give equal
-output whatever their row order. An edit or delete of an unknown message does nothing.
+output whatever their row order; repeated rows are messages of their own if they have no number. An edit or delete of an unknown message does nothing.
 
 Rendering marks turns with <|im_start|>role\n and <|im_end|>\n. Inside roles and texts every "<",
 backslashes, "|" gets one more backslash, so no control string survives in them and reading back
 is exact; in roles a newline is written as backslash n.
 
-Nulls: a null role or text is empty; a null conv_id is a conversation of its own. Conversations
-are dealt by key and sorted on disk if need be; a task holds one conversation at a time.
+Nulls: a null role or text is empty; all rows with a null conv_id make one conversation. Other
+columns are ignored. Conversations are dealt by key and sorted on disk if need be; a task holds one
+conversation at a time, as its formatted text is one value.
 """
 
 from __future__ import annotations
@@ -55,7 +57,7 @@ def fold(events: Iterator[tuple]) -> list[tuple[str, str]]:
         if kind == "delta" and message in found:
             found[message][1].append(text)
         elif kind in ("message", "delta"):
-            found[message] = [role, [text]]
+            found[("own", len(found)) if message is None else message] = [role, [text]]
         elif kind == "edit" and message in found:
             found[message][1] = [text]
         elif kind == "delete":
@@ -152,6 +154,6 @@ def read_back(rendered: DataFrame) -> DataFrame:
 
 
 def events_of(conversations: DataFrame) -> DataFrame:
-    """A table of turns as an event log: every row opens a message of its own."""
-    rows = conversations.select("conv_id", F.col("turn").alias("seq"), F.lit("message").alias("kind"), "role", "text")
-    return rows.withColumn("message", F.monotonically_increasing_id()).select(*EVENT)
+    """A table of turns as an event log: every row is a message of its own; equal turns come by role and text."""
+    message = F.lit(None).cast("long").alias("message")
+    return conversations.select("conv_id", F.col("turn").alias("seq"), F.lit("message").alias("kind"), message, "role", "text")
