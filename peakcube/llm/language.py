@@ -5,7 +5,8 @@ log posterior(l) = log host prior(l) + text evidence(l) + declared evidence(l) +
 Text evidence is the mean log-likelihood of the text's byte trigrams (letters in lower case, all
 else blank) under each language, times the number of trigrams up to CREDIT: overlapping trigrams
 are not independent, so a long text counts as CREDIT of them. The trigram tables are fitted on at
-most SAMPLE labelled rows, whole texts, drawn by a hash of the row; that bound is a parameter.
+most SAMPLE labelled texts of at most SAMPLE_BYTES together, whole ones, in equal parts from the
+LANGUAGES labels with most texts, drawn by a hash of the text; these bounds are parameters.
 A declared markup language and a country suffix are each right with a given reliability; one that
 names none of the languages says nothing. Host priors are smoothed from host to registered domain
 to all rows, with counts of text-only decisions from grouped aggregations over all rows.
@@ -18,7 +19,8 @@ or country language speaks against it as against the other languages. It has no
 
 A row is rejected (accepted = false) if it has no letters or no language has a posterior of
 FLOOR. Nulls: a null text has no letters; null url, html, host or language give no evidence.
-Repeated rows each give a row. An empty table gives no rows.
+Repeated rows each give a row; other columns are ignored. An empty table gives no rows. Where there
+is no labelled text to fit, no language is named and every row with letters is accepted.
 """
 
 from __future__ import annotations
@@ -34,7 +36,7 @@ from pyspark.sql import functions as F
 
 from . import store, textkit
 
-SAMPLE = 4000
+SAMPLE, SAMPLE_BYTES, LANGUAGES = 4000, 64 << 20, 200
 CREDIT = 60
 FLOOR = 0.5
 NONE = 0.01
@@ -107,12 +109,29 @@ def fit(rows: list[tuple[str, str]]) -> tuple[list[str], np.ndarray]:
     return languages, logs.astype(np.float32)
 
 
-def sample(docs: DataFrame, label: str = "lang", most: int = SAMPLE) -> list[tuple[str, str]]:
-    """At most about most labelled whole texts, drawn by a hash of the row; independent of row order."""
-    labelled = docs.filter(F.col(label).isNotNull() & F.col("text").isNotNull())
-    n = labelled.count()
-    drawn = labelled.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1 << 40)) < int((1 << 40) * min(1.0, most / max(1, n))))
-    return [(r[0], r[1]) for r in drawn.select(label, "text").limit(2 * most).collect()]
+def sample(docs: DataFrame, label: str = "lang", most: int = SAMPLE, most_bytes: int = SAMPLE_BYTES) -> list[tuple[str, str]]:
+    """(label, text) of different labelled texts, as many of each label as fit, within the bounds; independent of row order."""
+    labelled = docs.filter(F.col(label).isNotNull() & F.col("text").isNotNull()).select(F.col(label).alias("label"), "text")
+    hashed = labelled.select("label", F.pmod(F.xxhash64("text"), F.lit(1 << 40)).alias("h"), F.octet_length("text").alias("n"))
+    kinds = hashed.groupBy("label").agg(F.approx_count_distinct("h").alias("c")).orderBy(F.desc("c"), "label").limit(LANGUAGES).collect()
+    if not kinds:
+        return []
+    quota = max(1, most // len(kinds))
+    enough = max(4 * quota, 100)  # of more texts than that, about twice the quota are looked at
+    share = {r["label"]: (1 << 40) if r["c"] <= enough else int((1 << 40) * max(2 * quota, 50) / r["c"]) for r in kinds}
+    limits = F.broadcast(docs.sparkSession.createDataFrame(list(share.items()), "label string, below long"))
+    near = hashed.join(limits, "label").filter("h < below").groupBy("label", "h").agg(F.min("n").alias("n")).orderBy("label", "h").collect()
+    chosen, held, taken = [], 0, dict.fromkeys(share, 0)
+    for r in sorted(near, key=lambda r: (r["h"], r["label"])):
+        if taken[r["label"]] < quota and held + r["n"] <= most_bytes:
+            chosen.append((r["label"], r["h"]))
+            taken[r["label"]] += 1
+            held += r["n"]
+    if not chosen:
+        return []
+    keys = F.broadcast(docs.sparkSession.createDataFrame(chosen, "label string, h long"))
+    found = labelled.withColumn("h", F.pmod(F.xxhash64("text"), F.lit(1 << 40))).join(keys, ["label", "h"]).groupBy("label", "h").agg(F.min("text").alias("text"))
+    return sorted((r["label"], r["text"]) for r in found.collect())
 
 
 TAGS = re.compile(r"(?is)<(script|style)\b.*?</\1\s*>|<!--.*?-->|<[^>]*>|&\w+;")
@@ -197,10 +216,15 @@ def page_rows(pages: DataFrame) -> DataFrame:
     return pages.select(F.col("page_id").cast("long").alias("id"), host.alias("host"), declared.alias("declared"), F.col("html").alias("text")).withColumn("suffix", F.element_at(named, ending))
 
 
+def has_letters(text: Column) -> Column:
+    """Whether a text has a byte that counts as of a letter."""
+    return F.coalesce(text.rlike(r"[A-Za-z\x{80}-\x{10ffff}]"), F.lit(False))
+
+
 def identify_documents(docs: DataFrame) -> DataFrame:
     """doc_id, language, posterior, accepted for every document; fitted on its labelled rows."""
     drawn = sample(docs.select("doc_id", "text", "lang"))
     if not drawn:
-        return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.lit(None).cast("string").alias("language"), F.lit(None).cast("double").alias("posterior"), F.lit(False).alias("accepted"))
+        return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.lit(None).cast("string").alias("language"), F.lit(None).cast("double").alias("posterior"), has_letters(F.col("text")).alias("accepted"))
     languages, table = fit(drawn)
     return identify(document_rows(docs), languages, table).withColumnRenamed("id", "doc_id")
