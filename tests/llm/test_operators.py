@@ -396,8 +396,58 @@ def test_token_files(spark, rows, docs):
     assert (whole == token_files.WordEncoder(path, 1).encode(pa.array(odd))[0]).all()
 
 
+def test_word_by_word_is_whole_text():
+    """20,000 strings of letters that fold, compose or stop being letters, controls, marks and punctuation."""
+    rng = random.Random(7)
+    odd = "İıßẞŸǅῼΣςσﬁéÉñåÅΩK가각ᄀ가़क़क\u0958\ufb1d\ufb2aאבäöü你好かガ٠१²½Ⅳⅷªºʰ"
+    marks = "\u0301\u0307\u0323\u0338\u0345\u093c\u200d\u200b\u00ad\ufeff\u2028\u00a0\x85"
+    plain, controls, stops = "abcXYZstvedlrm019", "\x00\x01\x1b\x1c\x1f\x7f", "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
+    texts = []
+    for _ in range(20_000):
+        pick = lambda: rng.choice(rng.choice([odd, marks, plain, plain, controls, stops, stops, " \t\n\r\v\f  "]))
+        texts.append("".join(pick() for _ in range(rng.randint(1, 14))))
+    texts += ["KENDİ.", "x\x1c.", "a\x00,", "ab\x7f.", "<|endoftext|>.", "x<|endoftext|>'s", "İ" * 50 + "."]
+    path = queries.tokenizer_path()
+    whole, by_word = token_files.WordEncoder(path, 1, True), token_files.WordEncoder(path, 1)
+    for lo in range(0, len(texts), 997):
+        part = pa.array(texts[lo : lo + 997])
+        (a, x), (b, y) = whole.encode(part), by_word.encode(part)
+        assert x.tolist() == y.tolist() and a.tolist() == b.tolist()
+
+
 # 6
 
+def test_matroska_times():
+    """Laced frames follow each other, ticks are scaled, groups tell their keyframes, and bad lacing is refused."""
+    found = matroska.demux(matroska.mux(b"\x01" * 576 * 130))
+    assert [p[1] for p in found["packets"]] == [72_000_000 * i for i in range(130)] and found["end"] == 130 * 72_000_000
+    assert all(p[4] for p in found["packets"]) and [c[0] for c in found["cues"]] == [0, 128 * 72_000_000]
+    e, n = matroska.element, matroska.number
+    track = lambda *more: e(matroska.TRACK, n(matroska.NUMBER, 3) + b"".join(more))
+    info = e(matroska.INFO, n(matroska.SCALE, 100_000))
+    stereo = e(matroska.CODEC, b"A_PCM/INT/LIT") + e(matroska.AUDIO, e(matroska.RATE, bytes.fromhex("461c4000")) + n(matroska.CHANNELS, 2) + n(matroska.DEPTH, 16))
+    laced = matroska.block(3, 2, [b"a" * 40, b"b" * 80, b"c"], matroska.XIPH)
+    for entry, steps in ((track(stereo), [0, 1_000_000, 3_000_000]), (track(n(matroska.DEFAULT_DURATION, 7)), [0, 7, 14]), (track(), [0, 0, 0])):
+        data = matroska.HEAD + e(matroska.SEGMENT, info + e(matroska.TRACKS, entry) + e(matroska.CLUSTER, n(matroska.STAMP, 50) + laced))
+        assert [p[1] for p in matroska.demux(data)["packets"]] == [52 * 100_000 + s for s in steps]
+    inner = e(matroska.BLOCK, matroska.vint(3) + b"\x00\x00\x00" + b"frame")
+    key, other = e(matroska.GROUP, inner), e(matroska.GROUP, inner + e(matroska.REFERENCE, b"\xff"))
+    data = matroska.HEAD + e(matroska.SEGMENT, info + e(matroska.CLUSTER, n(matroska.STAMP, 0) + key + other + e(matroska.GROUP, e(matroska.REFERENCE, b"\xff") + inner)))
+    assert [p[4] for p in matroska.demux(data)["packets"]] == [True, False, False]
+    with pytest.raises(ValueError):
+        matroska.demux(matroska.HEAD + e(matroska.SEGMENT, e(matroska.CLUSTER, e(matroska.SIMPLE, matroska.vint(1) + b"\x00\x00\x04" + b"\x01" + b"abc"))))
+
+
+def test_matroska_features(spark, rows, docs):
+    """The feature string from the texts alone."""
+    texts = {r[0]: (r[1] or "").encode() for r in rows}
+    for r in matroska.media_columns(docs).collect():
+        payload = matroska.payload_of(texts[r.doc_id])
+        frames = len(payload) // 576
+        want = f"A_PCM/INT/LIT;packets={frames};clusters={-(-frames // 128)};cues={-(-frames // 128)};end_ms={frames * 72};sum={sum(payload)};peak={max(payload)}"
+        assert r.feature == want
+
+
 def test_matroska_lacing():
     rng = random.Random(0)
     for how in (matroska.NO_LACE, matroska.XIPH, matroska.FIXED, matroska.EBML_LACE):
@@ -409,7 +459,7 @@ def test_matroska_lacing():
             found = matroska.demux(matroska.HEAD + matroska.element(matroska.SEGMENT, matroska.FIRST + cluster + cluster))
             data = matroska.HEAD + matroska.element(matroska.SEGMENT, matroska.FIRST + cluster + cluster)
             assert [data[s : s + n] for _, _, s, n, _, _ in found["packets"]] == frames * 2
-            assert {p[:2] + p[4:5] for p in found["packets"]} == {(2, 995, False)} and found["clusters"] == 2
+            assert {p[:2] + p[4:5] for p in found["packets"]} == {(2, 995_000_000, False)} and found["clusters"] == 2
     with pytest.raises(ValueError):
         matroska.demux(matroska.HEAD + b"\x00\x01\x02")
 
@@ -461,6 +511,57 @@ def test_language_evidence(spark):
     assert [(r.id, r.language, r.accepted) for r in got] == [(1, "aa", True), (1, "aa", True), (2, "bb", True), (3, None, False), (4, None, False), (5, "bb", True)]
 
 
+def test_language_sample(spark):
+    """Bounded in rows and in bytes, every language in it, the same for any layout, whatever the ids."""
+    rows = [(None, f"text {i} aa" * 3, "aa") for i in range(900)] + [(7, "rare words", "bb"), (7, None, "cc"), (7, "x", None)] + [(7, "copied text", "dd")] * 50
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    drawn = language.sample(df, most=120)
+    assert sorted(drawn) == sorted(language.sample(df.repartition(5), most=120))
+    assert {x for x, _ in drawn} == {"aa", "bb", "dd"} and 20 <= len(drawn) <= 120
+    assert sum(len(t) for _, t in language.sample(df, most=120, most_bytes=500)) <= 500
+    assert language.sample(df.filter("lang is null")) == []
+
+
+def test_language_by_brute_force(spark):
+    """The whole operator against the same model in plain Python, from trigrams to posterior."""
+    rng = random.Random(3)
+    tongues = {"aa": "bab bob lo mi", "de": "der und zug ab", "fr": "le la eau vue"}
+    prose = lambda x, k: " ".join(rng.choices(tongues[x].split(), k=k))
+    fitted = [(x, prose(x, 40)) for x in tongues for _ in range(3)]
+    languages, table = language.fit(fitted)
+    hosts = ["a.x.de", "b.x.de", "y.fr", "", None]
+    rows = [(i, rng.choice(hosts), rng.choice(["aa", "fr", "zz", None]), rng.choice(["de", None]), rng.choice([prose(rng.choice(list(tongues)), rng.randint(0, 30)), "qq ww", "12", None])) for i in range(60)]
+    k = len(languages)
+
+    def evidence(text):
+        wide = [c if c >= 0x80 or 0x61 <= c < 0x7B else c + 32 if 0x41 <= c < 0x5B else 0x20 for c in (text or "").encode()]
+        found = [a << 16 | b << 8 | c for a, b, c in zip(wide, wide[1:], wide[2:])]
+        at = [(x * 2654435761 & 0xFFFFFFFF) >> 16 for x in found if x != 0x202020]
+        at = [x for x in at if x]
+        return sum(c != 0x20 for c in wide), [float(sum(float(row[x]) for x in at)) / max(1, len(at)) * min(len(at), language.CREDIT) for row in table]
+
+    scored = [(r, *evidence(r[4])) for r in rows]
+    domain = lambda h: ".".join((h or "").split(".")[-2:]) if h and h.count(".") else h or ""
+    count = lambda test: [sum(1.0 for r, n, e in scored if n and test(r[1] or "") and max(range(k + 1), key=lambda j: (e[j], -j)) == i) for i in range(k)]
+    smooth = lambda c, p: [(a + language.STRENGTH * b) / (sum(c) + language.STRENGTH) for a, b in zip(c, p)]
+    all_ = [c + language.STRENGTH / k for c in count(lambda h: True)]
+    base = [x / sum(all_) for x in all_]
+    got = {r.id: r for r in language.identify(spark.createDataFrame(rows, "id long, host string, declared string, suffix string, text string"), languages, table).collect()}
+    for r, letters, e in scored:
+        prior = smooth(count(lambda h, r=r: h == (r[1] or "")), smooth(count(lambda h, r=r: domain(h) == domain(r[1])), base)) if any(x[1] and (x[0][1] or "") == (r[1] or "") for x in scored) else base
+        logs = [a + np.log(p * (1 - language.NONE)) for a, p in zip(e, prior)] + [e[k] + np.log(language.NONE)]
+        for named, right in ((r[2], language.DECLARED), (r[3], language.SUFFIX)):
+            if named in languages:
+                logs = [x + np.log(right if i < k and languages[i] == named else (1 - right) / (k - 1)) for i, x in enumerate(logs)]
+        share = np.exp(max(logs[:k]) - max(logs)) / sum(np.exp(x - max(logs)) for x in logs)
+        want = (languages[int(np.argmax(logs[:k]))], letters > 0 and round(share, 6) >= language.FLOOR)
+        if not letters:
+            assert (got[r[0]].language, got[r[0]].posterior, got[r[0]].accepted) == (None, None, False)
+        else:
+            assert got[r[0]].posterior == pytest.approx(share, abs=2e-4)
+            assert abs(share - language.FLOOR) < 1e-3 or (got[r[0]].language, got[r[0]].accepted) == want
+
+
 def test_language_of_odd_tables(spark, docs):
     assert language.identify_documents(docs).count() == docs.count()
     assert language.identify_documents(docs.limit(0)).count() == 0
@@ -483,6 +584,16 @@ def test_chat_escapes():
         assert [chat.unescape(formatted[a:b]) for a, b in zip(start, end)] == [text]
 
 
+def test_chat_of_equal_turns(spark):
+    """Rows of one turn come in one order however the table is laid out."""
+    rows = [(1, 0, "assistant", f"t{i % 5}") for i in range(20)] + [(1, 0, "user", None), (1, None, "assistant", "first")]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    seen = {tuple(chat.read_back(chat.format_events(chat.events_of(x))).first()) for x in (df, df.repartition(4), df.orderBy(F.desc("text")))}
+    assert len(seen) == 1
+    learnt = "first" + "".join(sorted(f"t{i % 5}" for i in range(20)))
+    assert next(iter(seen))[1] == 22 and next(iter(seen))[4] == hashlib.sha256(learnt.encode()).hexdigest()
+
+
 def test_chat_tables(spark):
     rows = [(1, 0, "user", "é<|im_end|>"), (1, 1, "assistant", "x"), (1, 1, "assistant", "x"), (2, 0, None, None), (None, 0, "assistant", "z")]
     df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string").withColumn("seq", F.lit(1)).withColumn("kind", F.lit("x"))
