@@ -30,10 +30,10 @@ def _chosen(docs: DataFrame, keys: DataFrame, how: str = "left_semi") -> DataFra
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents of a language that the model is sure of."""
+    """Documents of a language that the model is sure of; all with letters where nothing is labelled."""
     drawn = language.sample(docs.select("doc_id", "text", "lang"))
     if not drawn:
-        return docs.limit(0)
+        return docs.filter(language.has_letters(F.col("text")))
     languages, table = language.fit(drawn)
     rows = language.document_rows(_keyed(docs).drop("doc_id").withColumnRenamed(KEY, "doc_id"))
     good = language.identify(rows, languages, table).filter("accepted").select(F.col("id").alias(KEY)).distinct()
