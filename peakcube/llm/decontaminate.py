@@ -6,19 +6,31 @@ the threshold, the longest match of unmarked tokens on both sides is marked agai
 none of SEED tokens is left; the share of the item's tokens under marks is its coverage. Tiles
 may lie in any order, so passages whose parts were moved count in full.
 
-Items of under SEED tokens take one seed of all their tokens. Nulls: a null text has no tokens
-and a null or empty item covers nothing; a null doc_id or item_id is kept. Ties between items go
-to the smaller item_id. Repeated rows each give a row. Other columns are ignored.
+Only an item's rarest seeds bring pairs together. Its seeds are ranked from the most common (in
+the benchmark) to the rarest; those in front whose tokens together stay under the threshold are
+left out, as a document that shares no other seed with the item cannot reach it. So a seed that
+thousands of items have pairs documents with few of them, and no contaminated pair is lost.
+
+The longest match is found by bisection on its length with hashes of all unmarked windows, then
+all matches of that length are marked from left to right. Lengths of tiles differ from round to
+round, so an item of n tokens takes at most about sqrt(2 n) rounds, each linear in both sequences,
+however repetitive they are. Every tile's tokens are compared before it is marked.
+
+Items of under SEED tokens say too little and cover nothing; items of equal tokens count as the
+one with the smallest item_id. Nulls: a null text has no tokens and a null or empty item covers
+nothing; a null doc_id or item_id is kept. Ties between items go to the smaller item_id. Repeated
+rows each give a row. Other columns are ignored.
 
 The benchmark is the query set: it is sent to the workers in blocks of at most BLOCK_TOKENS
-tokens, each of which meets all documents once, so a broadcast is bounded however large it is.
+tokens, one after the other, each of which meets all documents once, so what is broadcast is
+bounded however large it is. A worker indexes a block once, in flat arrays.
 """
 
 from __future__ import annotations
 
-import heapq
-from collections import defaultdict
+import uuid
 from collections.abc import Iterator
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
@@ -26,11 +38,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import store, textkit
+from . import repeats, store, textkit
 
 SEED = 5
 THRESHOLD = 0.6
-BLOCK_TOKENS = 4_000_000
+BLOCK_TOKENS = 2_000_000
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 PIECE = 2 << 20
 RESULT = "doc_id long, n_tokens long, item_id long, coverage double, n_tiles long, contaminated boolean"
@@ -47,139 +59,188 @@ def tokens(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return names[full], kept[bounds]
 
 
+def _free(marked: np.ndarray, size: int) -> np.ndarray:
+    """Whether no token of each window of size tokens is marked."""
+    total = np.concatenate([[0], np.cumsum(marked)])
+    return total[size:] == total[:-size]
+
+
 def tile(doc: np.ndarray, item: np.ndarray, least: int) -> tuple[int, int]:
     """(item tokens under tiles, tiles) by greedy tiling of two sequences of token names."""
-    least = min(least, len(item))
-    if not least or len(doc) < least:
+    if not least or len(item) < least or len(doc) < least:
         return 0, 0
-    places = defaultdict(list)
-    for j, h in enumerate(textkit.Rolling(item).windows(least).tolist()):
-        places[h].append(j)
-    there = textkit.Rolling(doc).windows(least)
-    found = np.flatnonzero(np.isin(there, np.fromiter(places, np.uint64, len(places))))
-    diagonals = defaultdict(list)
-    for i, h in zip(found.tolist(), there[found].tolist(), strict=True):
-        for j in places[h]:
-            diagonals[i - j].append(i)
-    heap = []
-    for d, starts in diagonals.items():
-        first = last = starts[0]
-        for i in [*starts[1:], None]:
-            if i is None or i > last + 1:
-                heap.append((first - last - least, first, first - d))
-                first = i
-            last = i
-    heapq.heapify(heap)
-    marked_doc, marked_item, tiles = bytearray(len(doc)), bytearray(len(item)), 0
-    while heap:
-        n, i, j = heapq.heappop(heap)
-        n = -n
-        taken = [a or b for a, b in zip(marked_doc[i : i + n], marked_item[j : j + n], strict=True)]
-        if any(taken):  # what is left of it goes back, in parts
-            start = None
-            for k in range(n + 1):
-                if k < n and not taken[k]:
-                    start = k if start is None else start
-                elif start is not None:
-                    if k - start >= least:
-                        heapq.heappush(heap, (start - k, i + start, j + start))
-                    start = None
-            continue
-        marked_doc[i : i + n] = marked_item[j : j + n] = b"\1" * n
-        tiles += 1
-    return sum(marked_item), tiles
+    left, right = textkit.Rolling(doc), textkit.Rolling(item)
+    in_doc, in_item, tiles = np.zeros(len(doc), bool), np.zeros(len(item), bool), 0
+
+    def common(size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Free windows of the document that the item has too, and the item's free windows: places and hashes."""
+        i, j = np.flatnonzero(_free(in_doc, size)), np.flatnonzero(_free(in_item, size))
+        a, b = left.windows(size)[i], right.windows(size)[j]
+        same = np.isin(a, b)
+        return i[same], a[same], j, b
+
+    most = min(len(doc), len(item))
+    while most >= least:
+        low, high = least - 1, most  # a window of low is common, one over high is not
+        while low < high:
+            middle = (low + high + 1) // 2
+            low, high = (middle, high) if len(common(middle)[0]) else (low, middle - 1)
+        if low < least:
+            break
+        i, a, j, b = common(low)
+        order = np.argsort(b, kind="stable")
+        j, b = j[order], b[order]
+        first = np.searchsorted(b, a, "left")
+        following = dict(zip(first.tolist(), first.tolist(), strict=True))  # the next place of each hash
+        hashes, places, upto = b.tolist(), j.tolist(), 0
+        for x, h, f in zip(i.tolist(), a.tolist(), first.tolist(), strict=True):
+            if x < upto:
+                continue
+            y = following[f]
+            while y < len(places) and hashes[y] == h:
+                q = places[y]
+                if not in_item[q : q + low].any() and (doc[x : x + low] == item[q : q + low]).all():
+                    in_doc[x : x + low] = in_item[q : q + low] = True
+                    tiles, upto = tiles + 1, x + low
+                    y += 1
+                    break
+                y += 1
+            following[f] = y
+        most = low - 1
+    return int(in_item.sum()), tiles
 
 
 class Items:
-    """A block of benchmark items with an index of its seeds."""
+    """A block of benchmark items with an index of the seeds that can bring a document to threshold."""
 
-    def __init__(self, rows: list[tuple[int | None, str | None]], least: int):
+    def __init__(self, rows: list[tuple[int | None, str | None]], least: int, threshold: float):
         rows = sorted(rows, key=lambda r: (r[0] is None, r[0] or 0, r[1] or ""))
         names, at = tokens(pa.array([t for _, t in rows], pa.string()))
-        self.least, self.ids = least, [i for i, _ in rows]
-        self.items = [names[a:b] for a, b in zip(at[:-1], at[1:], strict=True)]
-        seeds: dict[int, dict[int, set]] = defaultdict(lambda: defaultdict(set))
-        for k, x in enumerate(self.items):
-            if n := min(least, len(x)):
-                for h in textkit.Rolling(x).windows(n).tolist():
-                    seeds[n][h].add(k)
-        self.holders = {n: {h: sorted(s) for h, s in found.items()} for n, found in seeds.items()}
-        self.sorted = {n: np.sort(np.fromiter(found, np.uint64, len(found))) for n, found in seeds.items()}
-        bits = max(16, 4 + max((len(x) for x in self.sorted.values()), default=1).bit_length())
-        self.shift = np.uint64(64 - bits)
-        self.maybe = {}
-        for n, x in self.sorted.items():
-            self.maybe[n] = np.zeros(1 << bits, bool)
-            self.maybe[n][(x >> self.shift).astype(np.int64)] = True
-
-    def judge(self, names: np.ndarray, at: np.ndarray, threshold: float) -> list[tuple]:
+        self.least, self.threshold, self.ids, self.names, self.at = least, threshold, [i for i, _ in rows], names, at
+        size = np.diff(at)
+        own = repeats.ragged(at[:-1], np.maximum(size - least + 1, 0))
+        seeds = textkit.Rolling(names).windows(least)[own]
+        first = np.concatenate([[0], np.cumsum(np.maximum(size - least + 1, 0))])
+        kinds, code, times = np.unique(seeds, return_inverse=True, return_counts=True)
+        seen, triggers, items = set(), [], []
+        for k in np.flatnonzero(size >= least).tolist():
+            key = blake2b(names[at[k] : at[k + 1]].tobytes(), digest_size=16).digest()
+            if key in seen:
+                continue
+            seen.add(key)
+            mine = code[first[k] : first[k + 1]]
+            each, place = np.unique(mine, return_inverse=True)
+            rank = np.empty(len(each), np.int64)
+            rank[np.lexsort((each, -times[each]))] = np.arange(len(each))
+            # When each token is first covered as seeds are taken from the most common on.
+            reached = np.full(len(mine) + 2 * (least - 1), len(each), np.int64)
+            reached[least - 1 : least - 1 + len(mine)] = rank[place]
+            covered = np.sort(textkit.sliding_min(reached, least))
+            enough = covered[max(0, int(np.ceil(threshold * size[k] - 1e-9)) - 1)]
+            chosen = each[rank >= enough]
+            triggers.append(chosen)
+            items.append(np.full(len(chosen), k, np.int32))
+        code_of, self.holders = (np.concatenate([np.zeros(0, np.int64), *x]).astype(np.int64) for x in (triggers, items))
+        order = np.argsort(code_of, kind="stable")
+        self.holders = self.holders[order].astype(np.int32)
+        used, counts = np.unique(code_of, return_counts=True)
+        self.seeds, self.ends = kinds[used], np.concatenate([[0], np.cumsum(counts)])
+        self.shift = np.uint64(64 - max(16, 4 + len(self.seeds).bit_length()))
+        self.maybe = np.zeros(1 << (64 - int(self.shift)), bool)
+        self.maybe[(self.seeds >> self.shift).astype(np.int64)] = True
+
+    def judge(self, names: np.ndarray, at: np.ndarray) -> list[tuple]:
         """(item number or None, coverage, tiles) of each document: the item covered most."""
         best: list[tuple] = [(None, 0.0, 0)] * (len(at) - 1)
-        rolling = textkit.Rolling(names)
-        hits: dict[int, dict[int, set]] = defaultdict(lambda: defaultdict(set))
-        for n, known in self.sorted.items():
-            there = rolling.windows(n)
-            may = np.flatnonzero(self.maybe[n][(there >> self.shift).astype(np.int64)])
-            at_most = np.minimum(np.searchsorted(known, there[may]), len(known) - 1)
-            may = may[known[at_most] == there[may]]
-            who = np.searchsorted(at, may, side="right") - 1
-            inside = may + n <= at[who + 1]
-            for d, h in zip(who[inside].tolist(), there[may[inside]].tolist(), strict=True):
-                for k in self.holders[n][h]:
-                    hits[d][k].add(h)
-        for d, found in hits.items():
+        there = textkit.Rolling(names).windows(self.least)
+        if not len(self.seeds) or not len(there):
+            return best
+        may = np.flatnonzero(self.maybe[(there >> self.shift).astype(np.int64)])
+        which = np.minimum(np.searchsorted(self.seeds, there[may]), len(self.seeds) - 1)
+        hit = self.seeds[which] == there[may]
+        may, which = may[hit], which[hit]
+        who = np.searchsorted(at, may, side="right") - 1
+        inside = may + self.least <= at[who + 1]
+        hits = np.unique(who[inside] * len(self.seeds) + which[inside])
+        for d in np.unique(hits // len(self.seeds)).tolist():
+            a, b = np.searchsorted(hits, [d * len(self.seeds), (d + 1) * len(self.seeds)])
+            seeds = hits[a:b] - d * len(self.seeds)
             doc = names[at[d] : at[d + 1]]
-            for k in sorted(found):
-                item = self.items[k]
-                n = min(self.least, len(item))
-                own = textkit.Rolling(item).windows(n)
-                reach = np.zeros(len(item) + 1, np.int64)
-                shared = np.isin(own, np.fromiter(found[k], np.uint64, len(found[k])))
-                for shift in range(n):
-                    reach[shift : shift + len(own)] |= shared
-                if reach.sum() < max(threshold, best[d][1]) * len(item):
+            mine = there[at[d] : at[d + 1] - self.least + 1]
+            for k in np.unique(self.holders[repeats.ragged(self.ends[seeds], np.diff(self.ends)[seeds])]).tolist():
+                item = self.names[self.at[k] : self.at[k + 1]]
+                own = textkit.Rolling(item).windows(self.least)
+                if not _reach(np.isin(own, mine), len(item), self.least) >= max(self.threshold, best[d][1]) * len(item) - 1e-9:
                     continue
-                covered, tiles = tile(doc, item, self.least)
-                if covered / len(item) > best[d][1]:
+                # Of the document, only tokens under shared seeds can be marked.
+                near = textkit.cover(len(doc), p := np.flatnonzero(np.isin(mine, own)), p + self.least)
+                edge = near & ~np.append(False, near[:-1])
+                part = np.insert(doc[near], np.flatnonzero(edge[near]), _other(item))
+                covered, tiles = tile(part, item, self.least)
+                if covered / len(item) > best[d][1] and covered / len(item) >= self.threshold:
                     best[d] = (k, covered / len(item), tiles)
         return best
 
 
+def _reach(shared: np.ndarray, size: int, least: int) -> int:
+    """Tokens under shared seeds."""
+    p = np.flatnonzero(shared)
+    return int(textkit.cover(size, p, p + least).sum())
+
+
+def _other(item: np.ndarray) -> np.uint64:
+    """A name that the item does not have."""
+    return next(np.uint64(x) for x in range(len(item) + 1) if not (item == np.uint64(x)).any())
+
+
+_INDEX: dict[str, Items] = {}
+
+
+def _indexed(token: str, rows: list, least: int, threshold: float) -> Items:
+    """The worker's index of the block, kept from task to task; of one block at a time."""
+    if token not in _INDEX:
+        _INDEX.clear()
+        _INDEX[token] = Items(rows, least, threshold)
+    return _INDEX[token]
+
+
 def decontaminate(docs: DataFrame, benchmark: DataFrame, threshold: float = THRESHOLD, least: int = SEED) -> DataFrame:
     """Each document with the item that it covers most, if over the threshold, and the verdict.
 
-    Pairs that cannot reach the threshold are not tiled: their coverage shows as 0, without item.
+    Items covered less show as none, with coverage 0. doc_id may be a struct.
     """
     spark = docs.sparkSession
     store.prepare(spark)
     rows = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.col("text").alias("item"))
     size = F.coalesce(F.length("item"), F.lit(0)) / 2 + 1
     blocks = int((rows.agg(F.sum(size)).first()[0] or 0) // BLOCK_TOKENS) + 1
-    parts = []
-    own = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    own = docs.select(store.identity(docs, "doc_id"), "text")
     if blocks > 1:
-        own = own.withColumn("row_key", F.xxhash64("doc_id", "text"))
+        own = own.withColumn("row_key", F.xxhash64("text"))
+    result = RESULT.replace("doc_id long", f"doc_id {own.schema['doc_id'].dataType.simpleString()}")
+    every = None
     for b in range(blocks):
         block = rows.filter(F.pmod(F.xxhash64("item_id", "item"), F.lit(blocks)) == b) if blocks > 1 else rows
         sent = spark.sparkContext.broadcast([(r["item_id"], r["item"]) for r in block.collect()])
 
-        def task(batches: Iterator[pa.RecordBatch], sent=sent) -> Iterator[pa.RecordBatch]:
-            items = Items(sent.value, least)
+        def task(batches: Iterator[pa.RecordBatch], sent=sent, token=uuid.uuid4().hex) -> Iterator[pa.RecordBatch]:
             for batch in batches:
+                items = _indexed(token, sent.value, least, threshold)
                 for first, piece in textkit.pieces(batch.column(1), PIECE):
                     names, at = tokens(piece)
-                    best = items.judge(names, at, threshold)
-                    out = [batch.column(0).slice(first, len(piece)), pa.array(np.diff(at)), pa.array([None if k is None else items.ids[k] for k, _, _ in best], pa.int64()), pa.array([c for _, c, _ in best], pa.float64()), pa.array([t for _, _, t in best], pa.int64()), pa.array([k is not None and c >= threshold for k, c, _ in best])]
+                    best = items.judge(names, at)
+                    out = [batch.column(0).slice(first, len(piece)), pa.array(np.diff(at)), pa.array([None if k is None else items.ids[k] for k, _, _ in best], pa.int64()), pa.array([c for _, c, _ in best], pa.float64()), pa.array([t for _, _, t in best], pa.int64()), pa.array([k is not None for k, _, _ in best])]
                     more = [batch.column(2).slice(first, len(piece))] if batch.num_columns > 2 else []
                     yield pa.RecordBatch.from_arrays(out + more, ["doc_id", "n_tokens", "item_id", "coverage", "n_tiles", "contaminated", "row_key"][: 6 + len(more)])
 
-        parts.append(own.mapInArrow(task, RESULT + (", row_key long" if blocks > 1 else "")))
-    if blocks == 1:
-        return parts[0]
-    every = parts[0]
-    for p in parts[1:]:
-        every = every.unionByName(p)
-    pick = F.max_by(F.struct("item_id", "coverage", "n_tiles", "contaminated"), F.struct("coverage", -F.col("item_id"))).alias("best")
+        part = own.mapInArrow(task, result + (", row_key long" if blocks > 1 else ""))
+        if blocks == 1:
+            return part
+        part = store.written(part, "block")
+        sent.destroy()
+        every = part if every is None else every.unionByName(part)
+    rank = F.struct("contaminated", "coverage", F.col("item_id").isNull(), -F.col("item_id"))
+    pick = F.max_by(F.struct("item_id", "coverage", "n_tiles", "contaminated"), rank).alias("best")
     each = every.groupBy("doc_id", "row_key", "n_tokens").agg(pick, F.count(F.lit(1)).alias("times"))
     again = F.explode(F.sequence(F.lit(1), (F.col("times") / blocks).cast("int")))
     return each.select("doc_id", "n_tokens", "best.*", again.alias("nth")).drop("nth")

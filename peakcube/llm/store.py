@@ -7,7 +7,9 @@ import tempfile
 import uuid
 from functools import lru_cache
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 
 #: Rows in an Arrow batch at most: whole texts travel in them, and a batch is held in memory.
@@ -65,6 +67,12 @@ def discard(df: DataFrame) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def identity(df: DataFrame, name: str) -> Column:
+    """The column that tells rows apart: a number, or a struct as it is."""
+    column = F.col(name)
+    return column if isinstance(df.schema[name].dataType, StructType) else column.cast("long").alias(name)
+
+
 def width(df: DataFrame, spark: SparkSession) -> int:
     """Number of tasks for work that carries whole texts: the session's shuffle partitions."""
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
