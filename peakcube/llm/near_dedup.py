@@ -9,8 +9,8 @@ hashes to one of t coordinates, in round t + j all go to coordinate j, and a coo
 the smallest (round, hash). Rounds go on until every coordinate is filled, so none is ever empty,
 and agreement between sketches concentrates about the similarity. Groups of ROWS coordinates give
 candidates, as many as keep a link at the threshold from sharing none with a chance of at most
-MISSED: 28 at 0.85, where it is (1 - 0.85**5)**28, about 7e-8, and 41 at 0.80. Candidates are
-confirmed on the sets of whole texts.
+MISSED: 28 at 0.85, where it is (1 - 0.85**5)**28, about 7e-8, and 41 at 0.80. Sketches work on
+64-bit names of shingles; every link is confirmed on the sets of whole texts, word by word.
 
 Documents with equal sets form one class first, so copies are never paired. In a bucket, classes
 are paired with its most copied class, its first one and their neighbours in order. In buckets
@@ -20,7 +20,7 @@ at once and give out links alone, so no pair becomes a row unless it is a link.
 different groups is lost, and links inside a group are not needed.
 
 Nulls: a null doc_id is kept and ignored in minima; repeated rows each give a row. Other columns
-are ignored.
+are ignored. Rows are told apart by ord (the doc_id) and row_key (a hash of the text) together.
 """
 
 from __future__ import annotations
@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from . import store, textkit
+from . import repeats, store, textkit
 from .components import components
 
 WORDS, PERCENT = 5, 85
@@ -62,7 +62,7 @@ def agree_of(percent: int) -> int:
 
 
 COORDINATES = bands_of(PERCENT) * ROWS
-SCANNED = "doc_id long, row_key long, n_shingles long, k1 long, k2 long, sketch binary"
+SCANNED = "doc_id long, ord long, row_key long, n_shingles long, k1 long, k2 long, sketch binary"
 
 
 def shingle_sets(texts: pa.Array) -> list[np.ndarray]:
@@ -79,6 +79,20 @@ def shingle_sets(texts: pa.Array) -> list[np.ndarray]:
     return out
 
 
+def exact_sets(texts: pa.Array) -> list[np.ndarray]:
+    """Sorted distinct shingles of each text as numbers, equal among these texts where all words are."""
+    words, at = textkit.words(pc.ascii_lower(pc.fill_null(texts, "")))
+    codes = np.append(words.dictionary_encode().indices.to_numpy().astype(np.int64) + 1, np.zeros(WORDS, np.int64))
+    n = np.diff(at)
+    count = np.where(n >= WORDS, n - WORDS + 1, np.minimum(n, 1))
+    start, end = repeats.ragged(at[:-1], count), np.repeat(at[1:], count)
+    kinds, named = int(codes.max(initial=0)) + 1, codes[start]
+    for k in range(1, WORDS):  # a number for each pair of a number and the next word; none stands behind a short text
+        named = np.unique(named * kinds + np.where(start + k < end, codes[start + k], 0), return_inverse=True)[1]
+    ends = np.cumsum(count)
+    return [np.unique(named[b - c : b]) for b, c in zip(ends.tolist(), count.tolist(), strict=True)]
+
+
 def sketches(sets: list[np.ndarray], t: int = COORDINATES) -> np.ndarray:
     """Sketch of each set (rows; all ones for an empty set), its t coordinates cut to 16 bits."""
     sizes = np.fromiter(map(len, sets), np.int64, len(sets))
@@ -99,19 +113,19 @@ def sketches(sets: list[np.ndarray], t: int = COORDINATES) -> np.ndarray:
 
 
 def scan(docs: DataFrame, coordinates: int = COORDINATES) -> DataFrame:
-    """doc_id, row_key, set size, 128-bit set name and sketch of every row."""
+    """doc_id, ord, row_key, set size, 128-bit set name and sketch of every row."""
     store.prepare(docs.sparkSession)
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for first, piece in textkit.pieces(batch.column(2), PIECE):
+            for first, piece in textkit.pieces(batch.column(3), PIECE):
                 sets = shingle_sets(piece)
                 drawn = sketches(sets, coordinates)
                 names = [xxhash.xxh3_128_intdigest(s.data) for s in sets]
                 halves = [pa.array(np.array([x >> s & (2**64 - 1) for x in names], np.uint64).view(np.int64)) for s in (64, 0)]
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(piece)), batch.column(1).slice(first, len(piece)), pa.array(map(len, sets), pa.int64(), size=len(sets)), *halves, pa.array([x.tobytes() for x in drawn], pa.binary())], ["doc_id", "row_key", "n_shingles", "k1", "k2", "sketch"])
+                yield pa.RecordBatch.from_arrays([*(batch.column(i).slice(first, len(piece)) for i in range(3)), pa.array(map(len, sets), pa.int64(), size=len(sets)), *halves, pa.array([x.tobytes() for x in drawn], pa.binary())], ["doc_id", "ord", "row_key", "n_shingles", "k1", "k2", "sketch"])
 
-    return docs.select("doc_id", "row_key", "text").mapInArrow(task, SCANNED)
+    return docs.select("doc_id", "ord", "row_key", "text").mapInArrow(task, SCANNED)
 
 
 def _likely(pairs: DataFrame, percent: int) -> DataFrame:
@@ -135,16 +149,21 @@ def _confirmed(pairs: DataFrame, texts: DataFrame, percent: int) -> DataFrame:
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets: list[dict] = []
-            for node, text in ((0, 2), (1, 3)):  # each text of the batch once
-                first = {k: i for i, k in enumerate(batch.column(node).to_pylist())}
-                sets.append(dict(zip(first, shingle_sets(batch.column(text).take(pa.array(first.values(), pa.int64()))), strict=True)))
-            keep = []
-            for a, b in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-                x, y = sets[0][a], sets[1][b]
-                shared = len(np.intersect1d(x, y, assume_unique=True))
-                keep.append(100 * shared >= percent * (len(x) + len(y) - shared))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
+            for lo, piece in textkit.pieces(pc.binary_join_element_wise(batch.column(2), batch.column(3), ""), 4 * PIECE):
+                pairs = list(zip(*(batch.column(c).slice(lo, len(piece)).to_pylist() for c in (0, 1)), strict=True))
+                first: dict = {}  # each text of the piece once
+                for i, (a, b) in enumerate(pairs):
+                    first.setdefault(a, (2, lo + i))
+                    first.setdefault(b, (3, lo + i))
+                texts = pa.concat_arrays([batch.column(c).take(pa.array([i for k, i in first.values() if k == c], pa.int64())) for c in (2, 3)])
+                nodes = [x for c in (2, 3) for x, (k, _) in first.items() if k == c]
+                sets = dict(zip(nodes, exact_sets(texts), strict=True))
+                keep = []
+                for a, b in pairs:
+                    x, y = sets[a], sets[b]
+                    shared = len(np.intersect1d(x, y, assume_unique=True))
+                    keep.append(100 * shared >= percent * (len(x) + len(y) - shared))
+                yield pa.RecordBatch.from_arrays([batch.column(c).slice(lo, len(piece)) for c in (0, 1)], ["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     return both.select("a", "b", "ta", "tb").mapInArrow(task, "a long, b long")
 
@@ -200,12 +219,12 @@ def _across(open_: DataFrame, texts: DataFrame, width: int, percent: int) -> Dat
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id (smallest doc_id reachable by links) and kept, for every row.
 
-    Beside them row_key, equal for rows of one doc_id and text, and group, a number for each
+    Beside them ord and row_key, equal for rows of one doc_id and text, and group, a number for each
     component (null for a row without words), which also tells apart documents without doc_id.
     """
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("row_key", F.xxhash64("doc_id", "text"))
+    rows = repeats.keyed(docs)
     scanned = store.written(scan(rows, bands_of(percent) * ROWS), "sketches")
-    classes = scanned.filter("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("least"), F.min("row_key").alias("row_key"), F.first("n_shingles").alias("n"), F.count(F.lit(1)).alias("times"), F.first("sketch").alias("sketch"))
+    classes = scanned.filter("n_shingles > 0").groupBy("k1", "k2").agg(F.min("doc_id").alias("least"), F.min(F.struct(*repeats.ROW)).alias("row"), F.first("n_shingles").alias("n"), F.count(F.lit(1)).alias("times"), F.first("sketch").alias("sketch"))
     classes = store.written(classes.withColumn("node", F.monotonically_increasing_id()), "classes")
 
     width = 2 * ROWS
@@ -230,8 +249,8 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     likely = store.written(_likely(told(star), percent), "pairs")
 
     # The texts of classes that share a bucket, one for each class.
-    wanted = members.select("node").distinct().join(classes.select("node", "row_key"), "node")
-    texts = rows.select("row_key", "text").join(wanted, "row_key")
+    wanted = members.select("node").distinct().join(classes.select("node", "row.*"), "node")
+    texts = rows.select(*repeats.ROW, "text").join(wanted, repeats.ROW)
     texts = store.written(texts.dropDuplicates(["node"]).select("node", "text"), "texts")
     links = store.written(_confirmed(likely, texts, percent), "links")
     roots = store.written(components(links), "roots")
@@ -241,7 +260,8 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     mixed = grouped.groupBy("bucket").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo < hi").select("bucket")
     mixed = store.written(mixed, "mixed-buckets")
     open_ = store.written(grouped.join(mixed, "bucket"), "mixed")
-    more = store.written(_across(open_, texts, store.width(docs, docs.sparkSession), percent), "links")
+    across = store.written(_across(open_, texts, store.width(docs, docs.sparkSession), percent), "across")
+    more = store.written(_confirmed(across, texts, percent), "links")
     if not more.isEmpty():
         roots = store.written(components(links.unionByName(more)), "roots")
 
@@ -251,4 +271,4 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     single = classes.select("k1", "k2", "least", "node")
     label = single.join(named, "node", "left").select("k1", "k2", F.coalesce("smallest", "least").alias("component"), F.coalesce("root", "node").alias("group"))
     out = scanned.join(label, ["k1", "k2"], "left").withColumn("component_id", F.when(F.col("n_shingles") > 0, F.col("component")).otherwise(F.col("doc_id")))
-    return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"), "row_key", "group")
+    return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"), *repeats.ROW, "group")
