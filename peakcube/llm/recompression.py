@@ -162,23 +162,23 @@ def finder(window: int, rounds: tuple[str, ...]):
 
 
 def _windows(asked: DataFrame, window: int) -> DataFrame:
-    """Digests (w, w2) of every window of asked segments (text; lists anchor, seg, seg2, m, p, n)."""
+    """Digests (w, w2) of every window of asked segments (text; lists kind, m, p, n)."""
 
     def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for lo, piece in textkit.pieces(batch.column(0), PIECE):
                 words, bounds = textkit.words(piece)
                 body, at = textkit.joined(words)
-                (anchor, seg, seg2, m, p, n), row = repeats.asked(batch, 1, 6, lo, len(piece))
+                (kind, m, p, n), row = repeats.asked(batch, 1, 4, lo, len(piece))
                 for a in range(0, len(n), 1024):
                     part = slice(a, a + 1024)
                     which = np.repeat(np.arange(len(n))[part], n[part])
                     i = repeats.ragged((p + bounds[row])[part], n[part])
                     made = textkit.digests(body, at[i], at[i + window] - 1)
-                    cols = (anchor[which], seg[which], seg2[which], m[which], i - (p + bounds[row])[which], made[:, 0], made[:, 1])
-                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in cols], [*SEGMENT, "m", "at", "w", "w2"])
+                    cols = (kind[which], m[which], i - (p + bounds[row])[which], made[:, 0], made[:, 1])
+                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in cols], ["kind", "m", "at", "w", "w2"])
 
-    return asked.select("text", *SEGMENT, "m", "p", "n").mapInArrow(task, "anchor long, seg long, seg2 long, m long, at long, w long, w2 long")
+    return asked.select("text", "kind", "m", "p", "n").mapInArrow(task, "kind long, m long, at long, w long, w2 long")
 
 
 def find_repeats(rows: DataFrame, window: int = WINDOW, rounds: tuple[str, ...] = ROUNDS) -> DataFrame:
@@ -189,17 +189,17 @@ def find_repeats(rows: DataFrame, window: int = WINDOW, rounds: tuple[str, ...]
     hot = store.written(found.join(shared, "anchor"), "shared")
     store.discard(found)
     place = F.min(F.struct("ord", "row_key", "p", "n")).alias("r")
-    kinds = store.written(hot.groupBy(*SEGMENT, "lo").agg(place).select(*SEGMENT, "lo", F.col("r.ord").alias("m"), "r.*"), "kinds")
+    kinds = store.written(hot.groupBy(*SEGMENT, "lo").agg(place).select(*SEGMENT, "lo", F.col("r.ord").alias("m"), "r.*").withColumn("kind", F.monotonically_increasing_id()), "kinds")
     # A segment equal to one in a smaller document goes whole.
-    placed = hot.select(*ROW, *SEGMENT, "p", "n").join(kinds.select(*SEGMENT, "m"), SEGMENT)
+    placed = hot.select(*ROW, *SEGMENT, "p", "n").join(kinds.select(*SEGMENT, "kind", "m"), SEGMENT)
     whole = placed.filter("ord > m").select(*ROW, F.col("p").alias("start"), (F.col("p") + F.col("n") - 1 + window).alias("stop"))
     # First occurrences of a segment whose anchor occurs earlier: window by window.
     open_ = store.written(kinds.filter("m > lo").select("anchor").distinct(), "open")
-    asked = repeats.listed(kinds.join(open_, "anchor", "left_semi"), *SEGMENT, "m", "p", "n")
+    asked = repeats.listed(kinds.join(open_, "anchor", "left_semi"), "kind", "m", "p", "n")
     windows = store.written(_windows(repeats.with_texts(rows, asked).dropDuplicates(ROW), window), "windows")
     first = store.written(windows.groupBy("w", "w2").agg(F.min("m").alias("first"), F.max("m").alias("last")).filter("first < last").select("w", "w2", "first"), "names")
-    again = windows.join(first, ["w", "w2"]).filter("m > first").select(*SEGMENT, "m", "at")
-    part = placed.filter("ord = m").join(again, [*SEGMENT, "m"]).select(*ROW, (F.col("p") + F.col("at")).alias("start"), (F.col("p") + F.col("at") + window).alias("stop"))
+    again = windows.join(first, ["w", "w2"]).filter("m > first").select("kind", "at")
+    part = placed.filter("ord = m").join(again, "kind").select(*ROW, (F.col("p") + F.col("at")).alias("start"), (F.col("p") + F.col("at") + window).alias("stop"))
     return whole.unionByName(part)
 
 
