@@ -157,7 +157,7 @@ def _scored(rows: DataFrame, languages: list[str], table: np.ndarray, markup: bo
                 flat = pa.ListArray.from_arrays(pa.array(np.arange(len(n) + 1) * len(logs), pa.int32()), pa.array(scores.ravel()))
                 yield pa.RecordBatch.from_arrays([*(c.slice(first, len(piece)) for c in batch.columns[:4]), pa.array(_sums(letter, at).astype(np.int64)), flat], ["id", "host", "declared", "suffix", "letters", "evidence"])
 
-    return rows.select("id", "host", "declared", "suffix", "text").mapInArrow(task, "id long, host string, declared string, suffix string, letters long, evidence array<double>")
+    return rows.select("id", "host", "declared", "suffix", "text").mapInArrow(task, f"id {rows.schema['id'].dataType.simpleString()}, host string, declared string, suffix string, letters long, evidence array<double>")
 
 
 def _numbers(values: list[float]) -> Column:
@@ -204,7 +204,7 @@ def identify(rows: DataFrame, languages: list[str], table: np.ndarray, markup: b
 def document_rows(docs: DataFrame) -> DataFrame:
     """Documents as rows to identify: the source is the host; no markup, no address."""
     nothing = F.lit(None).cast("string")
-    return docs.select(F.col("doc_id").cast("long").alias("id"), F.col("source").alias("host"), nothing.alias("declared"), nothing.alias("suffix"), "text")
+    return docs.select(store.identity(docs, "doc_id").alias("id"), F.col("source").alias("host"), nothing.alias("declared"), nothing.alias("suffix"), "text")
 
 
 def page_rows(pages: DataFrame) -> DataFrame:

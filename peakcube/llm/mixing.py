@@ -9,15 +9,22 @@ and passes go on until no untaken document fits what is left. The document that
 longer than the gap it leaves, so every pass shrinks the choice; in an order that knows nothing of
 sizes the number of passes grows like the logarithm of the documents.
 
+Patterns are the only thing that reaches the driver, and at most MOST_PATTERNS of them. With more,
+where documents have one source each, quotas come from aggregates alone: sources not above a level
+times their weight are filled to their limit, and the level is raised until no other one joins
+them; a source then gives its own quota, which is the cheapest flow. More patterns than that of
+sources that overlap raise an error.
+
 Nulls: a null text has size 0, a null doc_id is kept, a null source is a source, last in order.
-An empty table gives no rows. Patterns are the only thing that reaches the driver; more than
-MOST_PATTERNS of them raise an error rather than collect an unbounded table.
+Repeated rows each give a row and are chosen one by one; other columns are ignored. An empty table
+gives no rows.
 """
 
 from __future__ import annotations
 
 import heapq
 from collections import defaultdict
+from itertools import accumulate
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -125,50 +132,89 @@ def _taken() -> Column:
     return F.coalesce((F.col("size") > 0) & F.exists("passes", by), F.lit(False))
 
 
-def _passes(rows: DataFrame, rest: dict[str, int]) -> DataFrame:
-    """pattern and its passes; rest: tokens of each pattern to take. A pass sends one row a pattern to the driver."""
-    spark, gap, passes = rows.sparkSession, dict(rest), {p: [] for p in rest}
-    told = lambda names: F.broadcast(spark.createDataFrame([(p, gap[p], passes[p]) for p in names], f"pattern string, gap long, passes {PASS}"))
+def _passes(rows: DataFrame, plan: DataFrame, told) -> DataFrame:
+    """pattern and its passes; plan: pattern and rest, the tokens to take. Every pass writes the patterns' state."""
     by_range = Window.partitionBy("pattern").orderBy("piece")
     at_end = Window.partitionBy("pattern").orderBy("order", "row").rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    going = [p for p in rest if gap[p] > 0]
-    while going:
+    state = store.written(plan.select("pattern", F.col("rest").alias("gap"), F.expr(f"cast(array() as {PASS})").alias("passes"), (F.col("rest") > 0).alias("going")), "passes")
+    while not state.filter("going").isEmpty():
+        going = state.filter("going").select("pattern", "gap", "passes")
         fits = rows.join(told(going), "pattern").filter((F.col("size") > 0) & (F.col("size") <= F.col("gap")) & ~_taken())
         ranges = fits.groupBy("pattern", "piece").agg(F.sum("size").alias("held"), F.first("gap").alias("most"))
         upto = ranges.withColumn("upto", F.sum("held").over(by_range))
         ends = upto.groupBy("pattern").agg(F.min(F.when(F.col("upto") > F.col("most"), F.col("piece"))).alias("last"), F.coalesce(F.max(F.when(F.col("upto") <= F.col("most"), F.col("upto"))), F.lit(0)).alias("before"))
-        inside = fits.join(F.broadcast(ends), "pattern").filter(F.col("piece") == F.col("last")).withColumn("upto", F.col("before") + F.sum("size").over(at_end)).filter(F.col("upto") <= F.col("gap"))
+        ends = store.written(ends, "ends")
+        inside = fits.join(told(ends), "pattern").filter(F.col("piece") == F.col("last")).withColumn("upto", F.col("before") + F.sum("size").over(at_end)).filter(F.col("upto") <= F.col("gap"))
         cut = inside.groupBy("pattern").agg(F.max("upto").alias("upto"), F.max(F.struct("order", "row")).alias("cut"))
-        found = ends.join(cut, "pattern", "left").select("pattern", "last", F.coalesce("upto", "before").alias("took"), "cut.order", "cut.row").collect()
-        for r in found:
-            passes[r["pattern"]].append((gap[r["pattern"]], r["last"], r["order"], r["row"]))
-            gap[r["pattern"]] -= r["took"]
-        going = [r["pattern"] for r in found if r["last"] is not None and gap[r["pattern"]] > 0]
-    return told(rest).drop("gap")
+        found = ends.join(cut, "pattern", "left").select("pattern", "last", F.coalesce("upto", "before").alias("took"), F.col("cut.order").alias("order"), F.col("cut.row").alias("row"))
+        left = F.col("gap") - F.coalesce("took", F.lit(0))
+        here = F.struct(F.col("gap").alias("gap"), F.col("last").alias("last"), F.col("order").alias("order"), F.col("row").alias("row"))
+        done = F.when(F.col("took").isNotNull(), F.concat("passes", F.array(here).cast(PASS))).otherwise(F.col("passes"))
+        more = F.col("took").isNotNull() & F.col("last").isNotNull() & (left > 0)
+        state = store.written(state.join(told(found), "pattern", "left").select("pattern", left.alias("gap"), done.alias("passes"), more.alias("going")), "passes")
+    return state.select("pattern", "passes")
+
+
+def _plan_by_flow(patterns: dict[str, tuple[list, int]], weights: tuple, share: float, most: int) -> list[tuple]:
+    sizes: dict = defaultdict(int)
+    for names, n in patterns.values():
+        for s in names:
+            sizes[s] += n
+    targets = quotas(sizes, weights, share, most)
+    given = {p: sum(x.values()) for p, x in route(patterns, targets, most).items()}
+    return [(p, sizes[m[0]] if m else 0, float(targets[m[0]]) if m else 0.0, given[p] // n if n else 0, given[p] % n if n else 0) for p, (m, n) in patterns.items()]
+
+
+def _plan_by_tables(patterns: DataFrame, weights: tuple, share: float, most: int) -> DataFrame:
+    """The same for any number of patterns of one source, by aggregates."""
+    spark = patterns.sparkSession
+    one = patterns.select("pattern", F.col("members")[0].alias("source"), "size", (F.size("members") == 0).alias("none"))
+    own = one.filter("not none").repartitionByRange(store.width(one, spark), F.col("source").asc_nulls_last()).sortWithinPartitions(F.col("source").asc_nulls_last())
+    inner = F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
+    placed = store.written(own.select("pattern", "size", F.spark_partition_id().alias("part"), inner.alias("place")), "sources")
+    counts = sorted((r["part"], r["count"]) for r in placed.groupBy("part").count().collect())  # one row a partition
+    firsts = list(zip((p for p, _ in counts), accumulate((n for _, n in counts), initial=0), strict=False))
+    order = F.broadcast(spark.createDataFrame(firsts, "part int, first long"))
+    weight = F.element_at(F.array(*(F.lit(float(w)) for w in weights)), (F.pmod(F.col("first") + F.col("place"), F.lit(len(weights))) + 1).cast("int"))
+    table = store.written(placed.join(order, "part").select("pattern", "size", weight.alias("weight")), "weights")
+    total, heavy = table.agg(F.sum("size"), F.sum("weight")).first()
+    level, full = share * (total or 0) / (heavy or 1), -1
+    while True:
+        above = F.col("weight") * level > F.col("size") * most
+        held, open_, n = table.agg(F.sum(F.when(above, F.col("size") * most)), F.sum(F.when(~above, F.col("weight"))), F.count_if(above)).first()
+        if n == full or not open_:
+            break
+        level, full = (share * total - (held or 0)) / open_, n
+    target = F.when(above, (F.col("size") * most).cast("double")).otherwise(F.col("weight") * level)
+    give = F.least(F.rint(target).cast("long"), F.col("size") * most)
+    some = F.col("size") > 0
+    planned = table.select("pattern", F.col("size").alias("source_size"), target.alias("target"), F.when(some, F.floor(give / F.col("size"))).otherwise(0).cast("long").alias("whole"), F.when(some, give % F.col("size")).otherwise(0).cast("long").alias("rest"))
+    zero = F.lit(0).cast("long")
+    return planned.unionByName(one.filter("none").select("pattern", zero.alias("source_size"), F.lit(0.0).alias("target"), zero.alias("whole"), zero.alias("rest")))
 
 
 def mix(docs: DataFrame, members: Column | None = None, weights: tuple[float, ...] = (5, 2, 1), share: float = 1.0, most: int = 3, seed: int = 42) -> DataFrame:
     """Every document with size, source_size, target (both of its first source) and taken tokens.
 
-    members: an array of the sources a document belongs to; by default its one source.
+    members: an array of the sources a document belongs to; by default its one source. doc_id may
+    be a struct.
     """
     spark = docs.sparkSession
     own = F.array_sort(F.array_distinct(members)) if members is not None else F.array("source")
     key = F.xxhash64(F.lit(seed), F.col("doc_id"), F.xxhash64("text"))
-    rows = store.written(docs.select(F.col("doc_id").cast("long").alias("doc_id"), own.alias("members"), size_of(F.col("text")).alias("size"), key.alias("order")).withColumn("pattern", F.coalesce(F.to_json("members"), F.lit("[]"))).withColumns({"piece": F.shiftrightunsigned(F.col("order"), 65 - RANGES.bit_length()).cast("int"), "row": F.monotonically_increasing_id()}), "sizes")
-    summed = rows.groupBy("pattern").agg(F.first("members").alias("members"), F.sum("size").alias("size")).limit(MOST_PATTERNS + 1).collect()
-    if len(summed) > MOST_PATTERNS:
-        raise ValueError(f"more than {MOST_PATTERNS} membership patterns")
-    patterns = {r["pattern"]: (list(r["members"] or []), r["size"]) for r in summed}
-    sizes: dict = defaultdict(int)
-    for names, n in patterns.values():
-        for s in names:
-            sizes[s] += n
-    targets = quotas(sizes, weights, share, most)
-    given = {p: sum(x.values()) for p, x in route(patterns, targets, most).items()}
-    plan = [(p, sizes[m[0]] if m else 0, float(targets[m[0]]) if m else 0.0, given[p] // n if n else 0, given[p] % n if n else 0) for p, (m, n) in patterns.items()]
-    told = F.broadcast(spark.createDataFrame(plan, "pattern string, source_size long, target double, whole long, rest long"))  # at most MOST_PATTERNS rows
-    chosen = rows.join(told, "pattern").join(_passes(rows, {p: x[4] for p, x in zip(patterns, plan, strict=True)}), "pattern")
+    rows = store.written(docs.select(store.identity(docs, "doc_id"), own.alias("members"), size_of(F.col("text")).alias("size"), key.alias("order")).withColumn("pattern", F.coalesce(F.to_json("members"), F.lit("[]"))).withColumns({"piece": F.shiftrightunsigned(F.col("order"), 65 - RANGES.bit_length()).cast("int"), "row": F.monotonically_increasing_id()}), "sizes")
+    patterns = store.written(rows.groupBy("pattern").agg(F.first("members").alias("members"), F.sum("size").alias("size")), "patterns")
+    few = patterns.count() <= MOST_PATTERNS
+    told = F.broadcast if few else (lambda df: df)  # at most MOST_PATTERNS rows
+    if few:
+        summed = {r["pattern"]: (list(r["members"] or []), r["size"]) for r in patterns.collect()}
+        plan = spark.createDataFrame(_plan_by_flow(summed, weights, share, most), "pattern string, source_size long, target double, whole long, rest long")
+    elif patterns.filter(F.size("members") > 1).isEmpty():
+        plan = _plan_by_tables(patterns, weights, share, most)
+    else:
+        raise ValueError(f"more than {MOST_PATTERNS} membership patterns of sources that overlap")
+    plan = store.written(plan, "plan")
+    chosen = rows.join(told(plan), "pattern").join(told(_passes(rows, plan, told)), "pattern")
     chosen = chosen.withColumn("extra", _taken().cast("long"))
     copies = F.least(F.col("whole") + F.col("extra"), F.lit(most))
     return chosen.select("doc_id", "size", "source_size", "target", (F.col("size") * copies).alias("taken"), copies.alias("copies"))

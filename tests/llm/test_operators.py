@@ -136,6 +136,31 @@ def test_near_dedup(spark, rows, docs):
     assert near_dedup.near_duplicates(docs.limit(0)).count() == 0
 
 
+def test_exact_sets():
+    texts = ["a b c d e f a b c d e", "A b", "a  B", "a b c", None, "", "f a b c d", "a b c d e"]
+    sets = near_dedup.exact_sets(pa.array(texts))
+    want = [shingles(t) for t in texts]
+    for i in range(len(texts)):
+        assert len(sets[i]) == len(want[i])
+        for j in range(i):
+            assert len(np.intersect1d(sets[i], sets[j])) == len(want[i] & want[j])
+
+
+def test_bands_find_links_near_the_threshold():
+    """Of 3,000 pairs whose similarity is just over the threshold, all share a band."""
+    rng = np.random.default_rng(6)
+    for percent in (85, 80):
+        t = near_dedup.bands_of(percent) * near_dedup.ROWS
+        sets = []
+        for _ in range(3000):
+            n = int(rng.integers(40, 400))
+            changed = int(n * (100 - percent) / (100 + percent))  # of n shingles on either side
+            x = rng.integers(0, 2**63, n + changed).astype(np.uint64)
+            sets += [np.unique(x[:n]), np.unique(x[changed:])]
+        drawn = near_dedup.sketches(sets, t).reshape(3000, 2, -1, near_dedup.ROWS)
+        assert (drawn[:, 0] == drawn[:, 1]).all(axis=2).any(axis=1).all()
+
+
 def test_near_dedup_of_a_hot_group(spark, monkeypatch):
     """Near copies at all distances from a base, so that links and near misses share buckets."""
     monkeypatch.setattr(near_dedup, "ASKED", 2000)
@@ -173,6 +198,38 @@ def test_quotas_and_flow():
     assert max(sum(x.values()) for x in out.values()) <= 20  # second copies of both before third ones of one
 
 
+def test_flow_is_cheapest():
+    """Small cases against all ways to give tokens: the flow is as large as can be, and no way of that size is cheaper."""
+    from itertools import product
+
+    rng = random.Random(5)
+    for _ in range(40):
+        sources = ["a", "b"][: rng.randint(1, 2)]
+        patterns = {f"p{i}": (rng.sample(sources, rng.randint(1, len(sources))), rng.randint(0, 2)) for i in range(rng.randint(1, 3))}
+        targets = {s: rng.randint(0, 7) for s in sources}
+        gives = [(p, s) for p, (m, _) in patterns.items() for s in m]
+        price = lambda t, size: sum(min(size, max(0, t - c * size)) * c * (c + 1) // 2 for c in range(3))
+        best = (0, 0)
+        for x in product(*(range(min(3 * patterns[p][1], targets[s]) + 1) for p, s in gives)):
+            by_pattern = {p: sum(n for n, (q, _) in zip(x, gives) if q == p) for p in patterns}
+            if all(sum(n for n, (_, r) in zip(x, gives) if r == s) <= targets[s] for s in sources) and all(by_pattern[p] <= 3 * patterns[p][1] for p in patterns):
+                best = max(best, (sum(x), -sum(price(by_pattern[p], patterns[p][1]) for p in patterns)))
+        out = mixing.route(patterns, targets)
+        total = sum(sum(g.values()) for g in out.values())
+        assert (total, -sum(price(sum(out[p].values()), patterns[p][1]) for p in patterns)) == best
+
+
+def test_mixing_of_many_sources(spark, rows, docs, monkeypatch):
+    """More sources than the driver takes: the same mix, by tables alone."""
+    df = docs.unionByName(spark.createDataFrame([(500 + i, "w " * (1 + 7 * i), "en", f"t{i:02}", 0) for i in range(20)], SCHEMA), allowMissingColumns=True)
+    few = sorted(map(tuple, mixing.mix(df).collect()))
+    monkeypatch.setattr(mixing, "MOST_PATTERNS", 3)
+    many = sorted(map(tuple, mixing.mix(df).collect()))
+    assert [r[:3] + r[4:] for r in many] == [r[:3] + r[4:] for r in few] and [r[3] for r in many] == pytest.approx([r[3] for r in few])
+    with pytest.raises(ValueError):
+        mixing.mix(df, F.array(F.col("source"), F.lit("all")))
+
+
 def test_mixing(spark, rows, docs):
     got = mixing.mix(docs).collect()
     sizes, by = {}, {}
@@ -633,7 +690,65 @@ def test_tiling():
             a = rng.randrange(len(item))
             doc += item[a : a + rng.randint(1, 12)]
         got = decontaminate.tile(np.array(doc, np.uint64), np.array(item, np.uint64), 3)
-        assert got == tiled(doc, item, min(3, len(item)))
+        assert got == (tiled(doc, item, 3) if len(item) >= 3 else (0, 0))
+
+
+def test_tiling_of_repetitive_pairs():
+    """One word 20,000 times against 3,000 times: bounded work, the whole item covered by one tile."""
+    doc, item = np.full(20_000, 5, np.uint64), np.full(3_000, 5, np.uint64)
+    assert decontaminate.tile(doc, item, 5) == (3_000, 1)
+    item[1000] = 6
+    assert decontaminate.tile(doc, item, 5) == (2_999, 2)
+
+
+@pytest.mark.parametrize("block", [4_000_000, 80])
+def test_decontamination_by_brute_force(spark, block, monkeypatch):
+    """The whole operator against tiling every pair, with seeds common to all items and equal items."""
+    monkeypatch.setattr(decontaminate, "BLOCK_TOKENS", block)
+    rng = random.Random(11)
+    prose = lambda k, n=40: [f"w{rng.randint(0, n)}" for _ in range(k)]
+    common = prose(8)
+    items = [(i, common + prose(rng.randint(0, 25)) + common[:6]) for i in range(12)]
+    items += [(40, items[3][1]), (2, items[5][1]), (50, ["a", "b"]), (51, ["z"] * 30), (52, [])]
+    docs = []
+    for i in range(60):
+        words = prose(rng.randint(0, 40))
+        for _ in range(rng.randint(0, 4)):
+            x = rng.choice(items)[1]
+            if x:
+                a = rng.randrange(len(x))
+                at = rng.randint(0, len(words))
+                words[at:at] = x[a : a + rng.randint(1, 30)]
+        docs.append((i, words))
+    docs += [(70, ["z"] * 100), (71, ["a", "b"]), (72, common), (70, ["z"] * 100)]
+    want = []
+    for i, words in docs:
+        best = (None, 0.0, 0)
+        for k, item in sorted(items, key=lambda x: (x[0], " ".join(x[1]))):
+            if len(item) >= 5:
+                covered, tiles = tiled(words, item, 5)
+                if covered / len(item) >= decontaminate.THRESHOLD and covered / len(item) > best[1]:
+                    best = (k, covered / len(item), tiles)
+        want.append((i, len(words), -1 if best[0] is None else best[0], round(best[1], 9), best[2], best[0] is not None))
+    df = spark.createDataFrame([(i, " ".join(w)) for i, w in docs], "doc_id long, text string")
+    bm = spark.createDataFrame([(i, " ".join(w)) for i, w in items], "item_id long, text string")
+    got = decontaminate.decontaminate(df, bm).collect()
+    assert sorted((r.doc_id, r.n_tokens, -1 if r.item_id is None else r.item_id, round(r.coverage, 9), r.n_tiles, r.contaminated) for r in got) == sorted(want)
+    assert any(r.contaminated for r in got) and not all(r.contaminated for r in got)
+
+
+def test_index_of_a_full_block():
+    """Half a block, one million tokens, is indexed in under 200 MB."""
+    import tracemalloc
+
+    rng = np.random.default_rng(2)
+    words = [f"w{i}" for i in range(50_000)]
+    rows = [(i, " ".join(map(words.__getitem__, rng.integers(0, 50_000, 200).tolist()))) for i in range(5000)]
+    tracemalloc.start()
+    items = decontaminate.Items(rows, 5, 0.6)
+    _, most = tracemalloc.get_traced_memory()
+    tracemalloc.stop()
+    assert len(items.seeds) > 100_000 and most < 200 << 20
 
 
 @pytest.mark.parametrize("block", [4_000_000, 60])
