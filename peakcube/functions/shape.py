@@ -3,12 +3,15 @@
 from __future__ import annotations
 
 from dataclasses import dataclass, field
+from itertools import accumulate
 from math import prod
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from peakcube.sources.scratch import written
+
 #: Category dictionaries are broadcast; a longer one is joined by shuffle.
 MOST_BROADCAST = 200_000
 
@@ -68,14 +71,31 @@ class Dim:
         return f"CAST({form} AS BIGINT)"
 
 
+def numbered(values: DataFrame) -> DataFrame:
+    """_v and _k, its rank: values are dealt by range, and each part starts where those before it end.
+
+    Only the parts' sizes, one number a task, reach the driver.
+    """
+    spark = values.sparkSession
+    inner = F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1))
+    order = F.col("_v").asc_nulls_last()
+    dealt = values.repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), order).sortWithinPartitions(order)
+    placed = written(dealt.select("_v", F.spark_partition_id().alias("_part"), inner.alias("_at")))
+    sizes = sorted((r["_part"], r["count"]) for r in placed.groupBy("_part").count().collect())
+    firsts = zip((part for part, _ in sizes), accumulate((n for _, n in sizes), initial=0), strict=False)
+    starts = F.broadcast(spark.createDataFrame(list(firsts), "_part int, _first long"))  # one row a part
+    return placed.join(starts, "_part").select("_v", (F.col("_first") + F.col("_at")).alias("_k"))
+
+
 def encode(df: DataFrame, dims: list[Dim]) -> DataFrame:
-    """df with columns x1 .. xd; one broadcast join a category dimension."""
+    """df with columns x1 .. xd; one join a category dimension, a broadcast one for up to MOST_BROADCAST values."""
     for i, d in enumerate(dims, 1):
         if d.kind == "category":
             values = df.select(F.col(d.source).alias("_v")).distinct()
-            words = values.withColumn("_k", F.row_number().over(Window.orderBy(F.col("_v").asc_nulls_last())).cast("long") - 1)
             few = values.limit(MOST_BROADCAST + 1).count() <= MOST_BROADCAST
-            df = df.join(F.broadcast(words) if few else words, F.col(d.source).eqNullSafe(F.col("_v")), "left").withColumn(f"x{i}", F.col("_k")).drop("_v", "_k")
+            rank = F.row_number().over(Window.orderBy(F.col("_v").asc_nulls_last())).cast("long") - 1
+            words = F.broadcast(values.withColumn("_k", rank)) if few else numbered(values)
+            df = df.join(words, F.col(d.source).eqNullSafe(F.col("_v")), "left").withColumn(f"x{i}", F.col("_k")).drop("_v", "_k")
         else:
             df = df.withColumn(f"x{i}", d.column())
     return df

@@ -5,6 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import reduce
 from itertools import product
+from math import prod
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -14,18 +15,29 @@ from peakcube.functions import boxes as B
 from peakcube.functions.shape import Shape
 from peakcube.operators.pyramid import Pyramid
 
-#: Tiles by dimension of the range join.
-TILES = 8
+#: Cells of a tile of the range join, at most; and tiles that the largest box may meet.
+TILE_CELLS, MOST_TILES = 1 << 16, 1 << 12
 
 
 class UnsupportedBox(ValueError):
     """A prefix maximum answers only boxes that start at 0: a maximum has no inverse."""
 
 
+def tile_sides(shape: Shape) -> list[int]:
+    """Sides of tiles of about TILE_CELLS cells, longer ones where a box could meet over MOST_TILES of them."""
+    wanted = max(TILE_CELLS, -(-prod(shape.sizes) // MOST_TILES))
+    sides, left = [], list(sorted(shape.sizes))
+    for n, s in enumerate(left):  # short dimensions stay whole and leave more room to the long ones
+        sides.append(min(s, max(1, round(wanted ** (1 / (len(left) - n))))))
+        wanted = max(1, wanted // sides[-1])
+    by_size = sorted(range(shape.d), key=lambda i: shape.sizes[i])
+    return [side for _, side in sorted(zip(by_size, sides, strict=True))]
+
+
 def _naive(queries: DataFrame, cells: DataFrame, shape: Shape, agg) -> DataFrame:
     """Range join by tiles: boxes explode to the tiles they meet, an equi-join, then the exact test."""
     d = shape.d
-    side = [max(1, -(-s // TILES)) for s in shape.sizes]
+    side = tile_sides(shape)
     boxes = B.clip(queries.select("qid", *B.columns(d)), shape)
     some = boxes.filter(~B.is_empty(d))
     for i, t in enumerate(side, 1):

@@ -49,10 +49,11 @@ def pack(p: Pyramid, low: int = 0) -> Packed:
     if total > PACKED_CELLS:
         raise TooLarge(f"{total} cells from rank {low} up; the bound is {PACKED_CELLS}")
     values, peaks = [], []
+    table = p.table().filter(F.col("rank") >= low).toPandas()  # one job, so that ranks share what they are made from
     for k in range(low, p.shape.height + 1):
         sizes = p.shape.rank_sizes(k)
         v, at = np.full(sizes, np.nan), np.full(sizes, -1, np.int64)
-        pdf = p.ranks[k].toPandas()
+        pdf = table[table["rank"] == k]
         where = tuple(pdf[x].to_numpy(np.int64) for x in p.shape.xs)
         v[where] = pdf["val"].astype(float).to_numpy() * (-1 if p.least else 1)
         at[where] = pdf["peak"].fillna(-1).to_numpy(np.int64)
@@ -177,8 +178,9 @@ def range_max_hybrid(queries: DataFrame, p: Pyramid, cut: int | None = None) ->
     return out.select("qid", F.col("best").alias("val"), F.col("spot").alias("peak"), "probes")
 
 
-def choose_engine(p: Pyramid, count: int, mean_volume: float) -> str:
-    """naive for a few tiny boxes, bestfirst if all ranks fit a broadcast, else hybrid."""
-    if mean_volume <= 2 ** p.shape.d * max(1, p.shape.height) and count <= 1000:
-        return "naive"
-    return "bestfirst" if sum(p.shape.cells(k) for k in range(p.shape.height + 1)) <= PACKED_CELLS else "hybrid"
+def choose_engine(shape: Shape, count: int, stored: bool = True) -> str:
+    """direct for a few boxes over a table without stored ranks: building them reads more than the boxes do;
+    bestfirst if all ranks fit a broadcast, else hybrid."""
+    if not stored and count <= 2**shape.d:
+        return "direct"
+    return "bestfirst" if sum(shape.cells(k) for k in range(shape.height + 1)) <= PACKED_CELLS else "hybrid"

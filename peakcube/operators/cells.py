@@ -44,3 +44,9 @@ def infer_shape(cells: DataFrame, folds: int | tuple[int, ...] = 2) -> Shape:
     found = cells.agg(*(F.max(x).alias(x) for x in xs)).first()
     sizes = tuple(int(found[x] if found[x] is not None else 0) + 1 for x in xs)
     return Shape(sizes, folds if isinstance(folds, tuple) else (folds,) * len(xs))
+
+
+def record_shape(df: DataFrame, spec: CubeSpec, folds: int | tuple[int, ...] = 2) -> Shape:
+    """The cells' shape straight from the records: one aggregation without grouping."""
+    rows = encode(df, list(spec.dims)).filter(F.expr(spec.measure).isNotNull())
+    return infer_shape(rows.select(*(f"x{i}" for i in range(1, spec.d + 1))), folds)

@@ -53,6 +53,42 @@ def partial_counts(queries: DataFrame, shape: Shape, rank: int) -> DataFrame:
     return seen.join(bound, "qid")
 
 
+def inside_report(queries: DataFrame, p: Pyramid) -> DataFrame:
+    """Measured chance that a partial child's peak is inside its part: rank, partial children with cells, those inside, share."""
+    shape, d, out = p.shape, p.shape.d, None
+    boxes = B.clip(queries.select("qid", *B.columns(d)), shape).filter(~B.is_empty(d))
+    for r in range(1, shape.height):
+        kids = B.cover(boxes, shape, r).filter(~B.is_full(shape, r)).join(p.rank(r).select(*shape.xs, "peak"), shape.xs)
+        part = kids.agg(F.lit(r).cast("int").alias("rank"), F.count(F.lit(1)).alias("partial"), F.count_if(B.contains_point(shape.coords(F.col("peak")), d)).alias("inside"))
+        out = part if out is None else out.unionByName(part)
+    return out.withColumn("share", F.round(F.col("inside") / F.col("partial"), 9))
+
+
+def timing_report(runs: dict[str, DataFrame]) -> DataFrame:
+    """Wall time, stages, rows and bytes read, and shuffle bytes written of running each DataFrame once."""
+    import time
+
+    spark = next(iter(runs.values())).sparkSession
+    sc, jvm = spark.sparkContext, spark.sparkContext._jvm
+    none, rows = jvm.java.util.ArrayList(), []
+    for name, df in runs.items():
+        group = f"timing-{name}-{time.time_ns()}"
+        sc.setJobGroup(group, name)
+        began = time.time()
+        df.write.format("noop").mode("overwrite").save()
+        took = time.time() - began
+        sc._jsc.sc().listenerBus().waitUntilEmpty(30_000)
+        stages = {s for j in sc.statusTracker().getJobIdsForGroup(group) for s in sc.statusTracker().getJobInfo(j).stageIds}
+        found = [0] * 4
+        every = sc._jsc.sc().statusStore().stageList(none, False, False, sc._gateway.new_array(jvm.double, 0), none)
+        for i in range(every.size()):
+            x = every.apply(i)
+            if x.stageId() in stages:
+                found = [a + b for a, b in zip(found, (1, x.inputRecords(), x.inputBytes(), x.shuffleWriteBytes()), strict=True)]
+        rows.append((name, round(took, 3), *found))
+    return spark.createDataFrame(rows, "name string, seconds double, stages long, rows_read long, bytes_read long, shuffle_bytes long")
+
+
 def storage_report(p: Pyramid) -> DataFrame:
     """rank, cells stored, and in total the extra cells by cell of rank 0, exact and as for endless sides."""
     rows = p.table().groupBy("rank").agg(F.count(F.lit(1)).alias("stored"))

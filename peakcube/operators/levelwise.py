@@ -124,9 +124,17 @@ def range_max(queries: DataFrame, p: Pyramid, *, prune: bool = True, use_peak: b
 
 
 def exact_peaks(queries: DataFrame, answers: DataFrame, p: Pyramid) -> DataFrame:
-    """Answers with the smallest place in the box that holds the maximum: cells equal to an answer, then in the box."""
-    cells = p.ranks[0].select("val", *p.shape.xs, F.col("peak").alias("place"))
-    hits = queries.join(answers.select("qid", "val"), "qid").join(cells, "val").filter(B.contains_point([F.col(x) for x in p.shape.xs], p.shape.d))
+    """Answers with the smallest place in the box that holds the maximum: cells equal to an answer, in tiles that the box meets."""
+    from peakcube.operators.baselines import tile_sides
+
+    shape, d = p.shape, p.shape.d
+    tiles = [f"t{i}" for i in range(1, d + 1)]
+    cells = p.ranks[0].select("val", *shape.xs, F.col("peak").alias("place"))
+    boxes = B.clip(queries.join(answers.select("qid", "val"), "qid"), shape).filter(~B.is_empty(d) & F.col("val").isNotNull())
+    for i, t in enumerate(tile_sides(shape), 1):
+        cells = cells.withColumn(f"t{i}", F.expr(f"x{i} div {t}"))
+        boxes = boxes.withColumn(f"t{i}", F.explode(F.sequence(F.expr(f"lo{i} div {t}"), F.expr(f"(hi{i} - 1) div {t}"))))
+    hits = boxes.join(cells, [*tiles, "val"]).filter(B.contains_point([F.col(x) for x in shape.xs], d))
     return answers.drop("peak").join(hits.groupBy("qid").agg(F.min("place").alias("peak")), "qid", "left").select("qid", "val", "peak", "probes")
 
 

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from peakcube.functions import boxes as B
-from peakcube.functions.shape import Shape
+from peakcube.functions.shape import Shape, encode
 from peakcube.operators.levelwise import range_max
 from peakcube.operators.pyramid import Pyramid
 
@@ -47,6 +47,21 @@ def range_max_sql(p: Pyramid, predicate: str, names: list[str]) -> DataFrame:
     return range_max_one(p, *box_of(predicate, names, p.shape))
 
 
+def range_max_direct(records: DataFrame, spec, lo: list[int], hi: list[int], least: bool = False) -> DataFrame:
+    """val of one half-open box, from the records: the box filters the scan and nothing is grouped.
+
+    For a box or a few over a table without a stored pyramid: building one reads every cell, this
+    only those of the box. Cells must be maxima (or, with least, minima), of which the best is a record's.
+    """
+    if spec.agg != ("min" if least else "max"):
+        raise ValueError("cells that are sums, counts or averages must be built first")
+    rows = encode(records, list(spec.dims)).select(*(f"x{i}" for i in range(1, spec.d + 1)), F.expr(spec.measure).alias("val"))
+    inside = B.both([(F.col(f"x{i}") >= a) & (F.col(f"x{i}") < b) for i, (a, b) in enumerate(zip(lo, hi, strict=True), 1)])
+    if dict(rows.dtypes)["val"] in ("double", "float") and spec.nan == "drop":
+        inside = inside & ~F.isnan("val")
+    return rows.filter(inside).agg((F.min if least else F.max)("val").alias("val"))
+
+
 def runs_of(values: list[int]) -> list[tuple[int, int]]:
     """An IN list as half-open runs of neighbouring indices."""
     out: list[tuple[int, int]] = []

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,10 +12,12 @@ from pyspark.sql.window import Window
 from peakcube.functions import boxes as B
 from peakcube.functions import model
 from peakcube.operators import baselines, bestfirst, cost, levelwise, maintain, topk
-from peakcube.operators.pyramid import rank_shapes
+from peakcube.operators.cells import build_cells, infer_shape, record_shape
+from peakcube.operators.pyramid import build_pyramid, rank_shapes
 from peakcube.plans import sqlapi
+from peakcube.sources.scratch import folder
 from peakcube.sources.tables import load_table
-from peakcube.streaming.maintain import session_max, timed, window_max
+from peakcube.streaming.maintain import Maintained, session_max, timed, window_max
 from peakcube.workloads import oracles as O
 from peakcube.workloads import sweeps
 from peakcube.workloads.catalog import CUBES, orders_cube, pyramid
@@ -160,23 +163,35 @@ add("peak_boxes", _peak_boxes, f"WITH {CUBES['supp_month'].cells_sql()} SELECT q
 # The flagship: the largest sale in a part range, a year and a supplier range
 
 def _flagship(s: SparkSession, d: str) -> DataFrame:
-    """For one box the number of ranks, not of probes, sets the time: hence a fold factor of 8."""
-    p = pyramid(s, d, CUBES["sales"], 8)
-    parts, days, supps = p.shape.sizes
+    """One box over a table without a stored pyramid, which choose_engine gives to the scan."""
+    cube = CUBES["sales"]
+    rows = cube.load(s, d)
+    shape = record_shape(rows, cube.spec)
+    parts, days, supps = shape.sizes
     names = ["part", "day", "branch"]
     text = f"part BETWEEN {parts * 6 // 10} AND {parts * 63 // 100} AND day >= {days // 5} AND day <= {days * 35 // 100} AND (branch >= {supps * 45 // 100}) AND (branch <= {supps * 89 // 100})"
-    return sqlapi.range_max_sql(p, text, names).select(F.col("val").alias("top_sale"))
+    if bestfirst.choose_engine(shape, 1, stored=False) == "direct":
+        return sqlapi.range_max_direct(rows, cube.spec, *sqlapi.box_of(text, names, shape)).select(F.col("val").alias("top_sale"))
+    return sqlapi.range_max_sql(pyramid(s, d, cube, 8), text, names).select(F.col("val").alias("top_sale"))
+
+
+def _flagship_pyramid(s: SparkSession, d: str) -> DataFrame:
+    """The same box by the pyramid; for one box the number of ranks, not of probes, sets the time: hence a fold factor of 8."""
+    p = pyramid(s, d, CUBES["sales"], 8)
+    parts, days, supps = p.shape.sizes
+    text = f"part BETWEEN {parts * 6 // 10} AND {parts * 63 // 100} AND day BETWEEN {days // 5} AND {days * 35 // 100} AND branch BETWEEN {supps * 45 // 100} AND {supps * 89 // 100}"
+    return sqlapi.range_max_sql(p, text, ["part", "day", "branch"]).select(F.col("val").alias("top_sale"))
 
 
 add("sales_flagship", _flagship, f"WITH {CUBES['sales'].cells_sql()} SELECT max(val) AS top_sale FROM sz LEFT JOIN cells ON x1 BETWEEN s1 * 6 // 10 AND s1 * 63 // 100 AND x2 BETWEEN s2 // 5 AND s2 * 35 // 100 AND x3 BETWEEN s3 * 45 // 100 AND s3 * 89 // 100")
 
+add("sales_flagship_pyramid", _flagship_pyramid, _ORACLES["sales_flagship"])
+
 
 # Baselines
 
 def _cents(s, d):
     cells = CUBES["supp_cents"].cells(s, d)
-    from peakcube.operators.cells import infer_shape
-
     return cells, infer_shape(cells)
 
 
@@ -186,8 +201,6 @@ _CENTS = CUBES["supp_cents"]
 
 def _naive_max(s, d):
     cells = CUBES["user_day"].cells(s, d)
-    from peakcube.operators.cells import infer_shape
-
     shape = infer_shape(cells)
     return baselines.naive_range_max(B.random_boxes(s, COUNT, shape), cells, shape)
 
@@ -279,8 +292,6 @@ for _name, _levels in (("relprefix", 2), ("hierprefix", 3)):
 
 def _anchored(s, d):
     cells = CUBES["user_day"].cells(s, d)
-    from peakcube.operators.cells import infer_shape
-
     shape = infer_shape(cells)
     q = B.random_boxes(s, COUNT, shape).withColumns({c: F.lit(0).cast("long") for c in B.los(2)})
     return baselines.prefix_max_anchored(q, baselines.build_prefix_max(cells, shape), shape)
@@ -335,8 +346,50 @@ def _audit(apply, every: int, factor: float) -> Query:
     return run
 
 
-add("raise_audit", _audit(maintain.apply_raises, 7, 3.0))
-add("lower_audit", _audit(maintain.apply_lowers, 5, 0.25))
+def _audit_sql(every: int, factor: float, lowers: bool) -> str:
+    """Parents read are those of changed cells; a lowered child's parent elects anew if its peak was the child's."""
+    after = _rebuilt_sql(every, factor).removeprefix("WITH ").removesuffix(" SELECT * FROM pyr")
+    before = O.pyramid_cte(2, 2, cells="cells0", name="old")
+    diff = "diff AS (SELECT n.rank, n.x1, n.x2, o.peak AS was FROM pyr n JOIN old o USING (rank, x1, x2) WHERE n.val <> o.val OR n.peak <> o.peak)"
+    reads = "reads AS (SELECT rank + 1 AS k, count(DISTINCT (x1 // 2, x2 // 2)) AS n FROM diff GROUP BY 1), changes AS (SELECT rank AS k, count(*) AS n FROM diff GROUP BY 1)"
+    hit = "hit AS (SELECT DISTINCT o.rank, o.x1, o.x2 FROM diff JOIN old o ON o.rank = diff.rank + 1 AND o.x1 = diff.x1 // 2 AND o.x2 = diff.x2 // 2 AND o.peak = diff.was)"
+    kids = f"kids AS (SELECT hit.rank AS k, count(*) AS n FROM hit JOIN pyr n ON n.rank = hit.rank - 1 AND n.x1 // 2 = hit.x1 AND n.x2 // 2 = hit.x2 WHERE {str(lowers).lower()} GROUP BY 1)"
+    return f"WITH {after}, {before}, {diff}, {reads}, {hit}, {kids} SELECT CAST(ranks.k AS INTEGER) AS rank, coalesce(reads.n, 0) AS parents_read, coalesce(changes.n, 0) AS parents_changed, coalesce(kids.n, 0) AS siblings_read FROM ranks LEFT JOIN reads USING (k) LEFT JOIN changes USING (k) LEFT JOIN kids USING (k) WHERE ranks.k > 0"
+
+
+add("raise_audit", _audit(maintain.apply_raises, 7, 3.0), _audit_sql(7, 3.0, False))
+add("lower_audit", _audit(maintain.apply_lowers, 5, 0.25), _audit_sql(5, 0.25, True))
+
+
+def _raise_chain(s, d):
+    """Three raises of ordinary cells, each above the largest of all: the worst case, every rank changes each time."""
+    p, audits = pyramid(s, d, CUBES["supp_month"]), []
+    for step in range(3):
+        top = p.ranks[-1].select((F.col("val") + 1).alias("new_val"))  # one row
+        spot = p.ranks[0].orderBy(*(F.col(x) * (-1) ** step for x in p.shape.xs)).limit(1).select(*p.shape.xs)
+        p, audit = maintain.apply_raises(p, spot.join(F.broadcast(top), F.lit(True)))
+        audits.append(audit.select(F.lit(step).alias("step"), "rank", "parents_read", "parents_changed"))
+    return sweeps._union(audits)
+
+
+add("raise_chain", _raise_chain, f"WITH {CUBES['supp_month'].cells_sql()}, {O.ranks_cte(2, 2)} SELECT CAST(step AS INTEGER) AS step, CAST(k AS INTEGER) AS rank, CAST(1 AS BIGINT) AS parents_read, CAST(1 AS BIGINT) AS parents_changed FROM ranks, range(3) AS t(step) WHERE k > 0")
+
+
+def _replay(s, d):
+    """Events in the order of time, in three batches: the pyramid of the first one follows the others."""
+    cube = CUBES["user_day"]
+    rows = timed(cube.load(s, d))
+    cut = rows.select(F.unix_timestamp("ts").alias("t")).agg(F.expr("percentile_approx(t, array(0.4, 0.7))").alias("c")).first()["c"]
+    part = F.when(F.unix_timestamp("ts") < cut[0], 0).when(F.unix_timestamp("ts") < cut[1], 1).otherwise(2)
+    batches = [rows.filter(part == i) for i in range(3)]
+    cells = build_cells(batches[0], cube.spec)
+    kept = Maintained(build_pyramid(cells, infer_shape(cells, 2)), cube.spec, f"{folder(s)}/replay-{uuid.uuid4().hex}")
+    for epoch, batch in enumerate(batches[1:]):
+        kept.apply(batch, epoch)
+    return kept.pyramid.table()
+
+
+add("stream_replay", _replay, O.pyramid_sql(CUBES["user_day"], 2))
 
 
 def _changed_sql(every: int, factor: float) -> str:
@@ -398,7 +451,45 @@ def _fanout(s, d):
 
 add("fanout", _fanout, O.probes_sql(_SM, 2, COUNT, _BY_RANK))
 add("survivors", lambda s, d: cost.survivor_report(_opened(s, d)[1]), O.probes_sql(_SM, 2, COUNT, "SELECT CAST(a.r - 1 AS INTEGER) AS rank, a.n AS expanded, coalesce(b.n, 0) AS open, round(coalesce(b.n, 0) / a.n, 6) AS k FROM (SELECT r, count(*) AS n FROM opened GROUP BY r) a LEFT JOIN (SELECT r, count(*) AS n FROM opened GROUP BY r) b ON b.r = a.r - 1"))
-add("probe_breakdown", lambda s, d: cost.probe_breakdown(_opened(s, d)[1]))
+
+
+def _breakdown_sql() -> str:
+    """Children of opened boxes by rank and outcome, absent cells among them, with subtotals."""
+    cells = "a AS (SELECT qid, r - 1 AS k, lo1, lo2, hi1, hi2, CAST(2::DOUBLE ** (r - 1) AS BIGINT) AS w FROM opened), b AS (SELECT *, unnest(range(lo1 // w, (hi1 - 1) // w + 1)) AS x1 FROM a), c AS (SELECT *, unnest(range(lo2 // w, (hi2 - 1) // w + 1)) AS x2 FROM b)"
+    cut = "e AS (SELECT qid, k, x1, x2, greatest(lo1, x1 * w) AS lo1, greatest(lo2, x2 * w) AS lo2, least(hi1, (x1 + 1) * w, s1) AS hi1, least(hi2, (x2 + 1) * w, s2) AS hi2, w, s1, s2 FROM c, sz)"
+    full = "(e.lo1 = e.x1 * w AND e.lo2 = e.x2 * w AND e.hi1 = least((e.x1 + 1) * w, s1) AND e.hi2 = least((e.x2 + 1) * w, s2))"
+    inside = "(peak // s2 >= e.lo1 AND peak // s2 < e.hi1 AND peak % s2 >= e.lo2 AND peak % s2 < e.hi2)"
+    kind = f"f AS (SELECT e.k, CASE WHEN {full} THEN 'full' WHEN pyr.val IS NOT NULL AND {inside} THEN 'inside' WHEN pyr.val > ans.val THEN 'open' ELSE 'pruned' END AS kind FROM e JOIN ans USING (qid) LEFT JOIN pyr ON pyr.rank = e.k AND pyr.x1 = e.x1 AND pyr.x2 = e.x2)"
+    every = "g AS (SELECT CAST(ranks.k AS INTEGER) AS rank, t.kind, count(f.k) AS n FROM ranks CROSS JOIN (VALUES ('full'), ('inside'), ('pruned'), ('open')) t(kind) LEFT JOIN f ON f.k = ranks.k AND f.kind = t.kind WHERE ranks.k < (SELECT max(k) FROM ranks) GROUP BY 1, 2)"
+    return O.probes_sql(_SM, 2, COUNT, "").rstrip() + f", {cells}, {cut}, {kind}, {every} SELECT rank, kind, CAST(sum(n) AS BIGINT) AS probes FROM g GROUP BY ROLLUP (rank, kind)"
+
+
+add("probe_breakdown", lambda s, d: cost.probe_breakdown(_opened(s, d)[1]), _breakdown_sql())
+
+
+def _inside_measured(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    return cost.inside_report(boxes_of(s, p), p)
+
+
+def _inside_measured_sql() -> str:
+    kids = "a AS (SELECT qid, k, lo1, lo2, hi1, hi2, CAST(2::DOUBLE ** k AS BIGINT) AS w FROM boxes, ranks WHERE k > 0 AND k < (SELECT max(k) FROM ranks)), b AS (SELECT *, unnest(range(lo1 // w, (hi1 - 1) // w + 1)) AS x1 FROM a), c AS (SELECT *, unnest(range(lo2 // w, (hi2 - 1) // w + 1)) AS x2 FROM b)"
+    cut = "e AS (SELECT k, x1, x2, greatest(lo1, x1 * w) AS lo1, greatest(lo2, x2 * w) AS lo2, least(hi1, (x1 + 1) * w, s1) AS hi1, least(hi2, (x2 + 1) * w, s2) AS hi2, w, s1, s2 FROM c, sz)"
+    whole = "(e.lo1 = e.x1 * w AND e.lo2 = e.x2 * w AND e.hi1 = least((e.x1 + 1) * w, s1) AND e.hi2 = least((e.x2 + 1) * w, s2))"
+    found = f"SELECT CAST(e.k AS INTEGER) AS rank, count(*) AS partial, count(*) FILTER (peak // s2 >= e.lo1 AND peak // s2 < e.hi1 AND peak % s2 >= e.lo2 AND peak % s2 < e.hi2) AS inside FROM e JOIN pyr ON pyr.rank = e.k AND pyr.x1 = e.x1 AND pyr.x2 = e.x2 WHERE NOT {whole} GROUP BY 1"
+    return f"WITH {_SM.cells_sql()}, boxes AS ({O.random_boxes_sql(COUNT, 2)}), {O.ranks_cte(2, 2)}, {O.pyramid_cte(2, 2)}, {kids}, {cut} SELECT *, round(inside / partial, 9) AS share FROM ({found})"
+
+
+add("inside_measured", _inside_measured, _inside_measured_sql())
+
+
+def _timing(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    q = boxes_of(s, p)
+    return cost.timing_report({"build": p.table(), "levelwise": levelwise.range_max(q, p), "bestfirst": bestfirst.range_max_bestfirst(q, p), "naive": baselines.naive_range_max(q, p.ranks[0], p.shape)})
+
+
+add("timing", _timing)
 
 
 def _partials(s, d):
@@ -444,6 +535,26 @@ add("raise_model", _raises, "WITH t AS (SELECT m, d, CAST(m::DOUBLE ** d AS BIGI
 add("naive_growth", lambda s, d: sweeps.doubling(s, [*range(1, 9), 10]), "SELECT d, CAST(3::DOUBLE ** d AS BIGINT) AS cells, CAST(6::DOUBLE ** d AS BIGINT) AS doubled, CAST(2::DOUBLE ** d AS BIGINT) AS ratio FROM range(1, 11) AS t(d) WHERE d <> 9")
 
 
+def _doubled_cells(s, d):
+    """Cells read by boxes of side 2 and of side 4, by number of dimensions, on dense cubes of order keys."""
+    parts = []
+    for k in range(1, 6):
+        cells = orders_cube(k, 4).cells(s, d)
+        shape = infer_shape(cells)
+        boxes = s.createDataFrame([(n, *[0] * k, *[n] * k) for n in (2, 4)], ["qid", *B.columns(k)])
+        met = boxes.join(cells, B.both([F.col(f"x{i}") < F.col(f"hi{i}") for i in range(1, shape.d + 1)]))  # two boxes
+        parts.append(met.agg(F.lit(k).cast("long").alias("d"), F.count_if(F.col("qid") == 2).alias("cells"), F.count_if(F.col("qid") == 4).alias("doubled")))
+    return sweeps._union(parts).withColumn("ratio", F.round(F.col("doubled") / F.col("cells"), 6))
+
+
+def _doubled_sql(k: int) -> str:
+    inside = " AND ".join(f"x{i} < 2" for i in range(1, k + 1))
+    return f"(WITH {orders_cube(k, 4).cells_sql()} SELECT CAST({k} AS BIGINT) AS d, count(*) FILTER ({inside}) AS cells, count(*) AS doubled, round(count(*) / count(*) FILTER ({inside}), 6) AS ratio FROM cells)"
+
+
+add("doubling_cells", _doubled_cells, " UNION ALL ".join(map(_doubled_sql, range(1, 6))))
+
+
 def _storage(s, d):
     parts = [cost.storage_report(pyramid(s, d, orders_cube(2, 64), m)) for m in (2, 3, 4, 8)]
     return sweeps._union(parts)
