@@ -62,11 +62,14 @@ def pack(p: Pyramid, low: int = 0) -> Packed:
     return Packed(p.shape, low, values, peaks)
 
 
-def search(t: Packed, lo: list[int], hi: list[int], *, order: str = "bound", use_peak: bool = True, prune: bool = True, top_probe: bool = False, seed: int = 0, trace: list | None = None) -> tuple:
-    """(value or None, peak, probes, pops, pushes, longest queue, open boxes at the lowest packed rank)."""
+def search(t: Packed, lo: list[int], hi: list[int], *, order: str = "bound", use_peak: bool = True, prune: bool = True, top_probe: bool = False, seed: int = 0, trace: list | None = None, known: float | None = None) -> tuple:
+    """(value or None, peak, probes, pops, pushes, longest queue, open boxes at the lowest packed rank).
+
+    known: a value that the query has already; without a better one it comes back, without a peak.
+    """
     sizes, folds, top = t.shape.sizes, t.shape.folds, t.shape.height
     lo, hi = [max(a, 0) for a in lo], [min(b, s) for b, s in zip(hi, sizes, strict=True)]
-    best, spot, probes, pops, pushes, longest, left = None, None, 0, 0, 0, 0, []
+    best, spot, probes, pops, pushes, longest, left = known, None, 0, 0, 0, 0, []
     if any(a >= b for a, b in zip(lo, hi, strict=True)):
         return best, spot, probes, pops, pushes, longest, left
 

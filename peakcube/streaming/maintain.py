@@ -12,6 +12,7 @@ from peakcube.functions.shape import encode
 from peakcube.operators.cells import AGGREGATES, CubeSpec
 from peakcube.operators.maintain import apply_changes, grow
 from peakcube.operators.pyramid import Pyramid
+from peakcube.operators.stored import Stored, change_stored, grow_stored
 
 
 def timed(events: DataFrame, late: str | None = None) -> DataFrame:
@@ -68,7 +69,31 @@ class Maintained:
         self.pyramid, self.version = Pyramid(after.shape, ranks, after.peak, after.least), epoch
 
 
-def maintain_stream(stream: DataFrame, kept: Maintained, checkpoint: str) -> StreamingQuery:
+@dataclass
+class MaintainedStore:
+    """A pyramid stored by tile that follows a stream: a batch reads and writes only the shelves of its tiles."""
+
+    stored: Stored
+    spec: CubeSpec
+    folder: str
+
+    def apply(self, batch: DataFrame, epoch: int) -> None:
+        """One micro-batch, as in Maintained. New days or users that pass the sizes need a new store."""
+        if self.spec.agg != "max":
+            raise ValueError("a stream keeps maxima; other aggregates need their inputs")
+        xs = self.stored.shape.xs
+        new = encode(batch, list(self.spec.dims)).select(*xs, F.expr(self.spec.measure).alias("v")).groupBy(*xs).agg(F.max("v").alias("new_val"))
+        new = new.filter(F.col("new_val").isNotNull())
+        for x in xs:
+            new = new.filter(F.col(x) >= 0)
+        most = new.agg(*(F.max(x) for x in xs)).first()
+        sizes = tuple(s if m is None else max(s, m + 1) for s, m in zip(self.stored.shape.sizes, most, strict=True))
+        if sizes != self.stored.shape.sizes:
+            self.stored = grow_stored(self.stored, sizes, f"{self.folder}/grown-{epoch:06d}")
+        self.stored, _ = change_stored(self.stored, new, raises=True)
+
+
+def maintain_stream(stream: DataFrame, kept: Maintained | MaintainedStore, checkpoint: str) -> StreamingQuery:
     """Start the stream that maintains kept, one available batch after another."""
     return stream.writeStream.foreachBatch(kept.apply).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 

@@ -11,7 +11,7 @@ from pyspark.sql.window import Window
 
 from peakcube.functions import boxes as B
 from peakcube.functions import model
-from peakcube.operators import baselines, bestfirst, cost, levelwise, maintain, topk
+from peakcube.operators import baselines, bestfirst, cost, levelwise, maintain, stored, topk
 from peakcube.operators.cells import build_cells, infer_shape, record_shape
 from peakcube.operators.pyramid import build_pyramid, rank_shapes
 from peakcube.plans import sqlapi
@@ -128,6 +128,19 @@ def _searched(name: str, folds=2, **options) -> Query:
     return run
 
 
+def _stored(s, d, name: str, tile_rank: int):
+    p = pyramid(s, d, CUBES[name])
+    return stored.store(p, f"{folder(s)}/stored-{uuid.uuid4().hex}", tile_rank)
+
+
+for _name, _t in (("user_day", 3), ("supp_month", 3), ("sales", 3)):
+
+    def _tiled_search(s, d, n=_name, t=_t):
+        st = _stored(s, d, n, t)
+        return stored.range_max_stored(boxes_of(s, st), st).select("qid", "val")
+
+    add(f"rmax_stored_{_name}", _tiled_search, O.range_sql(CUBES[_name], COUNT))
+
 add("nopeak", _searched("supp_month", use_peak=False), O.range_sql(CUBES["supp_month"], COUNT))
 add("noprune", _searched("supp_month", use_peak=False, prune=False), O.range_sql(CUBES["supp_month"], COUNT))
 add("rmax_top_probe", _searched("user_day", top_probe=True), O.range_sql(CUBES["user_day"], COUNT))
@@ -338,6 +351,15 @@ add("lower_delete", _maintained(maintain.apply_lowers, 5, 0.25, 2), _rebuilt_sql
 add("mixed", _maintained(maintain.apply_changes, 6, 1.5, 3), _rebuilt_sql(6, 1.5, 3))
 
 
+def _mixed_stored(s, d):
+    st = _stored(s, d, "user_day", 3)
+    mods = _mods(pyramid(s, d, CUBES["user_day"]).ranks[0], 6, 1.5, 3)
+    return stored.change_stored(st, mods)[0].pyramid().table()
+
+
+add("mixed_stored", _mixed_stored, _ORACLES["mixed"])
+
+
 def _audit(apply, every: int, factor: float) -> Query:
     def run(s, d):
         p = pyramid(s, d, CUBES["user_day"])

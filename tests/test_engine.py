@@ -264,6 +264,102 @@ def test_store_and_sources(spark, example, tmp_path):
     assert spark.sql("SELECT count(*) FROM cover_box(array(1L, 1L), array(5L, 5L), 2, 2)").first()[0] == 4
 
 
+def test_stored_search_reads_what_it_touches(spark, tmp_path):
+    """Equal to brute force; few boxes read few rows, whatever the cube; a hot tile is dealt to several tasks."""
+    from peakcube.operators import cost, stored
+
+    shape = Shape((128, 96), (2, 2))
+    cells = spark.range(128 * 96).select(F.expr("id div 96").alias("x1"), (F.col("id") % 96).alias("x2"), F.expr("cast(pmod(xxhash64(id), 100003) as long)").alias("val")).filter("pmod(xxhash64(val), 5) > 0")
+    p = build_pyramid(cells, shape).cached()
+    st = stored.store(p, str(tmp_path / "st"), 3)
+    q = B.random_boxes(spark, 100, shape)
+    want = sorted(map(tuple, baselines.naive_range_max(q, p.ranks[0], shape).select("qid", "val").collect()))
+    got = stored.range_max_stored(q, stored.open_stored(spark, str(tmp_path / "st")))
+    assert sorted((r.qid, r.val) for r in got.collect()) == want
+    least = stored.store(build_pyramid(cells, shape, least=True), str(tmp_path / "least"), 3)
+    low = sorted(map(tuple, q.join(cells, B.contains_point([F.col("x1"), F.col("x2")], 2)).groupBy("qid").agg(F.min("val")).collect()))
+    assert sorted((r.qid, r.val) for r in stored.range_max_stored(q, least).collect() if r.val is not None) == low
+    all_rows = st.low().count()
+    few = q.limit(5)
+    _, left = stored.open_boxes(few, st)
+    touched = left.select("tile").distinct()
+    assert touched.count() <= 25
+    rows = stored._read_tiles(st, touched)
+    seen = cost.timing_report({"few": rows}).first()
+    assert seen.rows_read <= 26 * 85 + 26 and seen.rows_read < all_rows / 4
+
+
+def test_stored_hot_tile(spark, tmp_path, monkeypatch):
+    from peakcube.operators import stored
+
+    monkeypatch.setattr(stored, "BOXES", 10)
+    monkeypatch.setattr(stored, "NAMED", 0)
+    shape = Shape((40, 40), (2, 2))
+    cells = spark.range(1600).select(F.expr("id div 40").alias("x1"), (F.col("id") % 40).alias("x2"), F.expr("pmod(xxhash64(id), 997)").alias("val"))
+    st = stored.store(build_pyramid(cells, shape), str(tmp_path / "st"), 3)
+    q = spark.range(60).select(F.col("id").alias("qid"), F.lit(9).cast("long").alias("lo1"), F.lit(9).cast("long").alias("lo2"), (F.col("id") % 6 + 10).alias("hi1"), (F.col("id") % 7 + 9).alias("hi2"))
+    want = sorted(map(tuple, baselines.naive_range_max(q, cells, shape).select("qid", "val").collect()))
+    assert sorted((r.qid, r.val) for r in stored.range_max_stored(q, st).collect()) == want
+
+
+def test_stored_changes_write_touched_shelves(spark, tmp_path):
+    """Raises, lowers, inserts and deletes equal a rebuild; folders of other shelves keep their files."""
+    from peakcube.operators import stored
+
+    shape = Shape((32, 32), (2, 2))
+    cells = spark.range(1024).select(F.expr("id div 32").alias("x1"), (F.col("id") % 32).alias("x2"), F.expr("pmod(xxhash64(id), 997)").alias("val")).filter("id % 7 > 0 and not (x1 >= 24 and x2 >= 24 and id % 32 > 24)")
+    p = build_pyramid(cells, shape)
+    st = stored.store(p, str(tmp_path / "st"), 3)
+    files = lambda: {f.parent.name: sorted(x.name for x in f.parent.glob("*.parquet")) for f in (tmp_path / "st" / "low").glob("shelf=*/*.parquet")}
+    before = files()
+    mods = cells.filter("x1 < 8 and x2 < 8").select("x1", "x2", F.when(F.col("x2") % 3 == 0, None).otherwise(F.col("val") * 2 - 500).alias("new_val"))
+    mods = mods.unionByName(spark.createDataFrame([(31, 24, None), (30, 24, 10_000)], "x1 long, x2 long, new_val long"))
+    after, tiles = stored.change_stored(st, mods)
+    assert tiles.count() == 2 and sum(files()[k] != before[k] for k in before if k in files()) == 2
+    want = maintain.rebuild(p, mods)
+    for a, b in zip(after.pyramid().ranks, want.ranks, strict=True):
+        assert sorted(a.collect()) == sorted(b.collect())
+    gone = cells.filter("x1 < 8 and x2 < 8").select("x1", "x2", F.lit(None).cast("long").alias("new_val"))
+    empty, _ = stored.change_stored(after, gone)
+    assert empty.low().filter("x1 < 8 and x2 < 8 and rank = 0").count() == 0 and len(files()) == len(before) - 1
+
+
+def test_stream_of_a_store(spark, sf, tmp_path):
+    """The stored pyramid follows a stream of new days and users by tile."""
+    from peakcube.operators import stored
+    from peakcube.operators.cells import build_cells
+    from peakcube.streaming.maintain import MaintainedStore, maintain_stream
+
+    cube = catalog.CUBES["user_day"]
+    events = cube.load(spark, sf)
+    early = F.col("ts") < "2024-01-08"
+    cells = build_cells(events.filter(early), cube.spec)
+    kept = MaintainedStore(stored.store(build_pyramid(cells, infer_shape(cells)), str(tmp_path / "st"), 2), cube.spec, str(tmp_path / "grown"))
+    events.filter(early).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    for part in (~early,):
+        events.filter(part).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        stream = spark.readStream.schema(events.schema).parquet(str(tmp_path / "in"))
+        maintain_stream(stream, kept, str(tmp_path / "check")).awaitTermination()
+    want = build_pyramid(cube.cells(spark, sf), infer_shape(cube.cells(spark, sf)))
+    for a, b in zip(kept.stored.pyramid().ranks, want.ranks, strict=True):
+        assert sorted(a.collect()) == sorted(b.collect())
+
+
+def test_large_dictionaries_and_direct_boxes(spark, sf, monkeypatch):
+    """Values numbered by range equal those numbered by a window; a box over records equals the pyramid's."""
+    from peakcube.functions import shape as shapes
+
+    cube = catalog.CUBES["segments"]
+    want = sorted(cube.cells(spark, sf).collect())
+    monkeypatch.setattr(shapes, "MOST_BROADCAST", 2)
+    assert sorted(cube.cells(spark, sf).collect()) == want
+    p = catalog.pyramid(spark, sf, cube)
+    lo, hi = [0, 3, 1], [3, 20, 4]
+    direct = sqlapi.range_max_direct(cube.load(spark, sf), cube.spec, lo, hi).first().val
+    assert direct == sqlapi.range_max_one(p, lo, hi).first().val
+    assert bestfirst.choose_engine(p.shape, 1, stored=False) == "direct" and bestfirst.choose_engine(p.shape, 1) == "bestfirst"
+
+
 def test_stream_maintains(spark, sf, tmp_path):
     from peakcube.operators.pyramid import Pyramid
     from peakcube.streaming.maintain import Maintained, maintain_stream, timed
