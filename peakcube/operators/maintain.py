@@ -2,8 +2,10 @@
 
 mods: x1..xd, new_val (null deletes), and optionally seq (the last one of a cell counts). All cell
 changes are made first; then each rank is swept once, upwards, and only cells whose value or peak
-really changed go on, so the work follows the change and not the cube. The changes of each rank are
-a written table, as the next rank's plan uses them several times.
+really changed go on. The changes of each rank are a written table, as the next rank's plan uses
+them several times. Each rank is still scanned once to put its changes in place: these functions
+give whole new rank tables and the counts of cells touched. stored.change_stored is the one whose
+reads and writes follow the change.
 """
 
 from __future__ import annotations
