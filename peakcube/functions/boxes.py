@@ -105,3 +105,51 @@ def random_boxes_sql(count: int, d: int, seed: int = 1) -> str:
 def inclusive(spark: SparkSession, ranges: list[tuple[int, int]], qid: int = 0) -> DataFrame:
     """One box from BETWEEN-style ranges."""
     return spark.createDataFrame([(qid, *(a for a, _ in ranges), *(b + 1 for _, b in ranges))], ["qid", *columns(len(ranges))])
+
+
+def subtract(df: DataFrame, d: int, other: str = "o_") -> DataFrame:
+    """Each box less the box in columns of prefix other, as at most 2d disjoint boxes numbered by piece."""
+    core = intersect(d, other)
+    meet = both([core[f"lo{i}"] < core[f"hi{i}"] for i in range(1, d + 1)])
+    whole = {c: F.col(c) for c in columns(d)}
+    pieces = []
+    for i in range(1, d + 1):
+        done = whole | {c: core[c] for j in range(1, i) for c in (f"lo{j}", f"hi{j}")}
+        pieces += [done | {f"hi{i}": core[f"lo{i}"]}, done | {f"lo{i}": core[f"hi{i}"]}]
+    part = lambda bounds: F.struct(*(bounds[c].cast("long").alias(c) for c in columns(d)))
+    rest = [c for c in df.columns if c not in columns(d) and c not in [other + b for b in columns(d)]]
+    cut = F.when(meet, F.array(*map(part, pieces))).otherwise(F.array(part(whole)))
+    return df.select(*rest, F.posexplode(cut).alias("piece", "_box")).select(*rest, "piece", "_box.*").filter(~is_empty(d))
+
+
+def canonical(df: DataFrame, shape: Shape) -> DataFrame:
+    """The fewest whole rank cells that make up each box: qid, rank, x1..xd, and their bounds.
+
+    At each rank the whole cells of a box form a box; less the whole cells of the next rank, slabs
+    remain, and only their cells become rows.
+    """
+    boxes, out = clip(df.select("qid", *columns(shape.d)), shape).filter(~is_empty(shape.d)), None
+
+    def inner(rank: int, prefix: str, unit: int) -> dict[str, Column]:
+        """Whole cells of a rank, in cells of rank unit."""
+        cols = {}
+        for i, (w, s, n, u, most) in enumerate(zip(shape.span(rank), shape.sizes, shape.rank_sizes(rank), shape.span(rank - unit), shape.rank_sizes(unit), strict=True), 1):
+            cols[f"{prefix}lo{i}"] = F.expr(f"(lo{i} + {w - 1}) div {w} * {u}")
+            cols[f"{prefix}hi{i}"] = F.expr(f"least(if(hi{i} = {s}, {n}, hi{i} div {w}) * {u}, {most})")
+        return cols
+
+    for k in range(shape.height + 1):
+        cols = inner(k, "", k)
+        if k < shape.height:
+            slabs = subtract(boxes.withColumns(cols | inner(k + 1, "o_", k)).filter(~is_empty(shape.d)), shape.d)
+        else:
+            slabs = boxes.withColumns(cols).filter(~is_empty(shape.d))
+        cells = slabs.select("qid", *columns(shape.d))
+        for i in range(1, shape.d + 1):
+            cells = cells.withColumn(f"x{i}", F.explode(F.sequence(F.col(f"lo{i}"), F.col(f"hi{i}") - 1)))
+        bounds = {}
+        for i, (w, s) in enumerate(zip(shape.span(k), shape.sizes, strict=True), 1):
+            bounds |= {f"lo{i}": F.col(f"x{i}") * w, f"hi{i}": F.least((F.col(f"x{i}") + 1) * w, F.lit(s))}
+        part = cells.withColumns(bounds).select("qid", F.lit(k).alias("rank"), *shape.xs, *columns(shape.d))
+        out = part if out is None else out.unionByName(part)
+    return out

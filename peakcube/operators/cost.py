@@ -119,3 +119,17 @@ def verify(answers: DataFrame, naive: DataFrame) -> DataFrame:
     """Queries whose answers differ from brute force: empty if all is right."""
     both = answers.select("qid", F.col("val").alias("got")).join(naive.select("qid", F.col("val").alias("want")), "qid", "full")
     return both.filter(~F.col("got").eqNullSafe(F.col("want")))
+
+
+def verify_sets(answers: DataFrame, naive: DataFrame) -> DataFrame:
+    """Answers (qid, val) as multisets: missing, extra, and shared distinct ones."""
+    got, want = answers.select("qid", "val"), naive.select("qid", "val")
+    count = lambda df, name: df.agg(F.count(F.lit(1)).alias(name))
+    counts = count(want.exceptAll(got), "missing"), count(got.exceptAll(want), "extra"), count(got.intersect(want), "shared")
+    return counts[0].join(F.broadcast(counts[1]), F.lit(True)).join(F.broadcast(counts[2]), F.lit(True))  # one row each
+
+
+def rank_matrix(p: Pyramid, rank: int, across: int) -> DataFrame:
+    """A 2-D rank table for display: a row for each x1, columns c0, c1, .. for the first values of x2."""
+    wide = p.ranks[rank].groupBy("x1").pivot("x2", list(range(across))).agg(F.max("val"))
+    return wide.select("x1", *(F.col(str(n)).alias(f"c{n}") for n in range(across)))

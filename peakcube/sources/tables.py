@@ -53,6 +53,12 @@ def read_pyramid(spark: SparkSession, path: str) -> Pyramid:
     return Pyramid(shape, ranks, meta["peak"], meta["least"])
 
 
+def save_bucketed(df: DataFrame, table: str, keys: list[str], buckets: int, path: str) -> DataFrame:
+    """A table of the catalog in buckets by keys, sorted in them: joins on the keys of two such tables need no exchange."""
+    df.repartition(buckets, *keys).write.bucketBy(buckets, *keys).sortBy(*keys).mode("overwrite").option("path", path).saveAsTable(table)
+    return df.sparkSession.table(table)
+
+
 def box_source():
     """A Python data source "random_boxes": options count, sizes (comma-separated), seed."""
     from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition

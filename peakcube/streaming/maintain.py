@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
@@ -101,3 +101,9 @@ def maintain_stream(stream: DataFrame, kept: Maintained | MaintainedStore, check
 def deduplicated(events: DataFrame, late: str) -> DataFrame:
     """Events once each by event_id, within the watermark."""
     return timed(events, late).dropDuplicatesWithinWatermark(["event_id"])
+
+
+def split_late(batch: DataFrame, watermark: Column) -> tuple[DataFrame, DataFrame]:
+    """Events in time, and those before the watermark, which go to a batch table of changes. Without a time: late."""
+    late = F.coalesce(F.col("ts") < watermark, F.lit(True))
+    return batch.filter(~late), batch.filter(late)

@@ -11,7 +11,7 @@ from pyspark.sql.window import Window
 
 from peakcube.functions import boxes as B
 from peakcube.functions import model
-from peakcube.operators import baselines, bestfirst, cost, levelwise, maintain, stored, topk
+from peakcube.operators import baselines, bestfirst, cost, levelwise, maintain, stored, timejoin, topk
 from peakcube.operators.cells import build_cells, infer_shape, record_shape
 from peakcube.operators.pyramid import build_pyramid, rank_shapes
 from peakcube.plans import sqlapi
@@ -746,6 +746,75 @@ add("sliding_max", lambda s, d: _naive_time(window_max(_events(s, d), "2 days",
 add("session_max", lambda s, d: _naive_time(session_max(_events(s, d), "30 minutes")), "WITH t AS (SELECT *, CASE WHEN ts >= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE OR lag(ts) OVER (PARTITION BY user_id ORDER BY ts) IS NULL THEN 1 ELSE 0 END AS first FROM events), u AS (SELECT *, sum(first) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM t) SELECT user_id, CAST(min(ts) AS TIMESTAMP) AS start, CAST(max(ts) + INTERVAL 30 MINUTE AS TIMESTAMP) AS \"end\", max(value) AS top, count(*) AS n FROM u GROUP BY user_id, k")
 
 
+# Box algebra, set checks, joins along time
+
+def _canonical(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    cells = B.canonical(boxes_of(s, p), p.shape)
+    return cells.groupBy("qid", "rank").agg(F.count(F.lit(1)).alias("cells"), F.sum(B.volume(2)).alias("volume"))
+
+
+_WHOLE_CELL = " AND ".join(f"x{i} // w * w >= lo{i} AND least((x{i} // w + 1) * w, s{i}) <= hi{i}" for i in (1, 2))
+add("canonical_boxes", _canonical, f"WITH {_SM.cells_sql()}, boxes AS ({O.random_boxes_sql(COUNT, 2)}), {O.ranks_cte(2, 2)}, wide AS (SELECT k, CAST(2::DOUBLE ** k AS BIGINT) AS w FROM ranks), a AS (SELECT *, unnest(range(lo1, hi1)) AS x1 FROM boxes), b AS (SELECT *, unnest(range(lo2, hi2)) AS x2 FROM a), c AS (SELECT qid, x1, x2, max(w) AS w, max(k) AS k FROM b, sz, wide WHERE {_WHOLE_CELL} GROUP BY qid, x1, x2) SELECT qid, CAST(k AS INTEGER) AS rank, count(DISTINCT (x1 // w, x2 // w)) AS cells, count(*) AS volume FROM c GROUP BY qid, k")
+
+
+def _difference(s, d):
+    """Largest cell of each box outside the box of the next seed."""
+    p = pyramid(s, d, CUBES["supp_month"])
+    gone = boxes_of(s, p, seed=7).select("qid", *(F.col(c).alias(f"o_{c}") for c in B.columns(2)))
+    pieces = B.subtract(boxes_of(s, p).join(gone, "qid"), 2).withColumn("qid", F.col("qid") * 4 + F.col("piece")).drop("piece")
+    return levelwise.range_max(pieces, p).groupBy(F.expr("qid div 4").alias("qid")).agg(F.max("val").alias("val"))
+
+
+_GONE = "x1 >= g.lo1 AND x1 < g.hi1 AND x2 >= g.lo2 AND x2 < g.hi2"
+_LEFT = "SELECT q.qid FROM boxes q JOIN gone g USING (qid) WHERE NOT (g.lo1 <= q.lo1 AND g.hi1 >= q.hi1 AND g.lo2 <= q.lo2 AND g.hi2 >= q.hi2)"
+add("rmax_difference", _difference, f"WITH {_SM.cells_sql()}, boxes AS ({O.random_boxes_sql(COUNT, 2)}), gone AS ({O.random_boxes_sql(COUNT, 2, 7)}), hits AS (SELECT b.qid, val FROM boxes b JOIN gone g USING (qid) JOIN cells ON x1 >= b.lo1 AND x1 < b.hi1 AND x2 >= b.lo2 AND x2 < b.hi2 AND NOT ({_GONE})) SELECT l.qid, max(val) AS val FROM ({_LEFT}) l LEFT JOIN hits USING (qid) GROUP BY l.qid")
+
+
+def _in_list(s, d):
+    return sqlapi.range_max_sql(pyramid(s, d, CUBES["supp_month"]), "supp IN (0, 1, 2, 5, 7, 8) AND month BETWEEN 3 AND 40", ["supp", "month"]).select("val", "peak")
+
+
+add("sql_in_list", _in_list, f"WITH {_SM.cells_sql()} SELECT val, CAST({O.place(2)} AS BIGINT) AS peak FROM cells, sz WHERE x1 IN (0, 1, 2, 5, 7, 8) AND x2 BETWEEN 3 AND 40 ORDER BY val DESC, peak LIMIT 1")
+
+
+def _verify_sets(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    q = boxes_of(s, p)
+    return cost.verify_sets(levelwise.range_max(q, p), baselines.naive_range_max(q, p.ranks[0], p.shape))
+
+
+add("verify_sets", _verify_sets, O.range_sql(_SM, COUNT, select="SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra, count(DISTINCT (qid, val)) AS shared FROM ans"))
+
+
+def _matrix(s, d):
+    p = pyramid(s, d, CUBES["supp_month"])
+    return cost.rank_matrix(p, p.shape.height - 2, 4)
+
+
+add("rank_matrix", _matrix, f"WITH {_SM.cells_sql()}, {O.ranks_cte(2, 2)}, {O.pyramid_cte(2, 2)} SELECT x1, {', '.join(f'max(val) FILTER (x2 = {n}) AS c{n}' for n in range(4))} FROM pyr WHERE rank = (SELECT max(k) - 2 FROM ranks) GROUP BY x1")
+
+
+def _last_view(s, d):
+    """Each purchase with its user's last view before it."""
+    rows = _events(s, d).select("event_id", "user_id", "ts", "event_type", "value")
+    kinds = {k: rows.filter(F.col("event_type") == k).drop("event_type") for k in ("purchase", "view")}
+    return _naive_time(timejoin.as_of(kinds["purchase"], kinds["view"], ["user_id"], "ts", "value", 7 * 86_400).select("event_id", "user_id", "seen_at", "seen"))
+
+
+add("asof_last_view", _last_view, "SELECT p.event_id, p.user_id, CAST(v.ts AS TIMESTAMP) AS seen_at, v.value AS seen FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON p.user_id = v.user_id AND p.ts >= v.ts")
+
+
+def _event_pairs(s, d):
+    """Clicks and the purchases of the same user within a day after."""
+    rows = _events(s, d).select("event_id", "user_id", "ts", "event_type")
+    pairs = timejoin.pairs_within(rows.filter("event_type = 'click'"), rows.filter("event_type = 'purchase'"), "user_id", "ts", 86_400)
+    return pairs.select(F.col("l.event_id").alias("click"), F.col("r.event_id").alias("purchase"))
+
+
+add("event_pairs", _event_pairs, "SELECT c.event_id AS click, p.event_id AS purchase FROM events c JOIN events p ON c.user_id = p.user_id AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 1 DAY WHERE c.event_type = 'click' AND p.event_type = 'purchase'")
+
+
 def queries() -> dict[str, Query]:
     return dict(_QUERIES)
 
