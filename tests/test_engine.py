@@ -445,3 +445,55 @@ def test_other_aggregates_cannot_stream(spark, sf):
     cube = catalog.CUBES["supp_cents"]
     with pytest.raises(ValueError):
         Maintained(None, replace(cube.spec), "").apply(cube.load(spark, sf), 0)
+
+
+@pytest.mark.parametrize("folds, peak, least", [((2, 2), "first", False), ((3, 2), "first", True), ((2, 1), "none", False)])
+def test_packing_folds_as_spark_does(spark, folds, peak, least):
+    """Workers fold the lowest packed rank: ranks above it equal Spark's, ties and absent cells included."""
+    shape = Shape((37, 22), folds)
+    cells = spark.range(37 * 22).select(F.expr("id div 22").alias("x1"), (F.col("id") % 22).alias("x2"), F.expr("cast(pmod(xxhash64(id), 9) as double)").alias("val")).filter("pmod(xxhash64(id, 1), 3) > 0")
+    p = build_pyramid(cells, shape, peak, least)
+    for low in (0, 2):
+        packed = bestfirst.pack(p, low)
+        for k in range(low, shape.height + 1):
+            values, peaks = packed.values[k - low], packed.peaks[k - low]
+            there = {(r.x1, r.x2): r for r in p.ranks[k].collect()}
+            for cell in product(*map(range, shape.rank_sizes(k))):
+                if cell not in there:
+                    assert values[cell] != values[cell]
+                else:
+                    assert values[cell] * (-1 if least else 1) == there[cell].val
+                    assert peaks[cell] == (-1 if peak == "none" else there[cell].peak)
+
+
+def test_search_below_the_broadcast_bound(spark, monkeypatch):
+    """Rank tables over the bound are not joined whole: only cells below open parts are folded, with the same answers and probes."""
+    from peakcube.operators import pyramid
+
+    shape = Shape((60, 45), (2, 2))
+    cells = spark.range(2700).select(F.expr("id div 45").alias("x1"), (F.col("id") % 45).alias("x2"), F.expr("pmod(xxhash64(id), 500)").alias("val")).filter("pmod(xxhash64(id, 1), 3) > 0")
+    q = B.random_boxes(spark, 40, shape)
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    want = {}
+    for options in ({}, {"begin": "tight"}, {"prune": False}):
+        want[str(options)] = rows(levelwise.range_max(q, build_pyramid(cells, shape), **options))
+    opened = rows(levelwise.opened_set(q, levelwise.range_max(q, build_pyramid(cells, shape)), build_pyramid(cells, shape)).drop("steps"))
+    for bound in (200, 5):
+        monkeypatch.setattr(pyramid, "BROADCAST_CELLS", bound)
+        p = build_pyramid(cells, shape)
+        for options in ({}, {"begin": "tight"}, {"prune": False}):
+            assert rows(levelwise.range_max(q, p, **options)) == want[str(options)], (bound, options)
+        assert rows(levelwise.opened_set(q, levelwise.range_max(q, p), p).drop("steps")) == opened
+    monkeypatch.setattr(bestfirst, "PACKED_CELLS", 60)
+    assert [r[:2] for r in rows(bestfirst.range_max_hybrid(q, p))] == [r[:2] for r in want["{}"]]
+    text = sqlapi.plan_text(levelwise.range_max(q, p))
+    assert "Range (0, 2700" not in text  # the cells are not in the search's plan
+
+
+def test_shape_is_that_of_the_cells(spark):
+    """Sizes from records: records that make no cell do not count."""
+    from peakcube.operators.cells import record_shape
+
+    rows = spark.createDataFrame([(2, 3, 1.0), (9, -1, 5.0), (7, 1, None), (8, 2, float("nan"))], "a long, b long, v double")
+    spec = CubeSpec((Dim("a"), Dim("b")), "v")
+    assert record_shape(rows, spec) == infer_shape(build_cells(rows, spec))
