@@ -497,3 +497,18 @@ def test_shape_is_that_of_the_cells(spark):
     rows = spark.createDataFrame([(2, 3, 1.0), (9, -1, 5.0), (7, 1, None), (8, 2, float("nan"))], "a long, b long, v double")
     spec = CubeSpec((Dim("a"), Dim("b")), "v")
     assert record_shape(rows, spec) == infer_shape(build_cells(rows, spec))
+
+
+def test_stored_sparse_cube(spark, tmp_path, monkeypatch):
+    """A cube with few records in many cells: the tile rank rises until the upper ranks can be packed, tiles are maps."""
+    from peakcube.operators import stored
+
+    monkeypatch.setattr(bestfirst, "PACKED_CELLS", 500)
+    monkeypatch.setattr(stored, "TILE_CELLS", 64)
+    shape = Shape((90, 70, 40), (2, 2, 2))
+    cells = spark.range(600).selectExpr("pmod(xxhash64(id), 90) as x1", "pmod(xxhash64(id, 1), 70) as x2", "pmod(xxhash64(id, 2), 40) as x3", "cast(id % 97 as double) as val").groupBy("x1", "x2", "x3").agg(F.max("val").alias("val"))
+    q = B.random_boxes(spark, 40, shape)
+    st = stored.store(build_pyramid(cells, shape), str(tmp_path / "st"), 1)
+    assert st.tile_rank == bestfirst.packed_from(shape) > 1
+    want = {r.qid: r.val for r in q.join(cells, B.contains_point([F.col(x) for x in shape.xs], 3)).groupBy("qid").agg(F.max("val").alias("val")).collect()}
+    assert {r.qid: r.val for r in stored.range_max_stored(q, st).collect() if r.val is not None} == want
