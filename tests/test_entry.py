@@ -32,3 +32,32 @@ def test_registered_oracles(spark, sf):
         want = con.sql(registry.oracles()[name])
         got = registry.queries()[name](spark, sf).select(want.columns)
         assert sorted(map(str, map(tuple, got.collect()))) == sorted(map(str, want.fetchall())), name
+
+
+def test_models_read_a_table(spark, sf):
+    """The models' columns equal the models, at parameters that a given table holds, and SQL."""
+    import duckdb
+
+    from peakcube.functions import model
+    from peakcube.workloads import registry
+
+    con = duckdb.connect()
+    con.sql(f"CREATE VIEW lineitem AS SELECT * FROM '{sf}/lineitem.parquet'")
+    same = lambda got, want: got is None and want is None or abs(got - want) < 1e-8 * max(1, abs(want))
+    for name in ("p_inside", "cost_bound", "k_bound", "raise_model", "naive_growth"):
+        df = registry.queries()[name](spark, sf)
+        assert any("lineitem" in f for f in df.inputFiles()), name
+        rows = df.collect()
+        want = con.sql(registry.oracles()[name])
+        assert sorted(map(str, (tuple(r[c] for c in want.columns) for r in rows))) == sorted(map(str, want.fetchall())), name
+        for r in rows:
+            if name == "p_inside":
+                assert same(r.p, model.p_inside(r.m, r.d)) and same(r.printed, model.p_inside(r.m, r.d, "as_printed"))
+            elif name == "cost_bound":
+                assert abs(r.bound - model.cost_bound(r.m, r.d, r.h, 0.1)) < 1e-6 * max(1, r.bound)
+            elif name == "k_bound":
+                assert abs((r.k or 0) - (model.k_bound(r.m, 2, 6, r.r, r.m) or 0)) < 1e-9
+            elif name == "raise_model":
+                assert same(r.corrected, model.raise_model(r.m, r.d)["corrected"])
+            else:
+                assert r.ratio == 2**r.d and r.boxes <= r.cells
