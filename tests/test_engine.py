@@ -503,3 +503,31 @@ def test_stored_sparse_cube(spark, tmp_path, monkeypatch):
     assert st.tile_rank == bestfirst.packed_from(shape) > 1
     want = {r.qid: r.val for r in q.join(cells, B.contains_point([F.col(x) for x in shape.xs], 3)).groupBy("qid").agg(F.max("val").alias("val")).collect()}
     assert {r.qid: r.val for r in stored.range_max_stored(q, st).collect() if r.val is not None} == want
+
+
+@pytest.mark.parametrize("sizes, folds, hole, values", [((61, 47), (2, 2), 0.0, 10**6), ((40, 33), (3, 2), 0.4, 12), ((90,), (4,), 0.2, 30), ((11, 9, 13), (2, 1, 3), 0.9, 50)])
+def test_searches_together_as_singly(sizes, folds, hole, values):
+    """Many queries in whole arrays take the steps of one after the other: values, places, counts, queues and open boxes agree."""
+    import numpy as np
+
+    rng = np.random.default_rng(3)
+    cells = rng.integers(0, values, sizes).astype(float)
+    cells[rng.random(sizes) < hole] = np.nan
+    whole = bestfirst.Lowest(0, cells, None).packed(Shape(sizes, folds))
+    lo = np.stack([rng.integers(-2, s, 40) for s in sizes], axis=1)
+    hi = lo + np.stack([rng.integers(0, s + 3, 40) for s in sizes], axis=1)
+    lo[0], hi[0] = 0, sizes
+    d = len(sizes)
+    for low in (0, 1):
+        packed = bestfirst.Packed(whole.shape, low, whole.values[low:], whole.peaks[low:])
+        for options in ({"use_peak": False}, {"top_probe": True}, *({"order": x} for x in bestfirst.ORDERS)):
+            f = bestfirst.search_together(packed, lo, hi, **options)
+            left = sorted(r for block in f.open for r in block.tolist())
+            want = [bestfirst.search(packed, a, b, **options) for a, b in zip(lo.tolist(), hi.tolist(), strict=True)]
+            got = [(v if some else None, at if some else None, *n) for some, v, at, *n in zip(f.some, f.best, f.spot, f.probes, f.pops, f.pushes, f.longest, strict=True)]
+            assert got == [w[:6] for w in want]
+            assert left == sorted([i, *a, *b] for i, w in enumerate(want) for a, b in w[6]) and all(len(r) == 1 + 2 * d for r in left)
+    for use_peak in (True, False):
+        f = bestfirst.walk_together(whole, lo, hi, use_peak)
+        want = [bestfirst.search(whole, a, b, use_peak=use_peak, prune=False) for a, b in zip(lo.tolist(), hi.tolist(), strict=True)]
+        assert [(v if some else None, *n) for some, v, *n in zip(f.some, f.best, f.probes, f.pops, f.pushes, strict=True)] == [(w[0], *w[2:5]) for w in want]
