@@ -531,3 +531,25 @@ def test_searches_together_as_singly(sizes, folds, hole, values):
         f = bestfirst.walk_together(whole, lo, hi, use_peak)
         want = [bestfirst.search(whole, a, b, use_peak=use_peak, prune=False) for a, b in zip(lo.tolist(), hi.tolist(), strict=True)]
         assert [(v if some else None, *n) for some, v, *n in zip(f.some, f.best, f.probes, f.pops, f.pushes, strict=True)] == [(w[0], *w[2:5]) for w in want]
+
+
+@pytest.mark.parametrize("least", [False, True])
+def test_higher_ranks_come_straight_from_records(spark, monkeypatch, least):
+    """Records of one cell need not be brought together first: ranks and answers are the same, with one exchange less."""
+    from peakcube.operators import pyramid
+
+    shape = Shape((24, 15), (2, 2))
+    rows = spark.range(900).select(F.expr("pmod(xxhash64(id), 24)").alias("x1"), F.expr("pmod(xxhash64(id, 1), 15)").alias("x2"), F.expr("cast(pmod(xxhash64(id, 2), 300) as double)").alias("val"))
+    cells = rows.groupBy("x1", "x2").agg((F.min if least else F.max)("val").alias("val"))
+    plain, both = build_pyramid(cells, shape, least=least), build_pyramid(cells, shape, least=least, records=rows)
+    for k in range(shape.height + 1):
+        assert sorted(both.straight(k).collect()) == sorted(plain.ranks[k].collect())
+    exchanges = lambda df: df._jdf.queryExecution().executedPlan().toString().count("Exchange hashpartitioning")
+    assert exchanges(both.straight(2)) < exchanges(plain.straight(2))
+    q = B.random_boxes(spark, 15, shape)
+    rows_of = lambda df: sorted(map(tuple, df.collect()))
+    want = rows_of(levelwise.range_max(q, plain))
+    monkeypatch.setattr(pyramid, "BROADCAST_CELLS", 30)
+    monkeypatch.setattr(bestfirst, "PACKED_CELLS", 60)
+    assert rows_of(levelwise.range_max(q, both)) == want
+    assert [r[:2] for r in rows_of(bestfirst.range_max_hybrid(q, both))] == [r[:2] for r in want]
