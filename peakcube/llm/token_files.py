@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from . import store, textkit
 
-#: Words that a worker remembers; beyond it, it keeps those of the last texts (results do not depend on it).
+#: Words, and words less case and ending, that a worker remembers; beyond it, it keeps those of the last texts (results do not depend on it).
 REMEMBERED = 500_000
 PIECE = 8 << 20
 #: How the vocabulary marks a token that closes a word; ASCII punctuation, and how much of it may be split off.
@@ -65,6 +65,7 @@ class WordEncoder:
         self.dtype = np.dtype("<u2" if max(size, end_id + 1) <= 1 << 16 else "<u4")
         self.end, self.whole = np.array([end_id], self.dtype).tobytes(), whole_texts
         self.words, self.ids = pa.array([], pa.string()), pa.array([], pa.binary())
+        self.cores, self.core_ids = self.words, self.ids  # of words less case and ending, apart: each look-up hashes one list alone
         self.closes = np.fromiter(((self.model.id_to_token(i) or "").endswith(WORD_END) for i in range(size)), bool, size)
 
     def _each(self, texts: pa.Array) -> pa.Array:
@@ -72,7 +73,7 @@ class WordEncoder:
 
     def _letters(self, words: pa.Array) -> pa.Array:
         """Ids of words of letters alone: joined, and cut where a token closes a word."""
-        joined = pc.binary_join(pa.array([words.to_pylist()], pa.list_(pa.string())), " ")[0].as_py()
+        joined = " ".join(words.to_pylist())
         ids = np.array(self.model.encode(joined, add_special_tokens=False).ids, self.dtype)
         ends = np.flatnonzero(self.closes[ids]) + 1
         if len(ends) != len(words):
@@ -99,11 +100,13 @@ class WordEncoder:
         simple = pc.and_(stay, pc.or_(plain, pc.utf8_is_alpha(cores)))
         cut = (length > 0) & (tail <= ENDING) & simple.to_numpy(zero_copy_only=False)
         coded = pc.if_else(pa.array(cut), pc.if_else(plain, pc.ascii_lower(cores), cores), words).dictionary_encode()
-        at_known = pc.index_in(coded.dictionary, self.words)
+        at_known = pc.index_in(coded.dictionary, self.cores)
         order, made = self._new(coded.dictionary.filter(pc.is_null(at_known)))
-        place = pc.coalesce(at_known, pc.add(pc.index_in(coded.dictionary, order), len(self.words)))
-        ids = pa.concat_arrays([self.ids, made]).take(place).take(coded.indices)
-        self.words, self.ids = pa.concat_arrays([self.words, order]), pa.concat_arrays([self.ids, made])
+        place = pc.coalesce(at_known, pc.add(pc.index_in(coded.dictionary, order), len(self.cores)))
+        own = pa.concat_arrays([self.core_ids, made]).take(place)
+        more = len(self.cores) + len(order) > REMEMBERED
+        self.cores, self.core_ids = (coded.dictionary, own) if more else (pa.concat_arrays([self.cores, order]), pa.concat_arrays([self.core_ids, made]))
+        ids = own.take(coded.indices)
         tail = np.where(cut, tail, 0)
         packed = np.zeros(len(tail), np.int64)
         for k in range(ENDING):
