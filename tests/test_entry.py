@@ -34,6 +34,20 @@ def test_registered_oracles(spark, sf):
         assert sorted(map(str, map(tuple, got.collect()))) == sorted(map(str, want.fetchall())), name
 
 
+def test_probes_of_equal_values(spark, sf, tmp_path):
+    """Suppliers repeated with shifted keys: best-first's probes equal SQL where many cells hold the same value."""
+    import duckdb
+
+    from peakcube.workloads import registry
+
+    con, name = duckdb.connect(), "probes_best"
+    con.sql(f"COPY (SELECT t.* REPLACE (l_suppkey + 10 * i AS l_suppkey) FROM '{sf}/lineitem.parquet' t, range(6) r(i)) TO '{tmp_path}/lineitem.parquet' (FORMAT parquet)")
+    con.sql(f"CREATE VIEW lineitem AS SELECT * FROM '{tmp_path}/lineitem.parquet'")
+    want = con.sql(registry.oracles()[name])
+    got = registry.queries()[name](spark, str(tmp_path)).select(want.columns)
+    assert sorted(map(tuple, got.collect())) == sorted(want.fetchall())
+
+
 def test_models_read_a_table(spark, sf):
     """The models' columns equal the models, at parameters that a given table holds, and SQL."""
     import duckdb
