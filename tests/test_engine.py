@@ -533,6 +533,24 @@ def test_searches_together_as_singly(sizes, folds, hole, values):
         assert [(v if some else None, *n) for some, v, *n in zip(f.some, f.best, f.probes, f.pops, f.pushes, strict=True)] == [(w[0], *w[2:5]) for w in want]
 
 
+@pytest.mark.parametrize("peak, least", [("first", False), ("first", True), ("none", False)])
+def test_small_ranks_share_a_grouping(spark, monkeypatch, peak, least):
+    """Ranks above the first small one: the folds' cells, values and peaks, without a chain of folds for each."""
+    from peakcube.operators import pyramid
+
+    monkeypatch.setattr(pyramid, "BROADCAST_CELLS", 60)
+    rng = random.Random(5)
+    cells = spark.createDataFrame([(i, j, rng.randrange(9)) for i in range(37) for j in range(21) if rng.random() < 0.7], "x1 long, x2 long, val int")
+    p = build_pyramid(cells, Shape((37, 21), (2, 3)), peak, least)
+    rows = lambda df: sorted(map(str, (tuple(r[c] for c in ("x1", "x2", "val", "peak")) for r in df.collect())))
+    up, every = p.lifted(), p.table()
+    assert 0 < up.kept < p.shape.height - 1
+    for k, rank in enumerate(p.ranks):
+        assert rows(up.ranks[k]) == rows(rank) == rows(every.filter(F.col("rank") == k)), k
+    folds = lambda df: df._jdf.queryExecution().optimizedPlan().toString().count("Aggregate [")
+    assert folds(up.ranks[-1]) == 0 and folds(every) < sum(range(p.shape.height + 1))
+
+
 @pytest.mark.parametrize("least", [False, True])
 def test_higher_ranks_come_straight_from_records(spark, monkeypatch, least):
     """Records of one cell need not be brought together first: ranks and answers are the same, with one exchange less."""
